@@ -6,15 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridrules.llm import packing, simhash, topk, url_filter
+from gridrules.llm import packing, pii, simhash, substring_dedup, topk, url_filter
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_topk": topk.query,
     "op4_simhash": simhash.query,
+    "op5_pii": pii.query,
+    "op6_suffix_array": substring_dedup.query,
     "op8_packing": packing.query,
     "op10_url_filter": url_filter.query,
 }
 ORACLE_SQL: dict[str, str] = {
     "op1_topk": topk.SQL,
+    "op5_pii": pii.SQL,
     "op10_url_filter": url_filter.SQL,
 }
