@@ -6,10 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridrules.llm import packing, pii, simhash, substring_dedup, topk, url_filter
+from gridrules.llm import packing, pii, pivots, simhash, substring_dedup, topk, url_filter
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_topk": topk.query,
+    "op3_pivots": pivots.query,
     "op4_simhash": simhash.query,
     "op5_pii": pii.query,
     "op6_suffix_array": substring_dedup.query,
@@ -18,6 +19,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 ORACLE_SQL: dict[str, str] = {
     "op1_topk": topk.SQL,
+    "op3_pivots": pivots.SQL,
     "op5_pii": pii.SQL,
     "op10_url_filter": url_filter.SQL,
 }
