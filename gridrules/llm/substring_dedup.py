@@ -14,8 +14,8 @@ block.  Anchors deal blocks to shards:
    in.
 4. Every document collects its removed ranges.
 
-Tables between the steps hold packed arrays, a few rows for each task and shard; shards are as many as four
-times the shuffle partitions, so their size is a setting.  Blocks are compared by 96 bits and more of
+Tables between the steps hold packed arrays, a few rows for each task and shard; shards are as many as the
+shuffle partitions, so their size is a setting.  Blocks are compared by 96 bits and more of
 digests; what differs is compared byte by byte.
 
 Results for special inputs: a null text is empty; a null ``doc_id`` keeps its whole text and removes nothing
@@ -421,7 +421,7 @@ def removed(docs: DataFrame, result: Callable[[bytes, bytes, int, int], tuple],
     spark = docs.sparkSession
     workers_import(spark)
     tasks = shuffle_partitions(spark)
-    parts = 4 * tasks
+    parts = tasks
     others = [c for c in docs.columns if c not in ("doc_id", "text")]
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("blob"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(others)])
     extra = [f"c{i}" for i in range(len(others))]
