@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridrules.llm import chat, packing, pii, pivots, simhash, substring_dedup, topk, toxicity, url_filter
+from gridrules.llm import chat, packing, pieces, pii, pivots, simhash, substring_dedup, topk, toxicity, url_filter
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_topk": topk.query,
@@ -15,6 +15,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_simhash": simhash.query,
     "op5_pii": pii.query,
     "op6_suffix_array": substring_dedup.query,
+    "op7_sentencepiece": pieces.query,
     "op8_packing": packing.query,
     "op9_toxicity": toxicity.query,
     "op10_url_filter": url_filter.query,

@@ -24,6 +24,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -329,32 +330,41 @@ def held_out(column: str):
 
 def score(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
     """(doc_id, held_out, score, predicted) for every row of ``docs(doc_id, text)``."""
-    scored = with_scores(docs.select("doc_id", "text"), labels, s, ["doc_id"])
+    scored = with_scores(docs.select("doc_id", "text"), labels, s, ["doc_id"], "score")
     predicted = F.when(F.col("score") >= s.threshold, 1).otherwise(0)
     return scored.select("doc_id", held_out("doc_id").alias("held_out"), "score", predicted.alias("predicted"))
 
 
-def with_scores(docs: DataFrame, labels: DataFrame, s: Settings, columns: list[str]) -> DataFrame:
-    """``columns`` of ``docs`` and score."""
+def clean(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
+    """The rows of ``docs(doc_id, text, ...)`` that score below the threshold, with all their columns."""
+    name = "score"
+    while name in docs.columns:
+        name += "_"
+    return with_scores(docs, labels, s, docs.columns, name).where(F.col(name) < s.threshold).drop(name)
+
+
+def with_scores(docs: DataFrame, labels: DataFrame, s: Settings, columns: list[str], name: str) -> DataFrame:
+    """``columns`` of ``docs``, and the score as ``name``."""
     spark = docs.sparkSession
     workers_import(spark)
     sample = labelled(docs, labels, s)
     net = train([t.encode() for t in sample["text"]], sample["toxic"].to_numpy().astype(bool), s)
     sent = spark.sparkContext.broadcast(net)
 
-    def task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # Arrow batches: what isn't read passes through untouched, whatever its type.
         for batch in batches:
-            texts = [(t or "").encode() for t in batch["text"]]
+            texts = [(t or "").encode() for t in batch.column("text").to_pylist()]
             size = np.cumsum([len(t) + 1 for t in texts])
-            cuts = np.searchsorted(size, np.arange(SLICE, int(size[-1]) + SLICE, SLICE)) + 1
-            found, begin = [], 0
-            for end in np.unique(np.minimum(cuts, len(texts))):
+            cuts = np.searchsorted(size, np.arange(SLICE, int(size[-1]) + SLICE, SLICE)) + 1 if texts else []
+            found, begin = [np.zeros(0)], 0
+            for end in np.unique(np.minimum(cuts, len(texts)).astype(int)):
                 found.append(scores(sent.value, texts[begin:end], s))
                 begin = end
-            yield batch[columns].assign(score=np.concatenate(found))
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in columns], pa.array(np.concatenate(found))], names=[*columns, name])
 
-    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in columns)
-    return docs.select(*dict.fromkeys([*columns, "text"])).mapInPandas(task, f"{kinds}, score double")
+    schema = docs.select(*columns).schema.add(name, "double")
+    return docs.select(*dict.fromkeys([*columns, "text"])).mapInArrow(task, schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
