@@ -48,8 +48,8 @@ IN_WORD[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = T
 class Settings:
     width: int = 48
     stride: int = 36
-    most_toxic: int = 1500
-    most_clean: int = 2500
+    most_toxic: int = 1000
+    most_clean: int = 1500
     epochs: int = 6
     batch: int = 128
     rate: float = 0.01
@@ -102,8 +102,8 @@ class Tokens:
                 h[: max(0, total - n + 1)] = h[: max(0, total - n + 1)] * U(1099511628211) + text[n - 1 :]
                 if n in GRAMS:
                     at = np.flatnonzero(left >= n)
-                    gram.append((mixed(h[at] * PRIME + U(n)) >> U(40)).astype(np.int64) % TABLE)
-                    owner.append(whose[at])
+                    gram.append(((mixed(h[at] * PRIME + U(n)) >> U(40)).astype(np.int64) % TABLE).astype(np.int32))
+                    owner.append(whose[at].astype(np.int32))
         self.gram, self.gram_word = np.concatenate(gram), np.concatenate(owner)
         self.gram_share = 1 / np.sqrt(np.maximum(1, np.bincount(self.gram_word, minlength=len(start))))
 
@@ -248,12 +248,10 @@ def gradients(net: dict[str, np.ndarray], tokens: Tokens, inputs: np.ndarray, wo
     return g
 
 
-def log_odds(text: np.ndarray, bucket: np.ndarray, toxic: np.ndarray) -> np.ndarray:
-    """Smoothed log-odds of a text with each bucket being toxic."""
-    pairs = np.unique(text * TABLE + bucket)
-    label = toxic[pairs // TABLE]
-    yes, no = np.bincount((pairs % TABLE)[label], minlength=TABLE), np.bincount((pairs % TABLE)[~label], minlength=TABLE)
-    odds = np.log((yes + 0.5) / (toxic.sum() + 1)) - np.log((no + 0.5) / ((~toxic).sum() + 1))
+def log_odds(bucket: np.ndarray, yes: np.ndarray, no: np.ndarray, classes: tuple[int, int]) -> np.ndarray:
+    """Smoothed log-odds of each bucket, from the toxic and clean texts that its entries are in."""
+    yes, no = np.bincount(bucket, yes, TABLE), np.bincount(bucket, no, TABLE)
+    odds = np.log((yes + 0.5) / (classes[0] + 1)) - np.log((no + 0.5) / (classes[1] + 1))
     return np.clip(odds, -3, 3) * np.minimum(1, (yes + no) / 4)
 
 
@@ -265,12 +263,12 @@ def train(texts: list[bytes], toxic: np.ndarray, s: Settings = Settings()) -> di
     net = fresh(rng)
     tokens = Tokens(texts)
     text_of = np.repeat(np.arange(len(texts)), tokens.count)
-    net["words"][:, 0] = log_odds(text_of, tokens.bucket[tokens.word], toxic) * 0.5
     pairs = np.unique(text_of * len(tokens.bucket) + tokens.word)
+    yes_no = [np.bincount((pairs % len(tokens.bucket))[toxic[pairs // len(tokens.bucket)] == side], minlength=len(tokens.bucket)) for side in (True, False)]
+    classes = int(toxic.sum()), int((~toxic).sum())
     first = tokens.by_word()
-    word = pairs % len(tokens.bucket)
-    flat, _, length = spread(first[word], first[word + 1])
-    net["chars"][:, 0] = log_odds(np.repeat(pairs // len(tokens.bucket), length), tokens.gram[flat], toxic) * 0.5
+    net["words"][:, 0] = log_odds(tokens.bucket, *yes_no, classes) * 0.5
+    net["chars"][:, 0] = log_odds(tokens.gram, *[n[tokens.gram_word] for n in yes_no], classes) * 0.5
     text, words = tokens.windows(s)
     if not len(text):
         return None
