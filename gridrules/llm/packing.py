@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridrules.runtime import workers_import
+from gridrules.runtime import map_frames, workers_import
 
 PIECES = (
     "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long,"
@@ -191,7 +191,7 @@ def pack(docs: DataFrame, tokenizer_path: str, limits: Limits = Limits(), loss_f
             yield frame(packer.drain())
         yield frame(packer.finish())
 
-    return narrow.mapInPandas(task, PIECES)
+    return map_frames(narrow, task, PIECES)
 
 
 def frame(rows: list[tuple]) -> pd.DataFrame:

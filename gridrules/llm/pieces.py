@@ -23,6 +23,7 @@ columns beyond ``doc_id`` and ``text`` are not read.
 
 from __future__ import annotations
 
+import hashlib
 import re
 import struct
 from collections.abc import Iterator
@@ -32,10 +33,12 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridrules.runtime import shuffle_partitions, workers_import, written
+from gridrules.runtime import map_frames, shuffle_partitions, workers_import, written
 
 SPACE = "▁"
 NEVER = -(2**60)
+COARSE = f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n"
+WHOLE = r"(?s).+"
 REMEMBERED = 1 << 19  # units a task holds; beyond that it starts anew
 
 
@@ -52,7 +55,8 @@ class Lexicon:
         self.ids = {p: i for i, p in plain}
         self.score = {p: round(model.get_score(i)) for i, p in plain}
         self.byte_ids = [model.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
-        self.byte_of = {i: b for b, i in enumerate(self.byte_ids)}
+        self.byte_of = {i: bytes([b]) for b, i in enumerate(self.byte_ids)}
+        self.first_byte, self.last_byte = min(self.byte_ids), max(self.byte_ids)
         self.unknown = min(self.score.values(), default=0) - penalty
         self.tree: dict[str, tuple] = {}  # character: (tree of what may follow, score if a piece ends here)
         for piece in sorted(self.score, key=len):
@@ -62,9 +66,14 @@ class Lexicon:
             level[piece[-1]] = (level.get(piece[-1], ({},))[0], self.score[piece])
         self.longest = max(map(len, self.ids), default=1)
         self.pairs = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
-        # Units end before a run of spaces or a line feed wherever no piece holds the two characters.
-        free = all(a == SPACE or b != SPACE for a, b in self.pairs) and not any("\n" in p for p in self.pairs)
-        self.unit = re.compile(f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n" if free else r"(?s).+")
+        # Units end where no piece goes on: before spaces, at line feeds and at marks.
+        coarse = all(a == SPACE or b != SPACE for a, b in self.pairs) and not any("\n" in p for p in self.pairs)
+        # Marks: punctuation that shares pieces with spaces and other marks only; words end before and behind them.
+        marks = {c for p in self.pairs for c in p if not c.isalnum() and c not in (SPACE, "\n")} | set(".,;:!?")
+        while bad := {c for p in self.pairs for c, o in (p, p[::-1]) if c in marks and o != SPACE and o not in marks}:
+            marks -= bad
+        some = "".join(map(re.escape, sorted(marks)))
+        self.unit = re.compile(rf"{SPACE}*[^{SPACE}\n{some}]+|{SPACE}*[{some}]+|{SPACE}+|\n" if coarse and some else COARSE if coarse else WHOLE)
         self.met: dict[str, bytes] = {}
 
     def step(self, text: str, scores: list[int], back: list[int], begin: int, end: int) -> None:
@@ -130,7 +139,7 @@ class Lexicon:
         """The first sure boundary of begin..end, in steps of 1 or -1; at unit ends only, as ``encode`` cuts there."""
         for i in range(begin, end, step):
             a, b = text[i - 1], text[i]
-            if (b == SPACE != a or "\n" in (a, b)) and a + b not in self.pairs and self.unit.pattern != r"(?s).+":
+            if (b == SPACE != a or "\n" in (a, b)) and a + b not in self.pairs and self.unit.pattern != WHOLE:
                 return i
         return None
 
@@ -138,14 +147,24 @@ class Lexicon:
         names, byte_of = self.names, self.byte_of
         if not len(ids):
             return ""
-        if not byte_of.keys().isdisjoint(np.unique(ids).tolist()):
-            out = b"".join(bytes([byte_of[i]]) if i in byte_of else names[i].encode() for i in ids.tolist()).decode(errors="replace")
+        if ((ids >= self.first_byte) & (ids <= self.last_byte)).any():
+            out = b"".join([byte_of.get(i) or names[i].encode() for i in ids.tolist()]).decode(errors="replace")
         else:
             out = "".join([names[i] for i in ids.tolist()])
         out = out.replace(SPACE, " ")
         return out.removeprefix(" ") if first else out
 
 
+_LEXICONS: dict[str, Lexicon] = {}
+
+
+def lexicon(path: str) -> Lexicon:
+    """One for each file and process: a worker keeps the units it has met for its next task."""
+    if path not in _LEXICONS:
+        _LEXICONS[path] = Lexicon(path)
+    return _LEXICONS[path]
+
+
 def _sum_of(parts: list[bytes]) -> int:
     return int(np.frombuffer(b"".join([p[:8] for p in parts]), dtype="<i8").sum())
 
@@ -227,30 +246,35 @@ def product(state: np.ndarray, matrix: np.ndarray) -> np.ndarray:
 
 
 PIECES = "doc_id long, part int, ids array<int>"
+DIGEST = ", decoded_sha256 string"
 
 
-def encode(docs: DataFrame, model_path: str, chunk: int = 1 << 15) -> DataFrame:
-    """PIECES for every row of ``docs(doc_id, text)``."""
+def encode(docs: DataFrame, model_path: str, chunk: int = 1 << 15, digest: bool = False) -> DataFrame:
+    """PIECES for every row of ``docs(doc_id, text)``; with ``digest`` also ``decoded_sha256``, of what they decode to."""
     spark = docs.sparkSession
     workers_import(spark)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
 
     def short(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lexicon = Lexicon(model_path)
-        for batch in batches:
-            for s in range(0, len(batch), 512):
-                some = batch.iloc[s : s + 512]
-                ids = [np.frombuffer(lexicon.encode_ids(marked(t)), dtype="<i4") for t in some["text"]]
-                yield pd.DataFrame({"doc_id": some["doc_id"].astype("Int64").to_numpy(), "part": np.zeros(len(some), np.int32), "ids": ids})
+        lex = lexicon(model_path)
+        for some in batches:
+            ids = [np.frombuffer(lex.encode_ids(marked(t)), dtype="<i4") for t in some["text"]]
+            out = pd.DataFrame({"doc_id": some["doc_id"].astype("Int64"), "part": np.zeros(len(some), np.int32), "ids": ids})
+            yield with_digest(out, lex) if digest else out
+
+    whole = map_frames(rows.where(F.length("text") <= chunk), short, PIECES + DIGEST * digest)
+    return whole.unionByName(_long(spark, rows.where(F.length("text") > chunk), model_path, chunk, digest))
+
 
-    whole = rows.where(F.length("text") <= chunk).mapInPandas(short, PIECES)
-    return whole.unionByName(_long(spark, rows.where(F.length("text") > chunk), model_path, chunk))
+def with_digest(pieces: pd.DataFrame, lex: Lexicon) -> pd.DataFrame:
+    said = [hashlib.sha256(lex.decode(np.asarray(i), p == 0).encode()).hexdigest() for i, p in zip(pieces["ids"], pieces["part"], strict=True)]
+    return pieces.assign(decoded_sha256=said)
 
 
-def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int) -> DataFrame:
+def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int, digest: bool) -> DataFrame:
     """The parallel scan over texts longer than a chunk."""
     tasks = shuffle_partitions(spark)
-    width = Lexicon(model_path).longest
+    width = lexicon(model_path).longest
     text = F.concat(F.lit(SPACE), F.translate("text", " ", SPACE)).alias("text")
     numbered = rows.select(F.monotonically_increasing_id().alias("row"), "doc_id", text)
     starts = F.expr(f"sequence(0, CAST(ceil(length(text) / {chunk}) AS INT) - 1)")
@@ -265,9 +289,9 @@ def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int) ->
     chunks = written(cut.repartition(tasks), "chunks")
 
     def matrices(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lexicon = Lexicon(model_path)
+        lex = lexicon(model_path)
         for batch in batches:
-            blobs = [Chunk(lexicon, *c).matrix().tobytes() for c in zip(batch["before"], batch["text"], batch["size"], strict=True)]
+            blobs = [Chunk(lex, *c).matrix().tobytes() for c in zip(batch["before"], batch["text"], batch["size"], strict=True)]
             yield batch[["row", "part"]].assign(matrix=blobs)
 
     def entries(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -284,9 +308,9 @@ def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int) ->
             yield batch[["row", "part"]].assign(entry=out)
 
     def traces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lexicon = Lexicon(model_path)
+        lex = lexicon(model_path)
         for batch in batches:
-            found = [Chunk(lexicon, b, t, n).traced(np.frombuffer(e, dtype=np.int64)) for b, t, n, e in zip(batch["before"], batch["text"], batch["size"], batch["entry"], strict=True)]
+            found = [Chunk(lex, b, t, n).traced(np.frombuffer(e, dtype=np.int64)) for b, t, n, e in zip(batch["before"], batch["text"], batch["size"], batch["entry"], strict=True)]
             yield batch[["row", "doc_id", "part"]].assign(same=[f[0] for f in found], last=[f[1] for f in found], entry=[f[2] for f in found])
 
     def joined(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -299,14 +323,15 @@ def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int) ->
                 out.append(np.frombuffer(same + last[state], dtype="<i4"))
                 state = int(entry[state])
             ids = [None if d is None else int(d) for d in batch["doc_id"]]
-            yield pd.DataFrame({"doc_id": pd.array(ids, dtype="Int64"), "part": batch["part"].astype("int32"), "ids": out})
+            found = pd.DataFrame({"doc_id": pd.array(ids, dtype="Int64"), "part": batch["part"].astype("int32"), "ids": out})
+            yield with_digest(found, lexicon(model_path)) if digest else found
 
     def by_row(df: DataFrame, order) -> DataFrame:
         return df.repartition(tasks, "row").sortWithinPartitions("row", order)
 
-    scanned = by_row(chunks.mapInPandas(matrices, "row long, part int, matrix binary"), F.asc("part")).mapInPandas(entries, "row long, part int, entry binary")
-    traced = chunks.join(scanned, ["row", "part"]).mapInPandas(traces, "row long, doc_id string, part int, same binary, last array<binary>, entry array<int>")
-    return by_row(traced, F.desc("part")).mapInPandas(joined, PIECES)
+    scanned = map_frames(by_row(map_frames(chunks, matrices, "row long, part int, matrix binary", 16), F.asc("part")), entries, "row long, part int, entry binary")
+    traced = map_frames(chunks.join(scanned, ["row", "part"]), traces, "row long, doc_id string, part int, same binary, last array<binary>, entry array<int>", 16)
+    return map_frames(by_row(traced, F.desc("part")), joined, PIECES + DIGEST * digest, 64)
 
 
 def decode(pieces: DataFrame, model_path: str) -> DataFrame:
@@ -314,11 +339,11 @@ def decode(pieces: DataFrame, model_path: str) -> DataFrame:
     workers_import(pieces.sparkSession)
 
     def task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lexicon = Lexicon(model_path)
+        lex = lexicon(model_path)
         for batch in batches:
-            yield batch.assign(doc_id=batch["doc_id"].astype("Int64"), text=[lexicon.decode(np.asarray(i), p == 0) for i, p in zip(batch["ids"], batch["part"], strict=True)])
+            yield batch.assign(doc_id=batch["doc_id"].astype("Int64"), text=[lex.decode(np.asarray(i), p == 0) for i, p in zip(batch["ids"], batch["part"], strict=True)])
 
-    return pieces.mapInPandas(task, f"{PIECES}, text string")
+    return map_frames(pieces, task, f"{PIECES}, text string")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -327,5 +352,4 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     path = _tokenizer_assets.path("piece_bpe_32k.model")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    read = decode(encode(docs, path), path)
-    return read.select("doc_id", "part", F.size("ids").cast("long").alias("n_pieces"), "ids", F.sha2(F.col("text"), 256).alias("decoded_sha256"))
+    return encode(docs, path, digest=True).select("doc_id", "part", F.size("ids").cast("long").alias("n_pieces"), "ids", "decoded_sha256")

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridrules.llm.components import components, forest
-from gridrules.runtime import shuffle_partitions, workers_import, written
+from gridrules.runtime import map_frames, shuffle_partitions, workers_import, written
 
 SEED = 42
 ONES = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -65,7 +65,8 @@ def fingerprints(docs: DataFrame, words_in_shingle: int = 3) -> DataFrame:
             values = np.array([fingerprint(t, words_in_shingle) for t in batch["text"]], dtype=np.uint64)
             yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "fp": values.view(np.int64)})
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(task, "doc_id long, fp long")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return map_frames(rows, task, "doc_id long, fp long")
 
 
 def close_pairs(values: np.ndarray, radius: int, row_block: int = 256) -> tuple[np.ndarray, np.ndarray]:

@@ -14,8 +14,8 @@ block.  Anchors deal blocks to shards:
    in.
 4. Every document collects its removed ranges.
 
-Tables between the steps hold packed arrays, a few rows for each task and shard; shards are as many as the
-shuffle partitions, so their size is a setting.  Blocks are compared by 96 bits and more of
+Tables between the steps hold packed arrays, a few rows for each task and shard; shards are twice as many
+as the shuffle partitions, so their size is a setting.  Blocks are compared by 96 bits and more of
 digests; what differs is compared byte by byte.
 
 Results for special inputs: a null text is empty; a null ``doc_id`` keeps its whole text and removes nothing
@@ -35,10 +35,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridrules.llm.suffixes import permuted_common_prefixes, suffix_array
-from gridrules.runtime import shuffle_partitions, workers_import, written
+from gridrules.runtime import map_frames, shuffle_partitions, workers_import, written
 
 BUFFER = 1 << 17  # bytes of documents that are hashed at once; what they need fits into a core's cache
-SENT = 1 << 19  # blocks that are sent at once
+SENT = 1 << 17  # blocks that are sent at once
 U = np.uint64
 # Odd multipliers of the hashes; any would do.
 MIX = [U(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93)]
@@ -48,8 +48,9 @@ P1, P2, P3, P4, P5 = (U(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x1
 
 BLOCKS = np.dtype([("near", "<u4"), ("digest", "<u8"), ("left", "<u2"), ("right", "<u2"), ("doc", "<i8"), ("key", "<u4"), ("start", "<u4"), ("size", "u1")])
 RANGES = np.dtype([("doc", "<i8"), ("key", "<u4"), ("start", "<u4"), ("end", "<u4")])
-ASKED = np.dtype([("doc", "<i8"), ("key", "<u4"), ("start", "<u4"), ("size", "u1"), ("shard", "<u4")])
-HELD = np.dtype([("doc", "<i8"), ("key", "<u4"), ("start", "<u4"), ("size", "u1")])
+ASKED = np.dtype([("doc", "<i8"), ("key", "<u4"), ("start", "<u4"), ("size", "u1"), ("group", "u1"), ("shard", "<u4")])
+HELD = np.dtype([("doc", "<i8"), ("key", "<u4"), ("start", "<u4"), ("size", "u1"), ("group", "u1")])
+GROUPS = 8  # of anchors in a shard, sorted one after the other: smaller arrays stay in a core's cache
 
 
 def rotated(x: np.ndarray, r: int) -> np.ndarray:
@@ -275,7 +276,7 @@ def sorted_shards(batches: Iterator[pd.DataFrame], parts: int) -> Iterator[pd.Da
         asked = np.zeros(len(wanted), ASKED)
         for name in ("doc", "key", "start", "size"):
             asked[name] = rows[name][wanted]
-        asked["shard"] = shard
+        asked["group"], asked["shard"] = near[wanted] % GROUPS, shard
         out = [(p, k, b) for k, found in ((0, ranges), (1, asked)) for p, b in packed(part_of(found["doc"], parts), found)]
         yield pd.DataFrame(out, columns=["part", "kind", "blob"])
 
@@ -299,7 +300,7 @@ def served(batches: Iterator[pd.DataFrame], window: int) -> Iterator[pd.DataFram
             key = text_key(blob)
             for row in asked[low:high].tolist():
                 if row[1] == key:
-                    out.append(((*row[:4],), blob[row[2] : row[2] + row[3] - 1 + window], row[4]))
+                    out.append((row[:5], blob[row[2] : row[2] + row[3] - 1 + window], row[5]))
                     held += 1
             if held >= 200_000:
                 yield _sent(out)
@@ -362,20 +363,34 @@ def compared(batches: Iterator[pd.DataFrame], window: int, parts: int) -> Iterat
     for _, (blobs, texts) in by_part(batches, ["blob", "bytes"]):
         rows = np.concatenate([unpacked(b, HELD) for b in blobs])
         data = np.frombuffer(b"".join(texts), dtype=np.uint8)
-        block, offset, least = smallest_documents(rows["doc"], rows["size"].astype(np.int64), data, window)
-        hit = least < rows["doc"][block]
-        block, offset = block[hit], offset[hit]
-        order = np.lexsort((offset, block))
-        block, offset = block[order], offset[order]
-        edge = np.flatnonzero(np.r_[True, (block[1:] != block[:-1]) | (offset[1:] != offset[:-1] + 1)]) if len(block) else np.zeros(0, int)
-        found = np.zeros(len(edge), RANGES)
-        found["doc"], found["key"] = rows["doc"][block[edge]], rows["key"][block[edge]]
-        found["start"] = rows["start"][block[edge]] + offset[edge]
-        found["end"] = found["start"] + np.diff(np.r_[edge, len(block)])
+        end = np.cumsum(rows["size"].astype(np.int64) + window - 1)
+        begin = np.r_[0, end[:-1]]
+        found = []
+        for group in range(GROUPS):
+            mine = np.flatnonzero(rows["group"] == group)
+            length = end[mine] - begin[mine]
+            at = np.arange(int(length.sum())) + np.repeat(begin[mine] - (np.cumsum(length) - length), length)
+            found.append(repeated(rows[mine], data[at], window))
+        found = np.concatenate(found)
         out = list(packed(part_of(found["doc"], parts), found))
         yield pd.DataFrame({"part": [p for p, _ in out], "kind": 0, "blob": [b for _, b in out]})
 
 
+def repeated(rows: np.ndarray, data: np.ndarray, window: int) -> np.ndarray:
+    """RANGES of the window starts of HELD rows that also occur in a smaller document among them."""
+    block, offset, least = smallest_documents(rows["doc"], rows["size"].astype(np.int64), data, window)
+    hit = least < rows["doc"][block]
+    block, offset = block[hit], offset[hit]
+    order = np.lexsort((offset, block))
+    block, offset = block[order], offset[order]
+    edge = np.flatnonzero(np.r_[True, (block[1:] != block[:-1]) | (offset[1:] != offset[:-1] + 1)]) if len(block) else np.zeros(0, int)
+    found = np.zeros(len(edge), RANGES)
+    found["doc"], found["key"] = rows["doc"][block[edge]], rows["key"][block[edge]]
+    found["start"] = rows["start"][block[edge]] + offset[edge]
+    found["end"] = found["start"] + np.diff(np.r_[edge, len(block)])
+    return found
+
+
 def kept_bytes(text: bytes, ranges: np.ndarray, window: int) -> tuple[bytes, int, int]:
     """What is left, the number of removed bytes and of removed runs."""
     if not len(ranges):
@@ -421,7 +436,7 @@ def removed(docs: DataFrame, result: Callable[[bytes, bytes, int, int], tuple],
     spark = docs.sparkSession
     workers_import(spark)
     tasks = shuffle_partitions(spark)
-    parts = tasks
+    parts = 2 * tasks
     others = [c for c in docs.columns if c not in ("doc_id", "text")]
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("blob"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(others)])
     extra = [f"c{i}" for i in range(len(others))]
@@ -434,17 +449,17 @@ def removed(docs: DataFrame, result: Callable[[bytes, bytes, int, int], tuple],
     def grouped(df: DataFrame, *order: str) -> DataFrame:
         return df.repartition(tasks, "part").sortWithinPartitions("part", *order)
 
-    blocks = named.mapInPandas(lambda it: anchored(it, window, gram, parts), "part int, blob binary")
-    first = written(grouped(blocks).mapInPandas(lambda it: sorted_shards(it, parts), "part int, kind int, blob binary"), "blocks")
+    blocks = map_frames(named, lambda it: anchored(it, window, gram, parts), "part int, blob binary")
+    first = written(map_frames(grouped(blocks), lambda it: sorted_shards(it, parts), "part int, kind int, blob binary"), "blocks")
     asked = first.where("kind = 1").withColumn("doc_id", F.lit(0).cast("long")).select("part", "kind", "doc_id", "blob")
     holders = dealt.where("kind = 2").select("part", "kind", "doc_id", "blob")
-    bytes_of = grouped(asked.unionByName(holders), "kind").mapInPandas(lambda it: served(it, window), "part int, blob binary, bytes binary")
-    second = written(grouped(bytes_of).mapInPandas(lambda it: compared(it, window, parts), "part int, kind int, blob binary"), "ranges")
+    bytes_of = map_frames(grouped(asked.unionByName(holders), "kind"), lambda it: served(it, window), "part int, blob binary, bytes binary")
+    second = written(map_frames(grouped(bytes_of), lambda it: compared(it, window, parts), "part int, kind int, blob binary"), "ranges")
     ranges = first.where("kind = 0").unionByName(second).withColumn("doc_id", F.lit(0).cast("long"))
     names = [f.split()[0] for f in fields.split(",")]
     kinds = "".join(f", c{i} {docs.schema[c].dataType.simpleString()}" for i, c in enumerate(others))
     all_rows = ranges.unionByName(dealt, allowMissingColumns=True).select("part", "kind", "doc_id", "blob", *extra)
-    return grouped(all_rows, "kind").mapInPandas(lambda it: finished(it, window, extra, result, names), f"doc_id long{kinds}, {fields}")
+    return map_frames(grouped(all_rows, "kind"), lambda it: finished(it, window, extra, result, names), f"doc_id long{kinds}, {fields}")
 
 
 def digests(text: bytes, kept: bytes, n_removed: int, n_spans: int) -> tuple:

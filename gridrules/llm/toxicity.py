@@ -351,15 +351,16 @@ def with_scores(docs: DataFrame, labels: DataFrame, s: Settings, columns: list[s
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         # Arrow batches: what isn't read passes through untouched, whatever its type.
-        for batch in batches:
-            texts = [(t or "").encode() for t in batch.column("text").to_pylist()]
-            size = np.cumsum([len(t) + 1 for t in texts])
-            cuts = np.searchsorted(size, np.arange(SLICE, int(size[-1]) + SLICE, SLICE)) + 1 if texts else []
-            found, begin = [np.zeros(0)], 0
-            for end in np.unique(np.minimum(cuts, len(texts)).astype(int)):
-                found.append(scores(sent.value, texts[begin:end], s))
-                begin = end
-            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in columns], pa.array(np.concatenate(found))], names=[*columns, name])
+        for whole in batches:
+            for first in range(0, whole.num_rows, 512):
+                batch = whole.slice(first, 512)
+                texts = [(t or "").encode() for t in batch.column("text").to_pylist()]
+                cuts = np.searchsorted(size := np.cumsum([len(t) + 1 for t in texts]), np.arange(SLICE, int(size[-1]) + SLICE, SLICE)) + 1
+                found, begin = [], 0
+                for end in np.unique(np.minimum(cuts, len(texts))):
+                    found.append(scores(sent.value, texts[begin:end], s))
+                    begin = end
+                yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in columns], pa.array(np.concatenate(found))], names=[*columns, name])
 
     schema = docs.select(*columns).schema.add(name, "double")
     return docs.select(*dict.fromkeys([*columns, "text"])).mapInArrow(task, schema)
