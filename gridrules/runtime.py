@@ -6,9 +6,14 @@ import atexit
 import os
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 from pathlib import Path
 
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 REPO = str(Path(__file__).resolve().parent.parent)
 
@@ -34,6 +39,19 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def map_frames(df: DataFrame, task: Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]], schema: StructType | str, rows: int = 256) -> DataFrame:
+    """``mapInPandas`` in frames of at most ``rows`` rows, so that long texts don't pile up; integers stay exact beside nulls."""
+    out = StructType.fromDDL(schema) if isinstance(schema, str) else schema
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kind = to_arrow_schema(out)
+        frames = (b.slice(s, rows).to_pandas(integer_object_nulls=True) for b in batches for s in range(0, b.num_rows, rows))
+        for frame in task(frames):
+            yield pa.RecordBatch.from_pandas(frame, schema=kind, preserve_index=False)
+
+    return df.mapInArrow(run, out)
+
+
 def delete_path(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)
