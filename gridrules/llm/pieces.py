@@ -37,6 +37,8 @@ from gridrules.runtime import map_frames, shuffle_partitions, workers_import, wr
 
 SPACE = "▁"
 NEVER = -(2**60)
+MARKS = ".,;:!?"
+LETTERS = "A-Za-zÀ-ÖØ-öø-ɏ"
 COARSE = f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n"
 WHOLE = r"(?s).+"
 REMEMBERED = 1 << 19  # units a task holds; beyond that it starts anew
@@ -66,14 +68,12 @@ class Lexicon:
             level[piece[-1]] = (level.get(piece[-1], ({},))[0], self.score[piece])
         self.longest = max(map(len, self.ids), default=1)
         self.pairs = {p[i : i + 2] for p in self.ids for i in range(len(p) - 1)}
-        # Units end where no piece goes on: before spaces, at line feeds and at marks.
+        # Units end where no piece goes on: before spaces, at line feeds and between letters and marks.
         coarse = all(a == SPACE or b != SPACE for a, b in self.pairs) and not any("\n" in p for p in self.pairs)
-        # Marks: punctuation that shares pieces with spaces and other marks only; words end before and behind them.
-        marks = {c for p in self.pairs for c in p if not c.isalnum() and c not in (SPACE, "\n")} | set(".,;:!?")
-        while bad := {c for p in self.pairs for c, o in (p, p[::-1]) if c in marks and o != SPACE and o not in marks}:
-            marks -= bad
-        some = "".join(map(re.escape, sorted(marks)))
-        self.unit = re.compile(rf"{SPACE}*[^{SPACE}\n{some}]+|{SPACE}*[{some}]+|{SPACE}+|\n" if coarse and some else COARSE if coarse else WHOLE)
+        # Marks: punctuation that stands behind a letter in no piece; a word of letters ends there.
+        marks = {c for c in MARKS if not any(b == c and re.match(f"[{LETTERS}]", a) for a, b in self.pairs)}
+        word = rf"{SPACE}*[{LETTERS}]++(?=[{''.join(map(re.escape, sorted(marks)))}{SPACE}\n]|\Z)|"
+        self.unit = re.compile((word if marks else "") + COARSE if coarse else WHOLE)
         self.met: dict[str, bytes] = {}
 
     def step(self, text: str, scores: list[int], back: list[int], begin: int, end: int) -> None:
