@@ -105,6 +105,8 @@ class Protocol:
     ``mask``: on a change of the own votes, also decide for neighbouring values, and speak if any says so.
     ``flood``: speak whenever there is something new to say.
     ``quiet``: send nothing when neither votes nor resources have changed since the last message.
+    ``feed``: also speak until the neighbour has been told of k resources. Otherwise a node behind a neighbour
+    that knows enough may never hear of k and so never open; the rule depends on resource counts alone.
     """
 
     gate: bool = False
@@ -117,6 +119,7 @@ class Protocol:
     mask: bool = False
     flood: bool = False
     quiet: bool = True
+    feed: bool = True
 
 
 @dataclass
@@ -220,6 +223,8 @@ class Vote:
         self.requests += int(asks.sum())
         open_ = self._open(asks, sums, self.told)
         speaks = np.where(open_[tree.src], misled, True)
+        if p.feed:
+            speaks |= self.said[:, 2] < p.k
         if p.scope == "sequential":
             first = np.r_[True, tree.src[1:] != tree.src[:-1]]
             speaks = np.where(open_[tree.src] & ~first, True, speaks)
