@@ -12,7 +12,6 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridrules.functions.columns import dealt
 from gridrules.runtime import workers_import
 
 
@@ -140,7 +139,9 @@ def checked_layout(lanes: int, width: int, modulus_bits: int) -> None:
 
 def issue_shares(edges: DataFrame, field: int = 1_000_003, seed: int = 0) -> DataFrame:
     """(resource, nbr, share): one for each neighbour, and one for itself that makes them sum to 1 modulo ``field``."""
-    drawn = edges.select(F.col("src").alias("resource"), F.col("dst").alias("nbr"), dealt(F.col("src") * 1009 + F.col("dst") * 31 + seed, field).alias("share"))
+    # Not the pairwise hash: it is linear, and shares in arithmetic progression would hide a neighbour counted for two others.
+    share = F.pmod(F.xxhash64(F.lit(seed), "src", "dst"), F.lit(field))
+    drawn = edges.select(F.col("src").alias("resource"), F.col("dst").alias("nbr"), share.alias("share"))
     rest = drawn.groupBy("resource").agg(F.sum("share").alias("s")).select("resource", F.col("resource").alias("nbr"), F.pmod(1 - F.col("s"), F.lit(field)).alias("share"))
     return drawn.unionByName(rest)
 

@@ -104,6 +104,9 @@ def closure(sets: DataFrame, t: Thresholds, drop_empty_lhs: bool = False) -> tup
         solution = reduce(DataFrame.unionByName, found).select(*RULE)
         grown = split(solution, t, drop_empty_lhs=drop_empty_lhs).unionByName(widen(solution, t)).distinct()
         new = written(fresh(grown, known), "rules")
+    if not found:
+        none = new.select(*RULE)
+        return none.withColumns({"yes": F.lit(0).cast("long"), "votes": F.lit(0).cast("long")}), none
     return reduce(DataFrame.unionByName, found), reduce(DataFrame.unionByName, candidates)
 
 
