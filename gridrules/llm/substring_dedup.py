@@ -169,9 +169,11 @@ def blocks_of(texts: list[bytes], window: int, gram: int) -> tuple[np.ndarray, n
 
 def packed(part: np.ndarray, rows: np.ndarray) -> Iterator[tuple[int, bytes]]:
     """(part, bytes) for each part; columns are stored one after the other, which compresses better."""
+    if not len(part):
+        return
     at = np.argsort(part, kind="stable")
     part, rows = part[at], rows[at]
-    edge = np.flatnonzero(np.r_[True, part[1:] != part[:-1]]) if len(part) else np.zeros(0, int)
+    edge = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
     for s, e in zip(edge, np.r_[edge[1:], len(part)], strict=True):
         yield int(part[s]), b"".join(np.ascontiguousarray(rows[name][s:e]).tobytes() for name in rows.dtype.names)
 
@@ -268,7 +270,8 @@ def sorted_shards(batches: Iterator[pd.DataFrame], parts: int) -> Iterator[pd.Da
             pair = group * 65536 + value
             _, at, count = np.unique(pair, return_inverse=True, return_counts=True)
             beside |= (count[at] > 1) & (value > 0)
-        wanted = first[several_docs[group] & beside]
+        # A block that its smallest document holds several times is asked for at each place.
+        wanted = np.flatnonzero((several_docs[group] & beside)[block] & ~copied)
         ranges = np.zeros(int(copied.sum()), RANGES)
         for name in ("doc", "key", "start"):
             ranges[name] = rows[name][copied]

@@ -11,7 +11,7 @@ form one score list.  A task is a node that holds the entries of its own rows in
 3. The remaining entries of the named rows are looked up on the node that holds them, totals below the
    bound go, and the ``k`` best of each node meet in one ranking per query.
 
-Queries are taken in blocks of at most ``2 * block`` vectors, so what is broadcast has a fixed bound.
+Queries are taken in blocks of at most ``block`` vectors, so what is broadcast has a fixed bound.
 
 Results for special inputs: vectors that are null or hold null or non-finite components take no part, nor
 do rows without a ``vec_id``; exact repeats of a row count once, and of several vectors under one id the
@@ -147,7 +147,7 @@ def resolved(batches: Iterator[pd.DataFrame], blocks: list[Block], k: int) -> It
         total = parts[:, r, q].sum(axis=0)
         keep = (total >= block.bound[q]) | ~known[0, q]
         best.add(block.ids[q[keep]], ids[r[keep]], total[keep])
-    q, i, s = best.trim()
+    q, i, s = best.trim()[:3]
     yield pd.DataFrame({"query_id": q, "vec_id": i, "score": s}, dtype="int64")
 
 
@@ -157,20 +157,21 @@ def top_k(vectors: DataFrame, is_query, k: int = 10, lists: int = 4, block: int
     workers_import(spark)
     rows = written(vectors, "vectors")
     asked = rows.where(is_query)
-    blocks = max(1, -(-asked.count() // block))
-    found = []
-    for b in range(blocks):
-        mine = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).limit(2 * block + 1).toPandas()
-        if len(mine) > 2 * block:
-            raise RuntimeError("a block of queries is over its bound; use a smaller block")
-        mine = mine.sort_values("vec_id")
+    found, last = [], None
+    while True:
+        # The next block by id; a bounded sort, so that no block is over its size.
+        mine = (asked if last is None else asked.where(F.col("vec_id") > last)).orderBy("vec_id").limit(block).toPandas()
+        if not len(mine) and found:
+            break
         lengths = mine["v"].map(len)
-        own = [Block(g["vec_id"].to_numpy(), np.array(g["v"].to_list(), dtype=np.int64).reshape(len(g), n), lists) for n, g in mine.groupby(lengths)]
-        found.append(_block(spark, rows, own, k))
-    if not found:
-        return rows.limit(0)
-    result = reduce(DataFrame.unionByName, found)
-    return result if blocks == 1 else written(result, "topk")
+        own = [Block(g["vec_id"].to_numpy(np.int64), np.array(g["v"].to_list(), dtype=np.int64).reshape(len(g), int(n)), lists) for n, g in mine.groupby(lengths)]
+        part = _block(spark, rows, own, k)
+        if len(mine) < block:
+            found.append(part)
+            break
+        found.append(written(part, "topk"))
+        last = int(mine["vec_id"].iloc[-1])
+    return reduce(DataFrame.unionByName, found)
 
 
 def _block(spark: SparkSession, rows: DataFrame, own: list[Block], k: int) -> DataFrame:
