@@ -187,7 +187,8 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words_in_shingle: int = 3,
     """
     marked = written(fingerprints(docs, words_in_shingle), "fingerprints")
     classes = written(marked.groupBy("fp").agg(F.min("doc_id").alias("least")), "classes")
-    linked = components(close_links(classes.select("fp"), radius, block))
+    # Written, so that finding links and contracting them don't need workers at the same time.
+    linked = components(written(close_links(classes.select("fp"), radius, block), "links"))
     rooted = classes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     rooted = written(rooted, "rooted")
     least = written(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "least")

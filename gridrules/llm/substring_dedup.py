@@ -91,7 +91,7 @@ _POWERS: dict[str, np.ndarray] = {}
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """BASE**i and BASE**-i for i < n, modulo 2**64."""
     if len(_POWERS.get("up", ())) < n:
-        size = 1 << max(20, (n - 1).bit_length())
+        size = 1 << max(18, (n - 1).bit_length())
         for name, base in (("up", BASE), ("down", U(pow(int(BASE), -1, 2**64)))):
             steps = np.full(size, base, dtype=np.uint64)
             steps[0] = 1
