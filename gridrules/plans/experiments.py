@@ -41,12 +41,15 @@ def convergence(spark: SparkSession, sf_dir: str, kind: str, t: Thresholds, prot
     return curve(recall_precision(history, truth, held.select("resource").distinct()))
 
 
-def scans_by_method(spark: SparkSession, sf_dir: str, kind: str, t: Thresholds, per_step: int = 30, share: float = 0.9) -> DataFrame:
-    """(method, steps, scans) to mean recall of ``share`` for the plain, the passive and the sealed miner."""
+def scans_by_method(spark: SparkSession, sf_dir: str, kind: str, t: Thresholds, share: float = 0.9, most_steps: int = 20) -> DataFrame:
+    """(method, steps, scans) to mean recall of ``share`` for the plain, the passive and the sealed miner.
+
+    A scan of a local database takes 100 steps; null if the share isn't reached in ``most_steps``.
+    """
     local = members(spark, sf_dir, kind).groupBy("resource").count().agg(F.avg("count")).first()[0]
-    out = []
+    per_step, out = max(1, int(local / 100)), []
     for name, protocol in (("plain", PLAIN), ("passive", PASSIVE), ("sealed", SEALED)):
-        reached = convergence(spark, sf_dir, kind, t, protocol, per_step=per_step).where(F.col("recall") >= share).agg(F.min("step")).first()[0]
+        reached = convergence(spark, sf_dir, kind, t, protocol, per_step=per_step, most_steps=most_steps).where(F.col("recall") >= share).agg(F.min("step")).first()[0]
         out.append((name, reached, None if reached is None else float(reached * per_step / local)))
     return spark.createDataFrame(out, "method string, steps int, scans double")
 

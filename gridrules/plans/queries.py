@@ -591,7 +591,7 @@ def recall_precision_curve(spark, sf_dir):
 
 @query()
 def steps_to_recall(spark, sf_dir):
-    return experiments.scans_by_method(spark, sf_dir, "brand", T_CLEAR, per_step=60)
+    return experiments.scans_by_method(spark, sf_dir, "brand", T_BRAND)
 
 
 @query()
