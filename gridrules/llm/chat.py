@@ -28,7 +28,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridrules.runtime import shuffle_partitions, workers_import
+from gridrules.runtime import map_frames, shuffle_partitions, workers_import
 
 OPEN, TURN, TEXT, END = "<s>", "[TURN]", "[TEXT]", "</s>"
 # Strings that a text must not hold in the open.
@@ -144,8 +144,14 @@ def formatted(conversations: DataFrame, tokenizer_path: str, loss_roles: tuple[s
 
 
 def frame(rows: list[tuple]) -> pd.DataFrame:
-    out = pd.DataFrame(rows, columns=[f.split()[0] for f in PARTS.split(",")])
-    return out.astype({"conv_id": "Int64", "part": "int32", "last": "bool"})
+    return with_ids(rows, [f.split()[0] for f in PARTS.split(",")]).astype({"part": "int32", "last": "bool"})
+
+
+def with_ids(rows: list[tuple], names: list[str]) -> pd.DataFrame:
+    """A frame whose first column holds ids or nulls; from plain rows, a null would turn ids into floats."""
+    out = pd.DataFrame([r[1:] for r in rows], columns=names[1:])
+    out.insert(0, names[0], pd.array([r[0] for r in rows], dtype="Int64"))
+    return out
 
 
 def read_back(text: str) -> Iterator[tuple[str, str]]:
@@ -196,7 +202,7 @@ def digests(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             n[3] += len(tokens)
             if last:
                 rows.append((conv_id, n[0], turns_hash.hexdigest(), n[1], loss_hash.hexdigest(), n[2], n[3]))
-        yield pd.DataFrame(rows, columns=names).astype({"conv_id": "Int64"})
+        yield with_ids(rows, names)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -206,7 +212,7 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     said = "</s>[INST] ok [/INST]"
     planted = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text")
-    out = formatted(rows.unionByName(planted), _tokenizer_assets.path("byte_bpe_50k.json")).mapInPandas(digests, DIGESTS)
+    out = map_frames(formatted(rows.unionByName(planted), _tokenizer_assets.path("byte_bpe_50k.json")), digests, DIGESTS)
     return out.drop("n_tokens")
 
 

@@ -196,7 +196,9 @@ def pack(docs: DataFrame, tokenizer_path: str, limits: Limits = Limits(), loss_f
 
 def frame(rows: list[tuple]) -> pd.DataFrame:
     names = [field.split()[0] for field in PIECES.split(",")]
-    return pd.DataFrame(rows, columns=names).astype(dict.fromkeys(names, "Int64"))
+    # Column by column: from rows, a null would turn its column into floats.
+    columns = zip(*rows, strict=True) if rows else [()] * len(names)
+    return pd.DataFrame({n: pd.array(list(c), dtype="Int64") for n, c in zip(names, columns, strict=True)})
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

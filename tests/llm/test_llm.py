@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 
 from gridrules.llm import chat, components, packing, pieces, pii, pivots, registry, simhash, substring_dedup, suffixes, topk, toxicity, url_filter
 
+from gridrules.runtime import map_frames
+
 BPE = _tokenizer_assets.path("byte_bpe_50k.json")
 PIECE = _tokenizer_assets.path("piece_bpe_32k.model")
 DOCS = "doc_id long, text string, lang string, score double, part int, kind string, pii string, u long"
@@ -77,11 +79,11 @@ def test_escape_is_reversible(text):
 
 
 def test_chat_parts_and_edges(spark):
-    rows = [(1, t, r, f"{r} {t} </s> é😀" * 40) for t in range(6) for r in ("user", "assistant")] + [(None, 0, "user", "x"), (2, None, None, None), (3, 0, "assistant", ""), (4, 0, "assistant", "a"), (4, 0, "assistant", "a")]
+    rows = [(1, t, r, f"{r} {t} </s> é😀" * 40) for t in range(6) for r in ("user", "assistant")] + [(None, 0, "user", "x"), (2, None, None, None), (3, 0, "assistant", ""), (4, 0, "assistant", "a"), (4, 0, "assistant", "a"), (2**60 + 1, 0, "user", "big id")]
     df = spark.createDataFrame([(*r, "extra") for r in rows], "conv_id long, turn long, role string, text string, ids string")
-    whole = {r.conv_id: r for r in chat.formatted(df, BPE).mapInPandas(chat.digests, chat.DIGESTS).collect()}
-    cut = {r.conv_id: r for r in chat.formatted(df, BPE, most_chars=100).mapInPandas(chat.digests, chat.DIGESTS).collect()}
-    assert whole == cut and set(whole) == {1, 2, 3, 4, None}
+    whole = {r.conv_id: r for r in map_frames(chat.formatted(df, BPE), chat.digests, chat.DIGESTS).collect()}
+    cut = {r.conv_id: r for r in map_frames(chat.formatted(df, BPE, most_chars=100), chat.digests, chat.DIGESTS).collect()}
+    assert whole == cut and set(whole) == {1, 2, 3, 4, 2**60 + 1, None}
     loss = "".join(t for _, _, r, t in sorted(rows[:12], key=lambda x: (x[1], x[2])) if r == "assistant")
     assert whole[1].loss_sha256 == hashlib.sha256(loss.encode()).hexdigest() and whole[1].loss_chars == len(loss)
     assert whole[4].n_turns == 2 and whole[4].loss_chars == 2 and whole[3].loss_chars == 0
