@@ -6,7 +6,7 @@ from gridrules import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridrules.llm import packing, pii, simhash, substring_dedup, toxicity
+from gridrules.llm import packing, pii, similar, substring_dedup, toxicity
 from gridrules.runtime import written
 
 
@@ -21,8 +21,8 @@ def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def simhash_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate class stays, that with the smallest id."""
-    return simhash.representatives(docs)
+    """One document of each class at five-word similarity of 0.8 or more stays, that with the smallest id."""
+    return similar.representatives(docs)
 
 
 def suffix_array_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from gridrules.llm import chat, components, packing, pieces, pii, pivots, registry, simhash, substring_dedup, suffixes, topk, toxicity, url_filter
+from gridrules.llm import chat, components, packing, pieces, pii, pivots, registry, similar, simhash, substring_dedup, suffixes, topk, toxicity, url_filter
 
 from gridrules.runtime import map_frames
 
@@ -526,3 +526,38 @@ def test_pipeline_stages_on_awkward_rows(spark, stage):
     df = docs(spark, AWKWARD)
     assert corpus_pipeline.STAGES[stage][1](spark, df, SMALL).count() > 0
     assert corpus_pipeline.STAGES[stage][1](spark, df.limit(0), SMALL).count() == 0
+
+
+def brute_similar(a, b):
+    def grams(t):
+        w = (t or "").encode().lower().split()
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+    x, y = grams(a), grams(b)
+    return 5 * len(x & y) >= 4 * len(x | y)
+
+
+def test_near_copies_leave_the_pipeline(spark):
+    """Copies with a few words changed go, though their fingerprints differ in more than two bits."""
+    import corpus_pipeline
+
+    rng = random.Random(8)
+    rows = []
+    for i in range(12):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+        rows.append((100 * i, " ".join(words)))
+        for n in range(1, 10):  # from clear copies to texts below the threshold
+            other = list(words)
+            for p in rng.sample(range(200), n):
+                other[p] = f"x{rng.randrange(10**6)}"
+            rows.append((100 * i + n, " ".join(other)))
+    rows += [(10_000 + (0 if i is None else i % 1000), t) for i, t in AWKWARD]
+    roots = brute_components(len(rows), [(a, b) for a, b in itertools.combinations(range(len(rows)), 2) if brute_similar(rows[a][1], rows[b][1])])
+    least = {}
+    for (i, _), r in zip(rows, roots, strict=True):
+        least[r] = min(i, least.get(r, i))
+    for block in (4, 128):
+        got = sorted((r.doc_id, r.component_id) for r in similar.classes(docs(spark, rows), block).collect())
+        assert got == sorted((i, least[r]) for (i, _), r in zip(rows, roots, strict=True))
+    kept = {r.doc_id for r in corpus_pipeline.simhash_stage(spark, docs(spark, rows[:120]), SMALL).collect()}
+    assert kept == {least[r] for r in roots[:120]} and len(kept) < 100
