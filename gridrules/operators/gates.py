@@ -44,12 +44,14 @@ def answers(members: frozenset, asked: list[frozenset], k: int) -> bool:
     """Whether the ideal party answers for ``members`` after it has answered for the groups in ``asked``.
 
     It does if every union of answered groups, the empty one included, differs from the group in k members
-    or more.  Unions are built up once each, however many subsets lead to them.
+    or more.  A union that goes k members or more beyond the group differs enough, so only what unions can have
+    beyond it in fewer is gone through; of the unions with the same part beyond, the largest is the nearest.
     """
-    unions = {frozenset()}
-    for group in asked:
-        unions |= {u | group for u in unions}
-    return all(len(members ^ u) >= k for u in unions)
+    beyond = [(g, g - members) for g in asked if len(g - members) < k]
+    parts = {frozenset()}
+    for _, out in beyond:
+        parts |= {p | out for p in parts if len(p | out) < k}
+    return all(len(p) + len(members.difference(*[g for g, out in beyond if out <= p])) >= k for p in parts)
 
 
 def answers_by_subsets(members: frozenset, asked: list[frozenset], k: int) -> bool:

@@ -482,9 +482,9 @@ def k_ttp_nested(spark, sf_dir):
 
 @query()
 def k_ttp_general(spark, sf_dir):
-    """Groups of one event type each, which overlap without containing one another."""
+    """A participant asks, day by day, for the users of its third seen that day; the groups overlap without containing one another."""
     events = baskets.load(spark, sf_dir, "events").select((F.col("user_id") % 3).alias("participant"), F.dayofmonth("ts").cast("long").alias("t"), "user_id", "value")
-    asked = events.where("t <= 10").groupBy("participant", "t").agg(F.array_sort(F.collect_set("user_id")).alias("members"))
+    asked = events.groupBy("participant", "t").agg(F.array_sort(F.collect_set("user_id")).alias("members"))
     given = events.groupBy(F.col("user_id").alias("member"), "t").agg(F.count("*").alias("value"))
     return gates.k_ttp(asked, given, 3)
 

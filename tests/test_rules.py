@@ -398,3 +398,20 @@ def test_sealed_votes_run_by_rule(spark):
     votes = spark.createDataFrame([(u, f"r{r}", 3, 4, 1, 2) for r in range(2) for u in range(5)], "resource long, rule_id string, yes long, votes long, lam_num long, lam_den long")
     ran = sealed_votes(partitioning.tree(spark, "path", 5), votes, Protocol(gate=True, k=2))
     assert ran.where("verdict").count() == 10 and ran.where("kind IS NOT NULL").count() == 0
+
+
+def test_ideal_party_over_all_days(spark):
+    """Every day's request is judged, and as going through all subsets does."""
+    events = spark.read.parquet(f"{SMALL}/events.parquet").select((F.col("user_id") % 3).alias("p"), F.dayofmonth("ts").cast("long").alias("t")).distinct()
+    got = sorted((r.participant, r.t) for r in catalogue.QUERIES["k_ttp_general"](spark, SMALL).collect())
+    assert got == sorted((r.p, r.t) for r in events.collect()) and max(t for _, t in got) > 10
+    rng = np.random.default_rng(4)
+    seen = set()
+    for _ in range(300):
+        asked = [frozenset(rng.choice(9, rng.integers(1, 6), replace=False).tolist()) for _ in range(6)]
+        group, k = frozenset(rng.choice(9, 5, replace=False).tolist()), int(rng.integers(1, 5))
+        seen.add(gates.answers(group, asked, k))
+        assert gates.answers(group, asked, k) == gates.answers_by_subsets(group, asked, k)
+    assert seen == {True, False}
+    many = [frozenset(rng.choice(400, 200, replace=False).tolist()) for _ in range(40)]
+    assert gates.answers(frozenset(range(300)), many, 3)
