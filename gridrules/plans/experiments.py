@@ -121,7 +121,7 @@ def item_votes(spark: SparkSession, sf_dir: str, num: int, den: int, items: list
 
 def attack_run(spark: SparkSession, sf_dir: str, kind: str, resource: int = 5, step: int = 4) -> DataFrame:
     """(rule_id, step, accused, kind): reports of a run in which one broker deviates."""
-    votes = item_votes(spark, sf_dir, 1, 10, ["b:Brand#1", "b:Brand#2"])
+    votes = item_votes(spark, sf_dir, 1, 10)
     # The attacker's neighbour must have spoken twice for a replay to show, so own votes arrive in two halves.
     ran = sealed_votes(tree(spark, "dary", 25), votes, Protocol(gate=True, k=2, quiet=False), "ideal", attacks=[(step, resource, kind)], most_steps=40)
     return ran.select("rule_id", "step", "accused", "kind").distinct()

@@ -397,6 +397,13 @@ def sealed_vote_encrypted(spark, sf_dir):
     return ran.select("resource", "rule_id", "verdict")
 
 
+@query()
+def sealed_vote_encrypted_all(spark, sf_dir):
+    """With ciphertexts for all brands; near ties may keep an early verdict, as without ciphertexts, so no SQL."""
+    ran = sealed_votes(partitioning.tree(spark, "dary", 25), experiments.item_votes(spark, sf_dir, 1, 10), Protocol(gate=True, k=3), "paillier", 512)
+    return ran.select("resource", "rule_id", "verdict")
+
+
 SOLUTION = f"""WITH {TIDS}, {BRAND}, {NATION}, f AS (SELECT item FROM tx GROUP BY item HAVING count(*) * 10 >= (SELECT count(*) FROM tids))
 SELECT resource, '=>' || item || '#F' AS rule_id FROM (SELECT DISTINCT resource FROM held) CROSS JOIN f"""
 
@@ -522,6 +529,15 @@ def cipher_sum_roundtrip(spark, sf_dir):
     return crypto.decrypted(crypto.cipher_sum(sealed, ["rule_id"], key.encryption.modulus), ["yes", "votes"], key)
 
 
+@query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) AS BIGINT) AS yes, CAST(sum(votes) AS BIGINT) AS votes FROM own GROUP BY 1")
+def cipher_sum_all(spark, sf_dir):
+    """The round trip for all brands."""
+    key = crypto.keys(256, 11)
+    votes = experiments.item_votes(spark, sf_dir, 1, 10).select("rule_id", "resource", "yes", "votes")
+    sealed = crypto.encrypted(votes.select("rule_id", "yes", "votes"), ["yes", "votes"], key.encryption, seed=3).select("rule_id", "cipher")
+    return crypto.decrypted(crypto.cipher_sum(sealed, ["rule_id"], key.encryption.modulus), ["yes", "votes"], key)
+
+
 # ---- baselines --------------------------------------------------------------------------------------------
 
 
@@ -550,6 +566,33 @@ def baseline_secure_sum(spark, sf_dir):
     return baselines.secure_sum(votes).select("total").distinct()
 
 
+def brands(spark: SparkSession, sf_dir: str) -> list[str]:
+    """All brands in baskets, in order; their number is bounded by the domain."""
+    return [r["item"] for r in baskets.baskets(spark, sf_dir, "brand").select("item").distinct().orderBy("item").collect()]
+
+
+_TOLD = hashed("(tid * 131 + n * 7919 + 17)", 10)
+
+
+@query(f"""WITH {TIDS}, {BRAND}, names AS (SELECT item, row_number() OVER (ORDER BY item) - 1 AS n FROM (SELECT DISTINCT item FROM tx)),
+r AS (SELECT names.item, ({_TOLD} < 8) = (tx.tid IS NOT NULL) AS said FROM tids CROSS JOIN names LEFT JOIN tx USING (tid, item))
+SELECT item, count(*) FILTER (said) AS reported, count(*) AS total, (count(*) FILTER (said) * 10 - count(*) * 2) / 6 AS estimate FROM r GROUP BY item""")
+def baseline_perturbed_all(spark, sf_dir):
+    return baselines.perturbed_support(sets_of(spark, sf_dir, "brand"), brands(spark, sf_dir), 8, 10).drop("stderr")
+
+
+@query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) AS BIGINT) AS total FROM own GROUP BY 1")
+def baseline_secure_sum_all(spark, sf_dir):
+    """One sum for each brand."""
+    votes = written(experiments.item_votes(spark, sf_dir, 1, 10), "votes")
+    out = None
+    for row in votes.select("rule_id").distinct().orderBy("rule_id").collect():  # one a brand
+        one = baselines.secure_sum(votes.where(F.col("rule_id") == row["rule_id"]).select("resource", F.col("yes").alias("value")))
+        one = one.select(F.lit(row["rule_id"]).alias("rule_id"), "total").distinct()
+        out = one if out is None else out.unionByName(one)
+    return spark.createDataFrame([], "rule_id string, total long") if out is None else out
+
+
 # ---- streams ----------------------------------------------------------------------------------------------
 
 

@@ -415,3 +415,15 @@ def test_ideal_party_over_all_days(spark):
     assert seen == {True, False}
     many = [frozenset(rng.choice(400, 200, replace=False).tolist()) for _ in range(40)]
     assert gates.answers(frozenset(range(300)), many, 3)
+
+
+@pytest.mark.parametrize("kind", ["double_count", "withhold"])
+def test_attacks_run_on_all_brands(spark, kind):
+    brands = {r.item for r in baskets.baskets(spark, SMALL, "brand").select("item").distinct().collect()}
+    assert {r.rule_id for r in catalogue.QUERIES[f"attack_{kind}"](spark, SMALL).collect()} == {f"=>{b}#F" for b in brands}
+
+
+def test_ciphertexts_for_all_brands_decide_like_plain_values(spark):
+    ideal = catalogue.QUERIES["sealed_vote_verdict"](spark, SMALL).collect()
+    sealed = catalogue.QUERIES["sealed_vote_encrypted_all"](spark, SMALL).collect()
+    assert sorted(map(tuple, sealed)) == sorted(map(tuple, ideal)) and len({r.rule_id for r in sealed}) > 1
