@@ -10,7 +10,7 @@ epoch at most.
 from __future__ import annotations
 
 import pickle
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -73,11 +73,12 @@ class RuleState:
 STATE = "rule_id string, state binary, accepted array<long>, known array<long>, messages long, requests long, done boolean"
 
 
-def mine(members: DataFrame, edges: DataFrame, config: Config) -> tuple[DataFrame, DataFrame]:
+def mine(members: DataFrame, edges: DataFrame, config: Config, until: Callable[[DataFrame], bool] | None = None) -> tuple[DataFrame, DataFrame]:
     """(history, rules) of a run over ``members(resource, tid, items)``.
 
     history(step, rule_id, accepted, known, messages, requests) lists, for every epoch, which resources
-    accept and which know a rule; rules has every candidate that came up.
+    accept and which know a rule; rules has every candidate that came up.  A run also ends after the epoch
+    whose part of the history ``until`` holds for.
     """
     spark = members.sparkSession
     workers_import(spark)
@@ -136,6 +137,8 @@ def mine(members: DataFrame, edges: DataFrame, config: Config) -> tuple[DataFram
         step += config.every
         history.append(states.select(F.lit(step).alias("step"), "rule_id", "accepted", "known", "messages", "requests"))
         all_rules = written(_union(rules), "rules") if new_rules is not None else all_rules
+        if until is not None and until(history[-1]):
+            break
         solution = states.select("rule_id", F.explode("accepted").alias("resource")).join(all_rules, "rule_id")
         known = states.select("rule_id", F.explode("known").alias("resource"))
         taken = frequency_rule_of(known.join(all_rules, "rule_id").where("kind = 'C'"), t, ["resource"])

@@ -41,15 +41,29 @@ def convergence(spark: SparkSession, sf_dir: str, kind: str, t: Thresholds, prot
     return curve(recall_precision(history, truth, held.select("resource").distinct()))
 
 
-def scans_by_method(spark: SparkSession, sf_dir: str, kind: str, t: Thresholds, share: float = 0.9, most_steps: int = 20) -> DataFrame:
+def scans_by_method(spark: SparkSession, sf_dir: str, kind: str, t: Thresholds, share: float = 0.9, most_steps: int = 300) -> DataFrame:
     """(method, steps, scans) to mean recall of ``share`` for the plain, the passive and the sealed miner.
 
-    A scan of a local database takes 100 steps; null if the share isn't reached in ``most_steps``.
+    A scan of a local database takes 100 steps; a miner runs until it has the share, is quiescent or has taken
+    ``most_steps``.  Null if it never has the share.
     """
-    local = members(spark, sf_dir, kind).groupBy("resource").count().agg(F.avg("count")).first()[0]
+    held = members(spark, sf_dir, kind)
+    local = held.groupBy("resource").count().agg(F.avg("count")).first()[0]
+    truth = written(closure(held.select("items"), t)[0], "truth")
+    resources = held.select("resource").distinct()
+    edges = written(tree(spark, "dary", 25), "edges")
     per_step, out = max(1, int(local / 100)), []
     for name, protocol in (("plain", PLAIN), ("passive", PASSIVE), ("sealed", SEALED)):
-        reached = convergence(spark, sf_dir, kind, t, protocol, per_step=per_step, most_steps=most_steps).where(F.col("recall") >= share).agg(F.min("step")).first()[0]
+        reached = None
+
+        def enough(epoch: DataFrame) -> bool:
+            nonlocal reached
+            row = curve(recall_precision(epoch, truth, resources)).first()
+            if row["recall"] is not None and row["recall"] >= share:
+                reached = row["step"]
+            return reached is not None
+
+        mine(held, edges, Config(t, protocol, per_step=per_step, most_steps=most_steps), enough)
         out.append((name, reached, None if reached is None else float(reached * per_step / local)))
     return spark.createDataFrame(out, "method string, steps int, scans double")
 

@@ -634,7 +634,7 @@ def recall_precision_curve(spark, sf_dir):
 
 @query()
 def steps_to_recall(spark, sf_dir):
-    return experiments.scans_by_method(spark, sf_dir, "brand", T_BRAND)
+    return experiments.scans_by_method(spark, sf_dir, "mixed", T_MIXED)
 
 
 @query()

@@ -427,3 +427,26 @@ def test_ciphertexts_for_all_brands_decide_like_plain_values(spark):
     ideal = catalogue.QUERIES["sealed_vote_verdict"](spark, SMALL).collect()
     sealed = catalogue.QUERIES["sealed_vote_encrypted_all"](spark, SMALL).collect()
     assert sorted(map(tuple, sealed)) == sorted(map(tuple, ideal)) and len({r.rule_id for r in sealed}) > 1
+
+
+def test_scans_are_counted_past_twenty_steps(spark, monkeypatch):
+    """A miner that needs 60 steps is waited for, and the run ends there."""
+    looked = []
+
+    def late(held, edges, config, until=None):
+        truth = experiments.closure(held.select("items"), config.thresholds)[0].select("rule_id").distinct().collect()
+        ids = [r.resource for r in held.select("resource").distinct().collect()]
+        rows = []
+        for step in (20, 60, 100):
+            if step > config.most_steps:
+                break
+            epoch = [(step, r.rule_id, ids if step >= 60 else []) for r in truth]
+            rows += epoch
+            looked.append(step)
+            if until is not None and until(spark.createDataFrame(epoch, "step int, rule_id string, accepted array<long>")):
+                break
+        return spark.createDataFrame(rows, "step int, rule_id string, accepted array<long>"), None
+
+    monkeypatch.setattr(experiments, "mine", late)
+    got = experiments.scans_by_method(spark, SMALL, "brand", rules.Thresholds(1, 10, 1, 4)).collect()
+    assert [r.steps for r in got] == [60] * 3 and looked == [20, 60] * 3
