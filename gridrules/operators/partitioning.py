@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -72,16 +74,21 @@ def preferential_tree(spark: SparkSession, resources: int, most_delay: int = 1)
     return both_ways(now.select("child", F.col("target").alias("parent")), most_delay)
 
 
-def spanning_tree(graph: DataFrame, root: int = 0, most_rounds: int = 64) -> DataFrame:
-    """Breadth-first spanning tree of ``graph(src, dst)`` from ``root``; each node's parent is the smallest nearest one."""
+def spanning_tree(graph: DataFrame, root: int = 0, most_rounds: int | None = None) -> DataFrame:
+    """Breadth-first spanning tree of ``graph(src, dst)`` from ``root``; each node's parent is the smallest nearest one.
+
+    An error if nodes are still found in round ``most_rounds``.
+    """
     spark = graph.sparkSession
     links = graph.select("src", "dst").unionByName(graph.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct()
     reached = written(spark.createDataFrame([(root, -1, 0)], "node long, parent long, depth int"), "reached")
-    for depth in range(1, most_rounds + 1):
+    for depth in count(1):
         rim = reached.where(F.col("depth") == depth - 1).select(F.col("node").alias("src"))
         new = links.join(rim, "src").groupBy(F.col("dst").alias("node")).agg(F.min("src").alias("parent")).join(reached.select("node"), "node", "left_anti")
         new = written(new.withColumn("depth", F.lit(depth)), "rim")
         if not new.limit(1).count():
             break
+        if most_rounds is not None and depth >= most_rounds:
+            raise RuntimeError(f"nodes are still found in round {depth}")
         reached = written(reached.unionByName(new), "reached")
     return both_ways(reached.where("parent >= 0").select(F.col("node").alias("child"), "parent"))

@@ -31,8 +31,11 @@ def settled(vote: Vote, yes: np.ndarray, votes: np.ndarray, most_steps: int, eve
     return t + 1, seen
 
 
-def kernel_votes(edges: DataFrame, votes: DataFrame, protocol: Protocol = Protocol(), most_steps: int = 400) -> DataFrame:
-    """(resource, rule_id, verdict, steps, messages, requests) for ``votes(resource, rule_id, yes, votes, lam_num, lam_den)``."""
+def kernel_votes(edges: DataFrame, votes: DataFrame, protocol: Protocol = Protocol(), most_steps: int | None = None) -> DataFrame:
+    """(resource, rule_id, verdict, steps, messages, requests) for ``votes(resource, rule_id, yes, votes, lam_num, lam_den)``.
+
+    Without a gate an error if messages are still on the way after ``most_steps``.
+    """
     workers_import(votes.sparkSession)
     tree, ids = tree_of(edges)
     sent = votes.sparkSession.sparkContext.broadcast((tree, ids))
@@ -41,7 +44,10 @@ def kernel_votes(edges: DataFrame, votes: DataFrame, protocol: Protocol = Protoc
         tree, ids = sent.value
         vote = Vote(tree, int(rows["lam_num"].iloc[0]), int(rows["lam_den"].iloc[0]), protocol)
         vote.join(np.ones(len(ids), bool))
-        steps, seen = settled(vote, *dense(rows, ids), most_steps)
+        limit = most_steps or max(400, 8 * len(ids) * int(tree.delay.max(initial=1)))
+        steps, seen = settled(vote, *dense(rows, ids), limit)
+        if not protocol.gate and not vote.idle():
+            raise RuntimeError(f"a vote goes on after {limit} steps")
         return pd.DataFrame({"resource": ids, "rule_id": rows["rule_id"].iloc[0], "verdict": vote.verdict if seen else vote.decide(steps), "steps": steps, "messages": vote.messages, "requests": vote.requests})
 
     return votes.groupBy("rule_id").applyInPandas(run, "resource long, rule_id string, verdict boolean, steps int, messages long, requests long")

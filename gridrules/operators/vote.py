@@ -55,8 +55,8 @@ def spoken(votes: DataFrame, links: DataFrame) -> DataFrame:
     return joined.where(~F.col("met") | misled).select("src", "dst", "delay", "rule_id", *said)
 
 
-def tree_vote(edges: DataFrame, votes: DataFrame, most_steps: int = 200) -> tuple[DataFrame, int, int]:
-    """(verdicts, steps, messages) of plain votes that run until nobody speaks.
+def tree_vote(edges: DataFrame, votes: DataFrame, most_steps: int | None = None) -> tuple[DataFrame, int, int]:
+    """(verdicts, steps, messages) of plain votes that run until nobody speaks; an error if that takes over ``most_steps``.
 
     ``edges(src, dst, delay)`` has both directions of each link; ``votes(resource, rule_id, yes, votes,
     lam_num, lam_den)`` a row for each resource and rule.  Each step is two written tables, links and messages on the
@@ -66,7 +66,7 @@ def tree_vote(edges: DataFrame, votes: DataFrame, most_steps: int = 200) -> tupl
     links = written(link_state(edges, votes), "links")
     way = None
     sent = step = 0
-    while step < most_steps:
+    while most_steps is None or step < most_steps:
         said = written(spoken(votes, links).withColumn("arrives", F.col("delay") + step), "said")
         n = said.count()
         sent += n
@@ -84,6 +84,8 @@ def tree_vote(edges: DataFrame, votes: DataFrame, most_steps: int = 200) -> tupl
         if before is not None and before is not way:
             released(before)
         links = after
+    else:
+        raise RuntimeError(f"votes go on after {most_steps} steps")
     rules = votes.select("rule_id", "lam_num", "lam_den").distinct()
     done = node_surplus(node_totals(votes, links), rules)
     verdict = (F.col("surplus") >= 0) & (F.col("s_votes") > 0)

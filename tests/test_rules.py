@@ -450,3 +450,16 @@ def test_scans_are_counted_past_twenty_steps(spark, monkeypatch):
     monkeypatch.setattr(experiments, "mine", late)
     got = experiments.scans_by_method(spark, SMALL, "brand", rules.Thresholds(1, 10, 1, 4)).collect()
     assert [r.steps for r in got] == [60] * 3 and looked == [20, 60] * 3
+
+
+def test_deep_trees_are_gone_through(spark):
+    edges = partitioning.spanning_tree(partitioning.tree(spark, "path", 68).select("src", "dst"))
+    assert edges.count() == 2 * 67
+    with pytest.raises(RuntimeError):
+        partitioning.spanning_tree(partitioning.tree(spark, "path", 9).select("src", "dst"), most_rounds=3)
+    votes = spark.range(500).select(F.col("id").alias("resource"), F.lit("r").alias("rule_id"), F.when(F.col("id") == 499, 2000).otherwise(0).cast("long").alias("yes"), F.when(F.col("id") == 499, 2000).otherwise(2).cast("long").alias("votes"), F.lit(1).cast("long").alias("lam_num"), F.lit(2).cast("long").alias("lam_den"))
+    told = kernel_votes(partitioning.tree(spark, "path", 500), votes).collect()
+    assert all(r.verdict for r in told) and told[0].steps > 400
+    few = votes.where("resource < 9")
+    with pytest.raises(RuntimeError):
+        tree_vote(partitioning.tree(spark, "path", 9), few, most_steps=1)
