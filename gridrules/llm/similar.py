@@ -2,7 +2,7 @@
 
 Each distinct text gets a SimHash fingerprint of its distinct shingles and ``BANDS`` list keys, each over ``ROWS`` minima of
 permuted shingle hashes; two texts at similarity 0.8 share no list with a probability of 3 in a million.
-Members of a list are compared bit-sliced within ``RADIUS`` bits, where a pair at 0.8 differs in about 10, and
+Members of a list are compared bit-sliced within ``RADIUS`` bits, where a pair at 0.8 differs in about 10 (texts below ``SHORT`` shingles all), and
 what is within is verified on the shingle sets themselves, so no false link stays.  A first round compares the
 members of a list in parts; the second takes every pair of parts of the lists that still hold more than one
 class, so a large group of near copies doesn't travel in all its lists.  Both rounds send forests of links.
@@ -26,6 +26,7 @@ from gridrules.runtime import map_frames, released, shuffle_partitions, workers_
 
 WORDS, SHARE = 5, (4, 5)
 BANDS, ROWS, RADIUS = 24, 4, 24
+SHORT = 40  # shingles below which fingerprints decide nothing
 FIRST_BANDS = 6  # bands of the first round
 _DRAWN = np.random.default_rng(SEED)
 _FACTOR = _DRAWN.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -82,6 +83,10 @@ def unit_links(texts: list[str], nodes: np.ndarray) -> pd.DataFrame:
     """Verified links that span the classes of one unit."""
     sets = [shingles(t) for t in texts]
     i, j = close_pairs(np.array([majority(s) for s in sets], dtype=np.uint64), RADIUS)
+    # Fingerprints of few shingles scatter, so short texts are all compared.
+    short = np.flatnonzero([len(s) < SHORT for s in sets])
+    x, y = np.triu_indices(len(short), 1)
+    i, j = np.concatenate([i, short[x]]), np.concatenate([j, short[y]])
     root = list(range(len(sets)))
 
     def find(x: int) -> int:

@@ -561,3 +561,16 @@ def test_near_copies_leave_the_pipeline(spark):
         assert got == sorted((i, least[r]) for (i, _), r in zip(rows, roots, strict=True))
     kept = {r.doc_id for r in corpus_pipeline.simhash_stage(spark, docs(spark, rows[:120]), SMALL).collect()}
     assert kept == {least[r] for r in roots[:120]} and len(kept) < 100
+
+
+def test_short_near_copies_with_far_fingerprints():
+    rng = np.random.default_rng(1)
+    for _ in range(20_000):
+        words = [f"w{n}" for n in rng.integers(0, 10**6, 9)]
+        pair = [" ".join(words[:8]), " ".join(words)]
+        a, b = (similar.shingles(t) for t in pair)
+        if bin(similar.majority(a) ^ similar.majority(b)).count("1") > similar.RADIUS:
+            break
+    else:
+        pytest.fail("no such pair was drawn")
+    assert similar.similar(a, b) and len(similar.unit_links(pair, np.array([1, 2]))) == 1
