@@ -14,8 +14,8 @@ block.  Anchors deal blocks to shards:
    in.
 4. Every document collects its removed ranges.
 
-Tables between the steps hold packed arrays, a few rows for each task and shard; shards are twice as many
-as the shuffle partitions, so their size is a setting.  Blocks are compared by 96 bits and more of
+Tables between the steps hold packed arrays, a few rows for each task and shard; there are at least twice as many
+shards as shuffle partitions, and one for each ``SHARD`` bytes of input by the optimizer's estimate.  Blocks are compared by 96 bits and more of
 digests; what differs is compared byte by byte.
 
 Results for special inputs: a null text is empty; a null ``doc_id`` keeps its whole text and removes nothing
@@ -35,10 +35,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridrules.llm.suffixes import permuted_common_prefixes, suffix_array
-from gridrules.runtime import map_frames, shuffle_partitions, workers_import, written
+from gridrules.runtime import estimated_bytes, map_frames, shuffle_partitions, workers_import, written
 
 BUFFER = 1 << 17  # bytes of documents that are hashed at once; what they need fits into a core's cache
 SENT = 1 << 17  # blocks that are sent at once
+SHARD = 1 << 26  # estimated bytes of input that get a shard of their own
+MOST_SHARDS = 1 << 22
 U = np.uint64
 # Odd multipliers of the hashes; any would do.
 MIX = [U(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93)]
@@ -438,7 +440,8 @@ def removed(docs: DataFrame, result: Callable[[bytes, bytes, int, int], tuple],
     """One row per row of ``docs``: doc_id, its other columns as c0, c1, ... and ``result(text, kept, n_removed, n_spans)`` as ``fields``."""
     spark = docs.sparkSession
     workers_import(spark)
-    tasks = shuffle_partitions(spark)
+    # More tasks and shards for more input, whatever the number of shuffle partitions.
+    tasks = max(shuffle_partitions(spark), min(MOST_SHARDS, estimated_bytes(docs) // (2 * SHARD)))
     parts = 2 * tasks
     others = [c for c in docs.columns if c not in ("doc_id", "text")]
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("blob"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(others)])

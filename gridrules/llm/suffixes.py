@@ -1,9 +1,10 @@
 """Suffix arrays by induced sorting, written over whole buckets of an array at a time.
 
 Suffixes are classified as smaller (S) or larger (L) than their right neighbour.  The leftmost S suffixes
-(LMS) are sorted by inducing once from text order; equal LMS substrings get equal names, and the names are
-sorted recursively as names of pairs, pairs of pairs and so on, until all are unique or ``depth`` characters
-are told apart.  A second induction orders every suffix linearly.  One step of the induction handles all
+(LMS) are sorted by inducing once from text order; equal LMS substrings get equal names, and the string of names
+is sorted by the same function, recursively, until all names are unique or ``depth`` characters are told apart.  One
+step of an induction costs a fixed time for each symbol, so a string of over ``MOST_NAMES`` names is sorted by pairs
+of names, pairs of pairs and so on instead.  A second induction orders every suffix linearly.  One step of the induction handles all
 entries of a bucket that are known by then, so its number of steps is the number of symbols plus the
 longest run of one symbol, not the length of the text.
 """
@@ -97,6 +98,23 @@ def _names(text: np.ndarray, ordered: np.ndarray, length: np.ndarray) -> np.ndar
     return np.cumsum(np.r_[0, ~same])
 
 
+MOST_NAMES = 1024
+
+
+def _sorted_names(names: np.ndarray, depth: int | None) -> np.ndarray:
+    """Positions in the order of the suffixes of ``names``, of which ``depth`` must be told apart."""
+    if not len(names) or names.max() + 1 == len(names) or depth is not None and depth <= 1:
+        return np.argsort(names, kind="stable")
+    if names.max() < MOST_NAMES:
+        return suffix_array(np.r_[names + 1, 0], depth)[1:]
+    told = 1
+    while names.max() + 1 < len(names) and (depth is None or told < depth):
+        pair = names * (len(names) + 1) + np.r_[names[told:] + 1, np.zeros(min(told, len(names)), dtype=np.int64)]
+        names = np.unique(pair, return_inverse=True)[1]
+        told *= 2
+    return np.argsort(names, kind="stable")
+
+
 def suffix_array(text: np.ndarray, depth: int | None = None) -> np.ndarray:
     """Positions of ``text`` in the order of their suffixes.
 
@@ -118,13 +136,9 @@ def suffix_array(text: np.ndarray, depth: int | None = None) -> np.ndarray:
     length[lms] = np.diff(np.r_[lms, n - 1]) + 1
     name = np.zeros(n, dtype=np.int64)
     name[ordered] = _names(text, ordered, length)
-    names = name[lms]  # in text order
-    told = 1  # LMS substrings told apart so far; each covers two symbols at least
-    while len(names) and names.max() + 1 < len(names) and (depth is None or 2 * told < depth):
-        pair = names * (len(names) + 1) + np.r_[names[told:] + 1, np.zeros(min(told, len(names)), dtype=np.int64)]
-        names = np.unique(pair, return_inverse=True)[1]
-        told *= 2
-    return induced(text, s, lms[np.argsort(names, kind="stable")], symbols)
+    # In text order; each name covers two symbols at least.
+    by_name = _sorted_names(name[lms], None if depth is None else -(-depth // 2) + 1)
+    return induced(text, s, lms[by_name], symbols)
 
 
 def permuted_common_prefixes(text: np.ndarray, order: np.ndarray, most: int) -> np.ndarray:
