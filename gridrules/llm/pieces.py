@@ -11,22 +11,32 @@ is spread over tasks by a parallel scan in the (max, +) algebra:
 
 1. Each chunk gives a matrix: the best score from ``e`` characters after its begin (what a piece of the
    chunk before it takes) to ``o`` characters after its end.
-2. A prefix product of the matrices of a text, in order, gives the scores of all entry states of each chunk.
+2. Matrices are combined by an associative scan: products of ``FAN`` neighbours, products of these, and so on up
+   to one group for a text, then back down the scores of all entry states of each group and each chunk.  No task
+   holds more than ``FAN`` matrices of a text.
 3. Each chunk, knowing these, traces back from every exit state on its own: the entry state it leads to,
    and the pieces, of which only the last few depend on the exit.
-4. The exits follow from the last chunk backwards, and each chunk's pieces are put together.
+4. A chunk's exit state is the entry state of the next one; these maps are composed by the same scan, from the last chunk
+   backwards, and each chunk then picks its pieces by itself.
+
+With ``rule="merges"`` the pieces are those of the model's own byte-pair merges: within a unit the neighbours
+whose union has the highest score are joined, the leftmost of equals first, until no union is a piece.  Units
+don't depend on one another, so there is nothing to scan.
 
 Results for special inputs: a null text is an empty one, with no pieces; a null or repeated ``doc_id`` is
-encoded like any other; a long text comes in several parts, numbered from 0; an empty table gives no rows;
+encoded like any other; a text longer than a chunk comes in several parts, numbered from 0, whose ids follow one another; an empty table gives no rows;
 columns beyond ``doc_id`` and ``text`` are not read.
 """
 
 from __future__ import annotations
 
 import hashlib
+import heapq
 import re
 import struct
 from collections.abc import Iterator
+from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -42,6 +52,7 @@ LETTERS = "A-Za-zÀ-ÖØ-öø-ɏ"
 COARSE = f"{SPACE}+[^{SPACE}\n]*|[^{SPACE}\n]+|\n"
 WHOLE = r"(?s).+"
 REMEMBERED = 1 << 19  # units a task holds; beyond that it starts anew
+FAN = 32  # matrices that are combined at once
 
 
 class Lexicon:
@@ -155,14 +166,45 @@ class Lexicon:
         return out.removeprefix(" ") if first else out
 
 
-_LEXICONS: dict[str, Lexicon] = {}
+class Merges(Lexicon):
+    """The same pieces by byte-pair merges."""
+
+    def best(self, unit: str) -> tuple[list[int], int]:
+        part = list(unit)
+        after, before = list(range(1, len(part) + 1)), list(range(-1, len(part) - 1))
+        heap: list[tuple[int, int, str]] = []
+
+        def offer(i: int) -> None:
+            j = after[i]
+            if j < len(part) and (s := self.score.get(part[i] + part[j])) is not None:
+                heapq.heappush(heap, (-s, i, part[i] + part[j]))
+
+        for i in range(len(part) - 1):
+            offer(i)
+        while heap:
+            _, i, whole = heapq.heappop(heap)
+            # Stale unless both sides still are what they were; a side taken over by another is empty.
+            j = after[i]
+            if not part[i] or j >= len(part) or part[i] + part[j] != whole:
+                continue
+            part[i], part[j], after[i] = whole, "", after[j]
+            if after[i] < len(part):
+                before[after[i]] = i
+            offer(i)
+            if before[i] >= 0:
+                offer(before[i])
+        return [n for p in part if p for n in self.ids_of(p)], 0
+
+
+_LEXICONS: dict[tuple[str, str], Lexicon] = {}
+RULES = {"best": Lexicon, "merges": Merges}
 
 
-def lexicon(path: str) -> Lexicon:
-    """One for each file and process: a worker keeps the units it has met for its next task."""
-    if path not in _LEXICONS:
-        _LEXICONS[path] = Lexicon(path)
-    return _LEXICONS[path]
+def lexicon(path: str, rule: str = "best") -> Lexicon:
+    """One for each file, rule and process: a worker keeps the units it has met for its next task."""
+    if (path, rule) not in _LEXICONS:
+        _LEXICONS[path, rule] = RULES[rule](path)
+    return _LEXICONS[path, rule]
 
 
 def _sum_of(parts: list[bytes]) -> int:
@@ -239,29 +281,108 @@ def pack(ids: list[int]) -> bytes:
     return np.array(ids, dtype="<i4").tobytes()
 
 
-def product(state: np.ndarray, matrix: np.ndarray) -> np.ndarray:
-    """(max, +) product of a row and a matrix."""
-    found = (state[:, None] + matrix).max(axis=0)
+def product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """(max, +) product of two matrices, or of a row and a matrix."""
+    found = (a[..., :, None] + b).max(axis=-2)
     return np.where(found > NEVER // 2, found, NEVER)
 
 
+@dataclass(frozen=True)
+class Scores:
+    """Matrices of best scores; a state has the score of every entry, less the highest, as only differences matter."""
+
+    width: int
+
+    def first(self) -> np.ndarray:
+        return np.array([0] + [NEVER] * (self.width - 1), dtype=np.int64)
+
+    def value(self, blob: bytes) -> np.ndarray:
+        return np.frombuffer(blob, dtype=np.int64).reshape(self.width, self.width)
+
+    def joined(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return product(a, b)
+
+    def moved(self, state: np.ndarray, value: np.ndarray) -> np.ndarray:
+        found = product(state, value)
+        return np.where(found > NEVER, found - found.max(), NEVER)
+
+
+@dataclass(frozen=True)
+class Exits:
+    """Maps from a chunk's exit state to its entry state, which is the exit state of the chunk before."""
+
+    width: int
+
+    def first(self) -> np.ndarray:
+        return np.zeros(1, dtype=np.int64)
+
+    def value(self, blob: bytes) -> np.ndarray:
+        return np.frombuffer(blob, dtype=np.int64)
+
+    def joined(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return b[a]
+
+    def moved(self, state: np.ndarray, value: np.ndarray) -> np.ndarray:
+        return value[state]
+
+
+def scan(values: DataFrame, kind: Scores | Exits, backward: bool = False) -> DataFrame:
+    """(row, part, state) in front of every part of ``values(row, part, value)``, or behind it if ``backward``.
+
+    Groups of at most FAN parts are joined level by level, so a group fits a task whatever the length of a text.
+    """
+    group = F.floor(F.col("part") / FAN).cast("int").alias("group")
+
+    def ordered(rows: pd.DataFrame) -> pd.DataFrame:
+        return rows.sort_values("part", ascending=not backward)
+
+    def whole(rows: pd.DataFrame) -> pd.DataFrame:
+        rows = ordered(rows)
+        made = reduce(kind.joined, map(kind.value, rows["value"]))
+        return pd.DataFrame({"row": rows["row"].iloc[:1], "part": rows["part"].iloc[:1] // FAN, "value": [made.tobytes()]})
+
+    def states(rows: pd.DataFrame) -> pd.DataFrame:
+        rows = ordered(rows)
+        state = np.frombuffer(rows["state"].iloc[0], dtype=np.int64)
+        out = []
+        for blob in rows["value"]:
+            out.append(state.tobytes())
+            state = kind.moved(state, kind.value(blob))
+        return rows[["row", "part"]].assign(state=out)
+
+    levels = [values]
+    last = values.agg(F.max("part")).first()[0] or 0  # one number
+    while last >= FAN:
+        levels.append(written(levels[-1].groupBy("row", group).applyInPandas(whole, "row long, part int, value binary"), "products"))
+        last //= FAN
+    found = None
+    for level in reversed(levels):
+        known = F.lit(kind.first().tobytes())
+        # The state of a group is that of its first part.
+        at = level.withColumn("state", known) if found is None else level.join(found.withColumnRenamed("part", "up"), (level["row"] == found["row"]) & (group == F.col("up"))).select(level["row"], "part", "value", "state")
+        found = at.groupBy("row", group).applyInPandas(states, "row long, part int, state binary")
+    return found
+
+
 PIECES = "doc_id long, part int, ids array<int>"
 DIGEST = ", decoded_sha256 string"
 
 
-def encode(docs: DataFrame, model_path: str, chunk: int = 1 << 15, digest: bool = False) -> DataFrame:
+def encode(docs: DataFrame, model_path: str, chunk: int = 1 << 15, digest: bool = False, rule: str = "best") -> DataFrame:
     """PIECES for every row of ``docs(doc_id, text)``; with ``digest`` also ``decoded_sha256``, of what they decode to."""
     spark = docs.sparkSession
     workers_import(spark)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
 
     def short(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lex = lexicon(model_path)
+        lex = lexicon(model_path, rule)
         for some in batches:
             ids = [np.frombuffer(lex.encode_ids(marked(t)), dtype="<i4") for t in some["text"]]
             out = pd.DataFrame({"doc_id": some["doc_id"].astype("Int64"), "part": np.zeros(len(some), np.int32), "ids": ids})
             yield with_digest(out, lex) if digest else out
 
+    if rule == "merges":
+        return map_frames(rows, short, PIECES + DIGEST * digest)
     whole = map_frames(rows.where(F.length("text") <= chunk), short, PIECES + DIGEST * digest)
     return whole.unionByName(_long(spark, rows.where(F.length("text") > chunk), model_path, chunk, digest))
 
@@ -273,7 +394,6 @@ def with_digest(pieces: pd.DataFrame, lex: Lexicon) -> pd.DataFrame:
 
 def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int, digest: bool) -> DataFrame:
     """The parallel scan over texts longer than a chunk."""
-    tasks = shuffle_partitions(spark)
     width = lexicon(model_path).longest
     text = F.concat(F.lit(SPACE), F.translate("text", " ", SPACE)).alias("text")
     numbered = rows.select(F.monotonically_increasing_id().alias("row"), "doc_id", text)
@@ -286,52 +406,39 @@ def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int, dig
         F.expr(f"substring(text, part * {chunk} + 1, {chunk} + {width - 1})").alias("text"),
         F.expr(f"least({chunk}, length(text) - part * {chunk})").alias("size"),
     )
-    chunks = written(cut.repartition(tasks), "chunks")
+    chunks = written(cut.repartition(shuffle_partitions(spark)), "chunks")
 
     def matrices(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         lex = lexicon(model_path)
         for batch in batches:
             blobs = [Chunk(lex, *c).matrix().tobytes() for c in zip(batch["before"], batch["text"], batch["size"], strict=True)]
-            yield batch[["row", "part"]].assign(matrix=blobs)
+            yield batch[["row", "part"]].assign(value=blobs)
 
-    def entries(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        row, state = None, np.zeros(0, np.int64)
-        for batch in batches:
-            out = []
-            for r, blob in zip(batch["row"], batch["matrix"], strict=True):
-                if r != row:
-                    row, state = r, np.array([0] + [NEVER] * (width - 1), dtype=np.int64)
-                # Only differences matter to a chunk.
-                top = state.max()
-                out.append(np.where(state > NEVER, state - top, NEVER).tobytes())
-                state = product(state, np.frombuffer(blob, dtype=np.int64).reshape(width, width))
-            yield batch[["row", "part"]].assign(entry=out)
+    def entered(states: list[int]) -> np.ndarray:
+        """Exits that no segmentation reaches have no entry; any number does for them."""
+        found = np.array(states, dtype=np.int64)
+        return np.where(found < width, found, 0)
 
     def traces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         lex = lexicon(model_path)
         for batch in batches:
-            found = [Chunk(lex, b, t, n).traced(np.frombuffer(e, dtype=np.int64)) for b, t, n, e in zip(batch["before"], batch["text"], batch["size"], batch["entry"], strict=True)]
-            yield batch[["row", "doc_id", "part"]].assign(same=[f[0] for f in found], last=[f[1] for f in found], entry=[f[2] for f in found])
+            found = [Chunk(lex, b, t, n).traced(np.frombuffer(e, dtype=np.int64)) for b, t, n, e in zip(batch["before"], batch["text"], batch["size"], batch["state"], strict=True)]
+            yield batch[["row", "doc_id", "part"]].assign(same=[f[0] for f in found], last=[f[1] for f in found], value=[entered(f[2]).tobytes() for f in found])
 
-    def joined(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        row, state = None, 0
+    def picked(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            out = []
-            for r, same, last, entry in zip(batch["row"], batch["same"], batch["last"], batch["entry"], strict=True):
-                if r != row:
-                    row, state = r, 0
-                out.append(np.frombuffer(same + last[state], dtype="<i4"))
-                state = int(entry[state])
-            ids = [None if d is None else int(d) for d in batch["doc_id"]]
-            found = pd.DataFrame({"doc_id": pd.array(ids, dtype="Int64"), "part": batch["part"].astype("int32"), "ids": out})
+            exits = [int(np.frombuffer(s, dtype=np.int64)[0]) for s in batch["state"]]
+            ids = [np.frombuffer(same + last[e], dtype="<i4") for same, last, e in zip(batch["same"], batch["last"], exits, strict=True)]
+            numbers = pd.array([None if d is None else int(d) for d in batch["doc_id"]], dtype="Int64")
+            found = pd.DataFrame({"doc_id": numbers, "part": batch["part"].astype("int32"), "ids": ids})
             yield with_digest(found, lexicon(model_path)) if digest else found
 
-    def by_row(df: DataFrame, order) -> DataFrame:
-        return df.repartition(tasks, "row").sortWithinPartitions("row", order)
-
-    scanned = map_frames(by_row(map_frames(chunks, matrices, "row long, part int, matrix binary", 16), F.asc("part")), entries, "row long, part int, entry binary")
-    traced = map_frames(chunks.join(scanned, ["row", "part"]), traces, "row long, doc_id string, part int, same binary, last array<binary>, entry array<int>", 16)
-    return map_frames(by_row(traced, F.desc("part")), joined, PIECES + DIGEST * digest, 64)
+    values = written(map_frames(chunks, matrices, "row long, part int, value binary", 16), "matrices")
+    before = scan(values, Scores(width))
+    traced = map_frames(chunks.join(before, ["row", "part"]), traces, "row long, doc_id string, part int, same binary, last array<binary>, value binary", 16)
+    traced = written(traced, "traced")
+    left = scan(traced.select("row", "part", "value"), Exits(width), backward=True)
+    return map_frames(traced.join(left, ["row", "part"]), picked, PIECES + DIGEST * digest, 64)
 
 
 def decode(pieces: DataFrame, model_path: str) -> DataFrame:
