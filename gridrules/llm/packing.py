@@ -3,7 +3,9 @@
 Every row is tokenised whole and ends with one separator id.  Runs longer than a sequence are cut into
 full sequences; what is left over competes for the open bins of its task: the run with the largest dot
 product between its demand vector and the bin's remaining capacities goes in next, and the last one is
-cut where the bin is full.  Nothing is shuffled: a task packs its own input split, so a bin never waits
+cut where the bin is full.  A bin that other limits leave
+unfilled is cut at powers of two, which need no padding, down to ``least`` ids; what is below goes back to the open
+runs, and only a task's last ids lie in shorter sequences.  Nothing is shuffled: a task packs its own input split, so a bin never waits
 for another task and a lost executor only repeats its split.
 
 Results for special inputs: a null text is an empty one (its only id is the separator), a null or
@@ -40,9 +42,14 @@ class Limits:
     segments: int = 256
     loss_tokens: int = 1024
     separator: int = 0
+    least: int = 64  # ids of a sequence that is cut off an unfilled one
     window: int = 512  # runs that compete for a bin at once; bounds the memory of a task
 
 
+#: Of the contract's query, which packs whole documents: every id but the separator bears loss, and a sequence takes 64 documents.
+QUERY_LIMITS = Limits(segments=64)
+
+
 @dataclass
 class Run:
     """Ids of one document that are still to be placed."""
@@ -111,8 +118,12 @@ class Packer:
         while left + len(back) > keep and left:
             rest, pieces = capacity.copy(), []
             if back:
-                pieces.append(back.pop())
-                rest -= [len(pieces[0].ids), 1, int(pieces[0].loss.sum())]
+                run = back.pop()
+                head, tail = run.cut(max(1, self._fits(run, lim.tokens, lim.loss_tokens)))
+                pieces.append(head)
+                rest -= [len(head.ids), 1, int(head.loss.sum())]
+                if tail is not None:
+                    back.append(tail)
             while left and rest[0] > 0 and rest[1] > 0 and rest[2] > 0:
                 # Demands and remaining capacities as shares of a sequence, so that no axis outweighs another.
                 score = (demand / capacity) @ (rest / capacity)
@@ -129,14 +140,18 @@ class Packer:
                 if tail is not None:
                     back.append(tail)
                     break
-            self._close(pieces, back)
+            self._close(pieces, back, bool(left or back))
         self.waiting = [r for r, f in zip(runs, free, strict=True) if f] + back
 
-    def _close(self, pieces: list[Run], back: list[Run]) -> None:
-        """Emit a bin; one that neither is full nor has a power of two gives its last ids to shorter bins."""
+    def _close(self, pieces: list[Run], back: list[Run], more: bool) -> None:
+        """Emit a bin; one that neither is full nor has a power of two gives its last ids back if ``more`` runs are open."""
         total = sum(len(p.ids) for p in pieces)
+        floor = 1  # the first part of a bin may be of any size, so that each bin gets on
         while pieces:
             most = total if total >= self.limits.tokens else 1 << (total.bit_length() - 1)
+            if most < floor and more:
+                back.extend(pieces)
+                return
             taken, room = [], most
             while pieces and room:
                 head, tail = pieces.pop(0).cut(room)
@@ -146,6 +161,7 @@ class Packer:
                     pieces.insert(0, tail)
             self._emit(taken)
             total -= most
+            floor = self.limits.least
 
     def drain(self) -> list[tuple]:
         rows, self.rows = self.rows, []
@@ -170,8 +186,8 @@ def byte_bpe(path: str):
 def pack(docs: DataFrame, tokenizer_path: str, limits: Limits = Limits(), loss_from: str | None = None) -> DataFrame:
     """Pack every row of ``docs(doc_id, text)``; rows of PIECES.
 
-    ``loss_from`` names an integer column: ids from that position on bear loss (default: all ids).
-    A sequence id is unique in one result; it is the split's number and a counter.
+    ``loss_from`` names an integer column: ids from that position on bear loss (default: all ids); the separator
+    bears none.  A sequence id is unique in one result; it is the split's number and a counter.
     """
     workers_import(docs.sparkSession)
     loss = F.lit(0) if loss_from is None else F.coalesce(F.col(loss_from), F.lit(0))
@@ -187,6 +203,7 @@ def pack(docs: DataFrame, tokenizer_path: str, limits: Limits = Limits(), loss_f
             for doc_id, text, start in zip(ids_of, batch["text"], batch["loss_from"], strict=True):
                 ids = np.append(encoder.encode_to_numpy(text, allowed_special="all"), np.uint32(limits.separator))
                 bears = np.arange(len(ids)) >= start
+                bears[-1] = False
                 packer.add(Run(doc_id if doc_id is None else int(doc_id), 0, ids, bears, len(ids)))
             yield frame(packer.drain())
         yield frame(packer.finish())
@@ -201,9 +218,36 @@ def frame(rows: list[tuple]) -> pd.DataFrame:
     return pd.DataFrame({n: pd.array(list(c), dtype="Int64") for n, c in zip(names, columns, strict=True)})
 
 
+def pack_conversations(conversations: DataFrame, tokenizer_path: str, limits: Limits = Limits(loss_tokens=512)) -> DataFrame:
+    """Instruction data: every conversation as one run whose assistant turns bear loss; rows of PIECES with conv_id as doc_id.
+
+    ``conversations(conv_id, turn, role, text)``; turns go in order, each on lines of its own.  A conversation is
+    held whole by one task, as a sequence's reader needs it.
+    """
+    workers_import(conversations.sparkSession)
+    turn = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    whole = conversations.groupBy(F.col("conv_id").cast("long").alias("doc_id")).agg(F.array_sort(F.collect_list(turn)).alias("turns"))
+
+    def task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        from pyspark import TaskContext
+
+        encoder = byte_bpe(tokenizer_path)
+        packer = Packer(limits, (TaskContext.get().partitionId() if TaskContext.get() else 0) << 40)
+        for batch in batches:
+            for doc_id, turns in zip(batch["doc_id"].astype(object).where(batch["doc_id"].notna(), None), batch["turns"], strict=True):
+                parts = [(encoder.encode_to_numpy(piece, allowed_special="all"), said) for t in turns for piece, said in ((f"{t['role']}\n", False), (t["text"], t["role"] == "assistant"), ("\n", False))]
+                ids = np.concatenate([*[p for p, _ in parts], np.array([limits.separator], dtype=np.uint32)])
+                bears = np.concatenate([*[np.full(len(p), said) for p, said in parts], np.array([False])])
+                packer.add(Run(doc_id if doc_id is None else int(doc_id), 0, ids, bears, len(ids)))
+            yield frame(packer.drain())
+        yield frame(packer.finish())
+
+    return map_frames(whole, task, PIECES, 64)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     """op8: all documents into sequences of 1,024 tokens, one row per piece."""
     from gridrules import _tokenizer_assets
 
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+    return pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"), QUERY_LIMITS)
