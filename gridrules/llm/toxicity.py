@@ -3,10 +3,13 @@
 Each word of a window enters as two vectors: the scaled sum of hashed embeddings of its character n-grams
 and a hashed embedding of the word itself.  A gated recurrent layer reads the window in both directions, a
 small attention network weighs its steps, and a logistic unit scores the pooled state.  A text's score is
-the highest of its windows; windows of ``width`` words start every ``stride`` words and cover all of it.
+the highest of its windows; windows of ``width`` words start every ``stride`` words, half a width, and the last one ends with the
+text, so any ``width - stride + 1`` words in a row are seen together.  Very long texts are gone through in parts that
+share the words of a window across their border, and give the same windows.
 
 The network is trained on the driver from a bounded sample of labelled rows: at most ``most_toxic`` and
-``most_clean``, those with the smallest hashes of their ids.  Its first embedding dimension starts from
+``most_clean`` of up to ``most_chars`` characters, those with the smallest hashes of their ids; of several texts under one
+id the smallest trains.  Its first embedding dimension starts from
 the log-odds of words and n-grams in the sample; training then alternates between picking each text's
 highest window and gradient steps on those windows.  Neither labels nor columns other than the text enter a
 score.
@@ -47,9 +50,10 @@ IN_WORD[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = T
 @dataclass(frozen=True)
 class Settings:
     width: int = 48
-    stride: int = 36
+    stride: int = 24
     most_toxic: int = 1000
     most_clean: int = 1500
+    most_chars: int = 20_000  # of a text that trains
     epochs: int = 6
     batch: int = 128
     rate: float = 0.01
@@ -137,7 +141,9 @@ class Tokens:
         text = np.repeat(np.arange(len(count)), many)
         nth = np.arange(len(text)) - np.repeat(np.cumsum(many) - many, many)
         begin = np.cumsum(count) - count
-        place = nth[:, None] * s.stride + np.arange(s.width)[None, :]
+        # The last window ends with the text.
+        first = np.minimum(nth * s.stride, np.maximum(count[text] - s.width, 0))
+        place = first[:, None] + np.arange(s.width)[None, :]
         inside = place < count[text][:, None]
         words = self.word[np.where(inside, begin[text][:, None] + place, 0)] if len(self.word) else np.zeros(place.shape, int)
         return text, np.where(inside, words, len(self.bucket))
@@ -299,6 +305,28 @@ def logits(net: dict[str, np.ndarray], inputs: np.ndarray, words: np.ndarray, ch
     return np.concatenate([forward(net, inputs, words[s : s + chunk]) for s in range(0, len(words), chunk)]) if len(words) else np.zeros(0, np.float32)
 
 
+def parts_of(text: bytes, s: Settings, most: int = SLICE) -> list[bytes]:
+    """Parts of a long text that together have its windows; each but the last is about ``most`` bytes long."""
+    if len(text) <= most:
+        return [text]
+    inside = IN_WORD[np.frombuffer(text, dtype=np.uint8)]
+    start = np.flatnonzero(inside & ~np.r_[False, inside[:-1]])
+    end = np.flatnonzero(inside & ~np.r_[inside[1:], False]) + 1
+    count, shared = len(start), s.width - s.stride
+    if count <= s.width:
+        return [text]
+    parts, first = [], 0
+    while True:
+        # The first word of the next part: a whole number of strides on, a part of about ``most`` bytes.
+        ahead = int(np.searchsorted(start, start[first] + most))
+        after = first + max(1, (ahead - first) // s.stride) * s.stride
+        if after + shared >= count:
+            parts.append(text[start[max(0, min(first, count - s.width))] : end[-1]])
+            return parts
+        parts.append(text[start[first] : end[after + shared - 1]])
+        first = after
+
+
 def scores(net: dict[str, np.ndarray] | None, texts: list[bytes], s: Settings = Settings()) -> np.ndarray:
     """The highest window score of each text."""
     found = np.zeros(len(texts))
@@ -310,6 +338,10 @@ def scores(net: dict[str, np.ndarray] | None, texts: list[bytes], s: Settings =
     return found
 
 
+def score_of_parts(net: dict[str, np.ndarray] | None, text: bytes, s: Settings) -> float:
+    return max(float(scores(net, [part], s)[0]) for part in parts_of(text, s))
+
+
 def labelled(docs: DataFrame, labels: DataFrame, s: Settings) -> pd.DataFrame:
     """The bounded training sample: (text, toxic)."""
     mine = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
@@ -318,8 +350,9 @@ def labelled(docs: DataFrame, labels: DataFrame, s: Settings) -> pd.DataFrame:
     parts = [mine.where(F.col("toxic") == side).orderBy(*order).limit(most) for side, most in ((1, s.most_toxic), (0, s.most_clean))]
     sample = parts[0].unionByName(parts[1])
     # At most most_toxic + most_clean rows of two numbers.
-    texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").dropDuplicates(["doc_id"])
-    return texts.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "toxic").toPandas().sort_values("doc_id")
+    text = F.coalesce("text", F.lit(""))
+    texts = docs.select("doc_id", text.alias("text")).where(F.length("text") <= s.most_chars).join(F.broadcast(sample), "doc_id")
+    return texts.groupBy("doc_id").agg(F.min("text").alias("text"), F.first("toxic").alias("toxic")).toPandas().sort_values("doc_id")
 
 
 def held_out(column: str):
@@ -358,7 +391,12 @@ def with_scores(docs: DataFrame, labels: DataFrame, s: Settings, columns: list[s
                 cuts = np.searchsorted(size := np.cumsum([len(t) + 1 for t in texts]), np.arange(SLICE, int(size[-1]) + SLICE, SLICE)) + 1
                 found, begin = [], 0
                 for end in np.unique(np.minimum(cuts, len(texts))):
-                    found.append(scores(sent.value, texts[begin:end], s))
+                    # The last of a slice may be long; it is gone through in parts.
+                    long = [i for i in range(begin, end) if len(texts[i]) > SLICE]
+                    some = scores(sent.value, [b"" if i in long else texts[i] for i in range(begin, end)], s)
+                    for i in long:
+                        some[i - begin] = score_of_parts(sent.value, texts[i], s)
+                    found.append(some)
                     begin = end
                 yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in columns], pa.array(np.concatenate(found))], names=[*columns, name])
 
