@@ -92,13 +92,21 @@ class DecryptionKey:
     """A controller's key; it also encrypts stamps."""
 
     encryption: EncryptionKey
-    order: int
-    inverse: int
+    p: int
+    q: int
+
+    def _part(self, c: int, p: int) -> int:
+        """The plain text modulo one prime: half as long a power of half as long a number."""
+        square, n = p * p, self.encryption.modulus.n
+        reduced = (pow(c % square, p - 1, square) - 1) // p
+        base = (pow(1 + n, p - 1, square) - 1) // p
+        return reduced * pow(base, -1, p) % p
 
     def decrypt(self, c: int) -> int:
         """Centred: values beyond half of the modulus are negative."""
         n = self.encryption.modulus.n
-        m = (pow(c, self.order, n * n) - 1) // n * self.inverse % n
+        a, b = self._part(c, self.p), self._part(c, self.q)
+        m = (a + (b - a) * pow(self.p, -1, self.q) % self.q * self.p) % n
         return m - n if m > n // 2 else m
 
 
@@ -108,8 +116,8 @@ def keys(bits: int, seed: int | None = None) -> DecryptionKey:
         p, q = probable_prime(bits // 2, rng), probable_prime(bits - bits // 2, rng)
         if p != q and math.gcd(p * q, (p - 1) * (q - 1)) == 1:
             break
-    n, order = p * q, math.lcm(p - 1, q - 1)
-    return DecryptionKey(EncryptionKey(Modulus(n), rng.randrange(2, n)), order, pow(order, -1, n))
+    n = p * q
+    return DecryptionKey(EncryptionKey(Modulus(n), rng.randrange(2, n)), p, q)
 
 
 def packed(values: Sequence[int], width: int) -> int:
@@ -127,11 +135,6 @@ def unpacked(x: int, lanes: int, width: int) -> list[int]:
     return out
 
 
-def lane_width(largest: int, additions: int) -> int:
-    """Bits for sums of ``additions`` values up to ``largest`` in size, and their sign."""
-    return max(1, largest).bit_length() + max(1, additions).bit_length() + 1
-
-
 def checked_layout(lanes: int, width: int, modulus_bits: int) -> None:
     if lanes * width + 1 >= modulus_bits:
         raise ValueError(f"{lanes} lanes of {width} bits don't fit into {modulus_bits} bits")
@@ -201,3 +204,30 @@ def decrypted(df: DataFrame, columns: list[str], key: DecryptionKey, width: int
             yield batch[others].assign(**{c: [v[i] for v in values] for i, c in enumerate(columns)})
 
     return df.mapInPandas(task, schema)
+
+
+def blind_signs(df: DataFrame, key: DecryptionKey, seed: int | None = None) -> DataFrame:
+    """``df`` without ``cipher``, and ``sign``: whether its value is not negative, from blinded questions.
+
+    Two passes as two roles would make them: the first asks with the public modulus alone, the second answers with the
+    key; the coin stays with the asker.
+    """
+    from gridrules.operators.sealed import blind_answer, blinded
+
+    workers_import(df.sparkSession)
+    modulus, others = key.encryption.modulus, [c for c in df.columns if c != "cipher"]
+    asked = df.select(*others).schema.add("asked", "binary").add("turned", "boolean")
+
+    def ask(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        rng = source(seed)
+        for batch in batches:
+            found = [blinded(modulus, int.from_bytes(c, "big"), rng) for c in batch["cipher"]]
+            yield batch[others].assign(asked=[as_bytes(c) for c, _ in found], turned=[t for _, t in found])
+
+    def answer(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            yield batch.drop(columns="asked").assign(positive=[blind_answer(key, int.from_bytes(c, "big")) for c in batch["asked"]])
+
+    questions = df.mapInPandas(ask, asked)
+    answers = questions.mapInPandas(answer, df.select(*others).schema.add("turned", "boolean").add("positive", "boolean"))
+    return answers.select(*others, (F.col("positive") != F.col("turned")).alias("sign"))

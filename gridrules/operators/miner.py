@@ -1,10 +1,21 @@
 """Rule miners that can be asked at any time: one vote for each candidate rule, candidates that grow.
 
-The run is a loop of epochs of a few steps.  A rule's votes on all resources are one row: a kernel's state,
-advanced by ``mapInPandas`` without a shuffle.  Between epochs, accepted rules grow into new candidates by
-joins, each resource on its own; votes of rules nobody had before are counted in one scan of the compressed
-transactions.  Every epoch ends in a written table, so the plan stays short and lost executors cost one
-epoch at most.
+A run is a loop of epochs of a few steps.  A rule's votes on all resources are one row: a kernel's state,
+advanced by ``mapInPandas``.  What resources read lies apart, in a table of counts by rule and window of slots
+that is written once; an epoch joins the windows it reads.  Between epochs accepted rules grow into
+new candidates: a candidate is a row with the array of resources that take it up, so growth is work on rules,
+not on resources times rules.  Votes of rules nobody had before are counted in one pass over the compressed
+transactions.  Every epoch ends in a written table, so the plan stays short and lost executors cost one epoch.
+
+Several protocols may run side by side on the same counts; each is a run of its own name.
+
+Transactions lie in slots; a resource reads one slot a step, all of them in turn and then from the start again, and
+a rule counts each slot once, from the step at which the resource takes the rule up.  With ``growth`` only the
+first ``scan_steps`` slots are there at the start and so many arrive with each step.
+
+``members(resource, tid, items, [weight], [slot])``: rows without a resource take no part; repeated rows
+count as often as they come; rows of weight -1 cancel others; null items are none.  Resources without a link mine by
+themselves.  No members give an empty history.  Further columns are not read.
 """
 
 from __future__ import annotations
@@ -12,50 +23,64 @@ from __future__ import annotations
 import pickle
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridrules.operators.rules import RULE, Thresholds, frequency_rule_of, fresh, seed, split, widen
-from gridrules.operators.support import compressed, local_votes, slots
-from gridrules.operators.vote import Protocol, Tree, Vote, tree_of
-from gridrules.runtime import workers_import, written
+from gridrules.operators.rules import RULE, Thresholds, fresh, grown_by_arrays, seed, with_threshold
+from gridrules.operators.runs import new_vote
+from gridrules.operators.sealed import Attack, SealedVote, counters
+from gridrules.operators.support import compressed, even_slots, sided_counts
+from gridrules.operators.vote import Protocol, Tree, tree_of
+from gridrules.runtime import released, shuffle_partitions, workers_import, written
 
 
 @dataclass(frozen=True)
 class Config:
+    """``protocol``, or several by name in ``protocols``; ``crypto`` runs sealed votes with all three roles (small trees)."""
+
     thresholds: Thresholds
     protocol: Protocol = field(default_factory=Protocol)
-    per_step: int = 100  # transactions a resource reads in a step
+    protocols: dict[str, Protocol] | None = None
+    scan_steps: int = 100  # steps in which a resource reads all it has at the start
+    growth: float = 0.0  # slots that arrive in a step
     every: int = 5  # steps between two looks at the candidates
     most_steps: int = 300
     stable: int = 2  # epochs without any change that end a run
     drop_empty_lhs: bool = False
+    crypto: str | None = None
+    bits: int = 512
+    attacks: tuple[Attack, ...] = ()
+    seed: int = 5
+
+    @property
+    def runs(self) -> dict[str, Protocol]:
+        return self.protocols or {"": self.protocol}
 
 
 class RuleState:
-    """A vote and what its resources read: slot counts, and the step from which each resource takes part."""
+    """A vote, what its resources have read, and the step from which each takes part."""
 
-    def __init__(self, vote: Vote, yes: np.ndarray, votes: np.ndarray, cycle: np.ndarray):
-        self.vote, self.yes, self.votes, self.cycle = vote, yes, votes, cycle
-        self.born = np.full(len(cycle), -1)
-        self.read_yes, self.read_votes = np.zeros(len(cycle), np.int64), np.zeros(len(cycle), np.int64)
+    def __init__(self, vote, size: int):
+        self.vote, self.born = vote, np.full(size, -1)
+        self.read_yes, self.read_votes = np.zeros(size, np.int64), np.zeros(size, np.int64)
 
-    def advance(self, t: int) -> int:
-        """One step: every resource that knows the rule reads one more slot, until it has read all of them once."""
+    def advance(self, t: int, yes: np.ndarray | None, votes: np.ndarray | None, last_visit: int) -> int:
+        """One step: the resources that know the rule and took it up after the slot's last visit count the slot."""
         late = self.vote.knows & (self.born < 0)
         self.born[late] = t
-        reads = (self.born >= 0) & (t - self.born < self.cycle)
-        at = np.flatnonzero(reads)
-        slot = t % np.maximum(self.cycle[at], 1)
-        self.read_yes[at] += self.yes[at, slot]
-        self.read_votes[at] += self.votes[at, slot]
+        if yes is not None:
+            reads = (self.born >= 0) & (self.born > last_visit)
+            self.read_yes += np.where(reads, yes, 0)
+            self.read_votes += np.where(reads, votes, 0)
         return self.vote.step(t, self.read_yes, self.read_votes)
 
-    def done(self, t: int) -> bool:
-        return self.vote.idle() and not ((self.born >= 0) & (t - self.born < self.cycle)).any() and not (self.vote.knows & (self.born < 0)).any()
+    def done(self, oldest: int) -> bool:
+        """Nothing is on its way, and every slot has been visited since the rule was taken up."""
+        return self.vote.idle() and bool((self.born[self.vote.knows] >= 0).all() and (self.born[self.vote.knows] <= oldest).all())
 
     def dump(self) -> bytes:
         tree, self.vote.tree = self.vote.tree, None
@@ -70,102 +95,254 @@ class RuleState:
         return state
 
 
-STATE = "rule_id string, state binary, accepted array<long>, known array<long>, messages long, requests long, done boolean"
+class Reader:
+    """Which slot is read at each step, and when it was read before."""
 
+    def __init__(self, first: int, growth: float):
+        self.first, self.growth, self.total = first, growth, 0
+        self.at, self.visits = -1, {}
 
-def mine(members: DataFrame, edges: DataFrame, config: Config, until: Callable[[DataFrame], bool] | None = None) -> tuple[DataFrame, DataFrame]:
-    """(history, rules) of a run over ``members(resource, tid, items)``.
+    def there(self, t: int) -> int:
+        return min(self.total, self.first + int(self.growth * t)) if self.growth else self.total
+
+    def read(self, t: int) -> tuple[int | None, int]:
+        """(slot, step of the visit before or -1)"""
+        if not self.there(t):
+            return None, -1
+        self.at = self.at + 1 if self.at + 1 < self.there(t) else 0
+        before = self.visits.get(self.at, -1)
+        self.visits[self.at] = t
+        return self.at, before
+
+    def oldest(self, t: int) -> int:
+        """The step since which every slot has been visited; -1 as long as more slots will come."""
+        if self.there(t) < self.total or len(self.visits) < self.total:
+            return -1
+        return min(self.visits.values(), default=t)
+
+
+STATE = "run string, rule_id string, state binary, accepted array<long>, known array<long>, messages long, requests long, done boolean, answered array<struct<step:bigint,node:bigint,tracker:string,votes:bigint,resources:bigint>>, alert struct<step:bigint,detector:bigint,accused:bigint,kind:string>"
+HISTORY = ["run", "step", "rule_id", "accepted", "known", "messages", "requests", "answered", "alert"]
+
+
+class Miner:
+    """A run that can be advanced epoch by epoch, and given more transactions in between."""
+
+    def __init__(self, edges: DataFrame, resources: DataFrame, config: Config):
+        self.spark, self.config = edges.sparkSession, config
+        workers_import(self.spark)
+        self.tree, self.ids = tree_of(edges, resources)
+        self.sent = self.spark.sparkContext.broadcast((self.tree, self.ids))
+        self.reader = Reader(config.scan_steps, config.growth)
+        self.totals = np.zeros((len(self.ids), 0), np.int64)
+        self.sets: list[DataFrame] = []
+        self.counts: list[DataFrame] = []
+        self.rules: list[DataFrame] = []
+        self.states: DataFrame | None = None
+        self.joins: DataFrame | None = None
+        self.history: list[DataFrame] = []
+        self.step, self.still, self.mark = 0, 0, None
+        self.running = list(config.runs)
+
+    # ---- transactions
+
+    def arrive(self, members: DataFrame) -> None:
+        """More transactions, ``members(resource, slot, items, [weight])`` in slots of their own."""
+        held = members.where("resource IS NOT NULL").withColumn("resource", F.col("resource").cast("long"))
+        sets = written(compressed(held, ["resource", "slot"]), "slots")
+        self.sets.append(sets)
+        totals = sets.groupBy("resource", "slot").agg(F.sum("weight").alias("n")).toPandas()  # a number a resource and slot; trees are bounded
+        last = int(totals["slot"].max()) + 1 if len(totals) else 0
+        if last > self.totals.shape[1]:
+            self.totals = np.pad(self.totals, ((0, 0), (0, last - self.totals.shape[1])))
+        np.add.at(self.totals, (np.searchsorted(self.ids, totals["resource"].to_numpy(np.int64)), totals["slot"].to_numpy(np.int64)), totals["n"].to_numpy(np.int64))
+        self.reader.total = self.totals.shape[1]
+        if self.rules:
+            self.counts.append(self._counted(sets, self.all_rules()))
+        # Every resource starts with a rule for each item of the domain.
+        items = sets.select(F.explode("items").alias("item")).distinct()
+        new = seed(items, self.config.thresholds)
+        new = written(fresh(new, self.all_rules()) if self.rules else new, "rules")
+        everyone = F.lit(self.ids.tolist()).cast("array<long>")
+        joins = new.select(*RULE, everyone.alias("joined"), F.explode(F.lit(list(self.config.runs))).alias("run"))
+        self._take_up(new, joins)
+
+    def all_rules(self) -> DataFrame:
+        return reduce(DataFrame.unionByName, self.rules)
+
+    def _take_up(self, new: DataFrame, joins: DataFrame) -> None:
+        """Counts for rules nobody had, over all slots."""
+        self.joins = joins if self.joins is None else written(self.joins.unionByName(joins).groupBy("run", *RULE).agg(F.array_distinct(F.flatten(F.collect_list("joined"))).alias("joined")).select(joins.columns), "joins")
+        if new.limit(1).count():
+            self.rules.append(new)
+            self.counts += [self._counted(sets, new) for sets in self.sets]
+
+    def _counted(self, sets: DataFrame, rules: DataFrame) -> DataFrame:
+        """(rule_id, window, yes, votes): counts of a window's slots for all resources, packed; votes null where all vote."""
+        every, sent = self.config.every, self.sent
+
+        def pack(rows: pd.DataFrame) -> pd.DataFrame:
+            _, ids = sent.value
+            at = np.searchsorted(ids, rows["resource"].to_numpy(np.int64)), rows["slot"].to_numpy(np.int64) % every
+            packed = []
+            for column in ("yes", "votes"):
+                of = np.zeros((len(ids), every), np.int64)
+                of[at] = rows[column].fillna(0).to_numpy(np.int64)
+                packed.append(of.astype(np.int32).tobytes() if np.abs(of).max(initial=0) < 2**31 else of.tobytes())
+            everyone = rows["votes"].isna().all()
+            return pd.DataFrame({"rule_id": rows["rule_id"].iloc[:1].tolist(), "window": rows["window"].iloc[:1].tolist(), "yes": [packed[0]], "votes": [None if everyone else packed[1]]})
+
+        sparse = sided_counts(sets, rules, ["resource", "slot"]).withColumn("window", F.floor(F.col("slot") / every).cast("int"))
+        # A fixed number of tasks, as in an epoch.
+        sparse = sparse.repartition(2 * shuffle_partitions(self.spark), "rule_id", "window")
+        return written(sparse.groupBy("rule_id", "window").applyInPandas(pack, "rule_id string, window int, yes binary, votes binary"), "counts")
+
+    # ---- steps
+
+    def _task(self, plan: list[tuple[int, int | None, int]], oldest: int, decide_at: dict[str, int]):
+        sent, config, every = self.sent, self.config, self.config.every
+        totals = {slot: self.totals[:, slot] for _, slot, _ in plan if slot is not None}
+
+        def begun(run: str, num: int, den: int, tree: Tree) -> RuleState:
+            protocol = config.runs[run]
+            if config.crypto is not None and protocol.sealed:
+                return RuleState(SealedVote(tree, num, den, protocol, counters(config.crypto, config.bits, config.seed), list(config.attacks), config.seed), tree.size)
+            return RuleState(new_vote(tree, num, den, protocol, list(config.attacks), config.seed), tree.size)
+
+        def unpacked(blob: bytes | None, size: int) -> np.ndarray | None:
+            return None if blob is None else np.frombuffer(blob, np.int32 if len(blob) == 4 * size * every else np.int64).reshape(size, every)
 
-    history(step, rule_id, accepted, known, messages, requests) lists, for every epoch, which resources
-    accept and which know a rule; rules has every candidate that came up.  A run also ends after the epoch
-    whose part of the history ``until`` holds for.
-    """
-    spark = members.sparkSession
-    workers_import(spark)
-    tree, ids = tree_of(edges)
-    sent = spark.sparkContext.broadcast((tree, ids))
-    cycle_of = slots(members, config.per_step)
-    sets = written(compressed(cycle_of, ["resource", "slot"]), "slots")
-    cycles = {r["resource"]: r["c"] for r in sets.groupBy("resource").agg((F.max("slot") + 1).alias("c")).toLocalIterator()}  # a number a resource
-    cycle = np.array([cycles.get(int(i), 0) for i in ids])
-    t, protocol = config.thresholds, config.protocol
-    # Every resource starts with a rule for each item of the domain.
-    items = sets.select(F.explode("items").alias("item")).distinct()
-    new_rules = written(seed(items, t), "rules")
-    resources = spark.createDataFrame([(int(i),) for i in ids], "resource long")
-    joins = new_rules.select("rule_id").crossJoin(resources)  # seeds times resources, by definition
-    rules, states, history, step, still = [], None, [], 0, 0
-    previous = None
-
-    def begun(rows: pd.DataFrame) -> pd.DataFrame:
-        tree, ids = sent.value
-        wide = max(1, int(cycle.max(initial=0)))
-        yes, votes = np.zeros((len(ids), wide), np.int64), np.zeros((len(ids), wide), np.int64)
-        at = np.searchsorted(ids, rows["resource"].to_numpy(np.int64)), rows["slot"].to_numpy(np.int64)
-        yes[at], votes[at] = rows["yes"], rows["votes"]
-        vote = Vote(tree, int(rows["lam_num"].iloc[0]), int(rows["lam_den"].iloc[0]), protocol)
-        return pd.DataFrame([(rows["rule_id"].iloc[0], RuleState(vote, yes, votes, cycle).dump())], columns=["rule_id", "state"])
-
-    def epoch(first: int):
         def task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             tree, ids = sent.value
+            nobody = np.zeros(tree.size, np.int64)
             for batch in batches:
                 out = []
-                for rule, blob, joined in zip(batch["rule_id"], batch["state"], batch["joined"], strict=True):
-                    state = RuleState.load(blob, tree)
+                for run, rule, blob, joined, everyone, num, den, windows in zip(*(batch[c] for c in ("run", "rule_id", "state", "joined", "everyone", "lam_num", "lam_den", "windows")), strict=True):
+                    state = begun(run, int(num), int(den), tree) if blob is None else RuleState.load(blob, tree)
+                    vote = state.vote
                     if joined is not None and len(joined):
-                        state.vote.join(np.isin(ids, np.asarray(joined)))
-                    before = state.vote.messages, state.vote.requests
-                    for s in range(first, first + config.every):
-                        state.advance(s)
-                    yes = state.vote.decide(first + config.every - 1)
-                    counts = state.vote.messages - before[0], state.vote.requests - before[1]
-                    out.append((rule, state.dump(), ids[yes], ids[state.vote.knows], *counts, state.done(first + config.every)))
-                yield pd.DataFrame(out, columns=["rule_id", "state", "accepted", "known", "messages", "requests", "done"])
+                        vote.join(np.isin(ids, np.asarray(joined, np.int64)))
+                    read: dict[int, tuple] = {}
+                    for w in windows if windows is not None else []:
+                        some = [unpacked(w[c], tree.size) for c in ("yes", "votes")]
+                        # A window may have got slots in several arrivals.
+                        other = read.get(w["window"], (None, None))
+                        read[w["window"]] = tuple(b if a is None else a if b is None else a + b for a, b in zip(some, other, strict=True))
+                    before, verdict = (vote.messages, vote.requests), None
+                    for t, slot, last_visit in plan:
+                        yes, votes = nobody, nobody
+                        if slot is not None:
+                            some = read.get(slot // every)
+                            yes = nobody if some is None else some[0][:, slot % every]
+                            votes = totals[slot] if everyone else nobody if some is None or some[1] is None else some[1][:, slot % every]
+                        state.advance(t, yes, votes, last_visit)
+                        # The answer to a question of some steps ago has arrived by the epoch's end.
+                        if t == decide_at[run]:
+                            verdict = vote.decide(t).copy()
+                    log, vote.log = getattr(vote, "log", []), []
+                    alerts = getattr(vote, "alerts", [])
+                    alert = {"step": alerts[0].step, "detector": int(ids[alerts[0].detector]), "accused": int(ids[alerts[0].accused]), "kind": alerts[0].kind} if alerts else None
+                    answered = [{"step": s, "node": int(ids[n]), "tracker": k, "votes": v, "resources": r} for s, n, k, v, r in log]
+                    out.append((run, rule, state.dump(), ids[verdict], ids[vote.knows], vote.messages - before[0], vote.requests - before[1], state.done(oldest), answered, alert))
+                yield pd.DataFrame(out, columns=[f.split()[0] for f in ("run r", "rule_id r", "state r", "accepted r", "known r", "messages r", "requests r", "done r", "answered r", "alert r")])
 
         return task
 
-    while step < config.most_steps:
-        if new_rules is not None:
-            votes = local_votes(sets, new_rules, ["resource", "slot"]).join(F.broadcast(new_rules.select("rule_id", "lam_num", "lam_den")) if new_rules.count() <= 10_000 else new_rules.select("rule_id", "lam_num", "lam_den"), "rule_id")
-            fresh_states = votes.groupBy("rule_id").applyInPandas(begun, "rule_id string, state binary")
-            rules.append(new_rules)
-            states = fresh_states if states is None else states.select("rule_id", "state").unionByName(fresh_states)
-        joined = joins.groupBy("rule_id").agg(F.collect_set("resource").alias("joined"))
-        current = states.select("rule_id", "state").join(joined, "rule_id", "left")
-        states = written(current.mapInPandas(epoch(step), STATE), "epoch")
-        step += config.every
-        history.append(states.select(F.lit(step).alias("step"), "rule_id", "accepted", "known", "messages", "requests"))
-        all_rules = written(_union(rules), "rules") if new_rules is not None else all_rules
-        if until is not None and until(history[-1]):
-            break
-        solution = states.select("rule_id", F.explode("accepted").alias("resource")).join(all_rules, "rule_id")
-        known = states.select("rule_id", F.explode("known").alias("resource"))
-        taken = frequency_rule_of(known.join(all_rules, "rule_id").where("kind = 'C'"), t, ["resource"])
-        by = ["resource"]
-        grown = split(solution, t, by, config.drop_empty_lhs).unionByName(widen(solution, t, by)).unionByName(taken).distinct()
-        candidates = written(fresh(grown, known, by), "candidates")
-        joins = candidates.select("rule_id", "resource")
-        new_rules = written(fresh(candidates.select(*RULE).distinct(), all_rules), "rules")
-        new_rules = new_rules if new_rules.limit(1).count() else None
-        mark = states.agg(F.sum(F.xxhash64("rule_id", "accepted", "known").cast("decimal(38,0)")).alias("h"), F.min("done").alias("done")).first()
-        more = candidates.limit(1).count()
-        still = still + 1 if previous == mark["h"] and not more else 0
-        previous = mark["h"]
+    def epoch(self) -> DataFrame:
+        """Advances all runs by ``every`` steps; HISTORY rows of this epoch."""
+        every, first = self.config.every, self.step
+        plan = [(t, *self.reader.read(t)) for t in range(first, first + every)]
+        windows = sorted({slot // every for _, slot, _ in plan if slot is not None})
+        read = reduce(DataFrame.unionByName, self.counts).where(F.col("window").isin(windows)) if self.counts else None
+        lam = [F.col(c).cast("string").alias(c) for c in ("lam_num", "lam_den")]
+        joins = self.joins.where(F.col("run").isin(self.running)).select("run", "rule_id", "joined", *lam)
+        if self.states is None:
+            current = joins.withColumn("state", F.lit(None).cast("binary"))
+        else:
+            current = self.states.where(F.col("run").isin(self.running)).select("run", "rule_id", "state").join(joins, ["run", "rule_id"], "full")
+        everyone = F.col("rule_id").startswith("=>")
+        current = current.withColumn("everyone", everyone)
+        if read is not None:
+            by_rule = read.groupBy("rule_id").agg(F.collect_list(F.struct("window", "yes", "votes")).alias("windows"))
+            current = current.join(by_rule, "rule_id", "left")
+        else:
+            current = current.withColumn("windows", F.lit(None).cast("array<struct<window:int,yes:binary,votes:binary>>"))
+        # A fixed number of tasks: the rows are few, but each is much work.
+        current = current.repartition(shuffle_partitions(self.spark), "run", "rule_id")
+        oldest = self.reader.oldest(first + every - 1)
+        decide_at = {name: first + every - 1 - min(every - 1, 2 * p.inner) for name, p in self.config.runs.items()}
+        before = self.states
+        self.states = written(current.mapInPandas(self._task(plan, oldest, decide_at), STATE), "epoch")
+        if before is not None:
+            released(before)
+        self.step += every
+        part = written(self.states.withColumn("step", F.lit(self.step)).select(*HISTORY), "history")
+        self.history.append(part)
+        return part
+
+    def grow(self) -> bool:
+        """New candidates from what is accepted now; whether there are any."""
+        t = self.config.thresholds
+        rules = self.all_rules()
+        now = self.states.where(F.col("run").isin(self.running)).select("run", "rule_id", "accepted", "known").join(rules, "rule_id")
+
+        def grown(rows: pd.DataFrame) -> pd.DataFrame:
+            made = grown_by_arrays(rows)
+            return made.assign(run=rows["run"].iloc[0])[["run", "lhs", "rhs", "kind", "held"]]
+
+        made = now.groupBy("run", "lhs", "kind").applyInPandas(grown, "run string, lhs array<string>, rhs array<string>, kind string, held array<long>")
+        made = made.where("kind = 'F' OR size(lhs) > 0") if self.config.drop_empty_lhs else made
+        made = with_threshold(made, t).groupBy("run", "rule_id").agg(*[F.first(c).alias(c) for c in RULE[1:]], F.array_distinct(F.flatten(F.collect_list("held"))).alias("held"))
+        joined = F.when(F.col("known").isNull(), F.col("held")).otherwise(F.array_except("held", "known"))
+        joins = made.join(now.select("run", "rule_id", "known"), ["run", "rule_id"], "left").select(*RULE, joined.alias("joined"), "run")
+        joins = written(joins.where("size(joined) > 0").coalesce(shuffle_partitions(self.spark)), "joins")
+        self.joins = None
+        if not joins.limit(1).count():
+            self.joins = joins
+            return False
+        new = written(fresh(joins.select(*RULE).dropDuplicates(["rule_id"]), rules.select("rule_id")).coalesce(1), "rules")
+        self._take_up(new, joins)
+        return True
+
+    def settled(self, grew: bool) -> bool:
+        """Whether nothing has changed for some epochs, or a report has halted every run."""
+        mark = self.states.agg(F.sum(F.xxhash64("run", "rule_id", "accepted", "known").cast("decimal(38,0)")).alias("h"), F.min("done").alias("done"), F.collect_set(F.when(F.col("alert").isNotNull(), F.col("run"))).alias("halted")).first()
+        # A report is broadcast, and its run goes no further.
+        self.running = [r for r in self.running if r not in (mark["halted"] or [])]
+        self.still = self.still + 1 if self.mark == mark["h"] and not grew else 0
+        self.mark = mark["h"]
         # A gated vote may go on writing without any effect; its verdicts tell.
-        if still >= config.stable and (mark["done"] or protocol.gate):
-            break
-    return _union(history), all_rules
+        quiet = mark["done"] or all(self.config.runs[r].gate for r in self.running) and self.reader.oldest(self.step) >= 0
+        return not self.running or self.still >= self.config.stable and bool(quiet)
+
 
+def mine(members: DataFrame, edges: DataFrame, config: Config, until: Callable[[DataFrame, int], list[str]] | None = None) -> tuple[DataFrame, DataFrame]:
+    """(history, rules) of a run over ``members(resource, tid, items, [weight], [slot])``.
 
-def _union(tables: list[DataFrame]) -> DataFrame:
-    out = tables[0]
-    for t in tables[1:]:
-        out = out.unionByName(t)
-    return out
+    HISTORY lists, for every run and epoch, which resources accept and which know a rule; rules has every candidate that came
+    up.  ``until(epoch, step)`` names runs that may end.  A run that ``most_steps`` cuts off has no flag of its own:
+    its last epoch is ``most_steps``.
+    """
+    held = members if "slot" in members.columns else even_slots(members.where("resource IS NOT NULL"), config.scan_steps)
+    miner = Miner(edges, members.select("resource"), config)
+    miner.arrive(held)
+    while miner.step < config.most_steps:
+        part = miner.epoch()
+        if until is not None:
+            miner.running = [r for r in miner.running if r not in until(part, miner.step)]
+            if not miner.running:
+                break
+        grew = miner.grow()
+        if miner.settled(grew):
+            break
+    return reduce(DataFrame.unionByName, miner.history), miner.all_rules() if miner.rules else members.sparkSession.createDataFrame([], "rule_id string, lhs array<string>, rhs array<string>, kind string, lam_num long, lam_den long")
 
 
 def solution_at(history: DataFrame, step: int | None = None) -> DataFrame:
-    """(resource, rule_id) accepted at a step, or at the last one."""
-    at = history.where(F.col("step") == step) if step is not None else history.join(F.broadcast(history.agg(F.max("step").alias("last"))), F.col("step") == F.col("last"))
-    return at.select(F.explode("accepted").alias("resource"), "rule_id")
+    """(run, resource, rule_id) accepted at a step, or at the last one of each run."""
+    last = history.groupBy("run").agg(F.max("step").alias("last"))
+    at = history.where(F.col("step") == step) if step is not None else history.join(F.broadcast(last), "run").where("step = last")  # a row a run
+    return at.select("run", F.explode("accepted").alias("resource"), "rule_id")
+
+
+__all__ = ["HISTORY", "Config", "Miner", "Reader", "mine", "solution_at"]

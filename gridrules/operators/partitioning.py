@@ -1,4 +1,8 @@
-"""Which resource holds which transaction, and the tree that links resources."""
+"""Which resource holds which transaction, and the tree that links resources.
+
+Transactions without an id, and links without an end, take no part; repeated links count once in ``spanning_tree``; empty
+tables give no rows.  Trees of fewer than two resources have no links.
+"""
 
 from __future__ import annotations
 
@@ -7,7 +11,7 @@ from itertools import count
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridrules.functions.columns import dealt
+from gridrules.functions.columns import MERSENNE, dealt
 from gridrules.runtime import released, written
 from gridrules.sources.baskets import load
 
@@ -23,11 +27,11 @@ def by_hash(tids: DataFrame, resources: int) -> DataFrame:
     return tids.select("tid", dealt("tid", resources).alias("resource"))
 
 
-def sampled(tids: DataFrame, resources: int, copies: int, seed: int = 0) -> DataFrame:
-    """Overlapping partitions: each transaction goes to ``copies`` resources, drawn by hashes of their own; no shuffle."""
-    every = F.array(*[F.struct(F.lit(j).alias("copy"), dealt("tid", resources, 1103515245 + 7919 * (seed + j), 12345 + 104729 * j).alias("resource")) for j in range(copies)])
-    one = tids.select("tid", F.explode(every).alias("c"))
-    return one.select("tid", F.col("c.copy").alias("copy"), F.col("c.resource").alias("resource"))
+def sampled(tids: DataFrame, resources: int, copies: int, seed: int = 0, keep: tuple[str, ...] = ()) -> DataFrame:
+    """(tid, copy, resource, keep...): each transaction goes to ``copies`` resources, drawn by hashes of their own; no shuffle."""
+    one = tids.select("tid", *keep, F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("copy"))
+    a, b = 1103515245 + 7919 * (F.col("copy") + seed).cast("long"), 12345 + 104729 * F.col("copy").cast("long")
+    return one.select("tid", "copy", (((a * (F.col("tid") % MERSENNE) + b) % MERSENNE) % resources).alias("resource"), *keep)
 
 
 def both_ways(child_parent: DataFrame, most_delay: int = 1) -> DataFrame:
@@ -45,14 +49,11 @@ def tree(spark: SparkSession, kind: str, resources: int, arity: int = 2, most_de
         "star": F.lit(0).cast("long"),
         "path": F.col("child") - 1,
         "dary": F.floor((F.col("child") - 1) / arity).cast("long"),
-        "random": dealt("child", MAX_DRAW) % F.col("child"),
+        "random": dealt("child", MERSENNE) % F.col("child"),
     }[kind]
     return both_ways(child.select("child", parent.alias("parent")), most_delay)
 
 
-MAX_DRAW = 2147483647
-
-
 def preferential_tree(spark: SparkSession, resources: int, most_delay: int = 1) -> DataFrame:
     """Preferential attachment in its copy form.
 
@@ -60,7 +61,7 @@ def preferential_tree(spark: SparkSession, resources: int, most_delay: int = 1)
     child, so chains of such references are resolved by pointer doubling in a logarithmic number of joins.
     """
     nodes = spark.range(1, max(1, resources)).withColumnRenamed("id", "child")
-    draw = F.when(F.col("child") == 1, 0).otherwise(dealt("child", MAX_DRAW) % F.greatest(F.lit(1).cast("long"), 2 * (F.col("child") - 1)))
+    draw = F.when(F.col("child") == 1, 0).otherwise(dealt("child", MERSENNE) % F.greatest(F.lit(1).cast("long"), 2 * (F.col("child") - 1)))
     edge = F.floor(draw / 2).cast("long") + 1
     # target is a node if done, else the child whose parent is meant.
     now = nodes.select("child", F.when(F.col("child") == 1, 0).otherwise(edge).cast("long").alias("target"), ((F.col("child") == 1) | (draw % 2 == 0)).alias("done"))

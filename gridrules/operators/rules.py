@@ -3,18 +3,24 @@
 A rule is (rule_id, lhs, rhs, kind, lam_num, lam_den): two sorted disjoint item lists, and a threshold that
 is part of the identity: kind F asks whether the whole set is frequent, kind C whether the rule is
 confident.
+
+Transactions are as in ``support``.  Repeated rules count once; null sides are not allowed; no rules or no transactions give no
+rows.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 from functools import reduce
+from itertools import combinations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridrules.functions.columns import itemset_id, rule_id
-from gridrules.operators.support import accepted, compressed, frequent_itemsets, local_votes
+from gridrules.functions.columns import itemset_id, rule_id, surplus
+from gridrules.operators.support import accepted, compressed, frequent_itemsets, local_votes, needed_itemsets, support
 from gridrules.runtime import written
 
 RULE = ["rule_id", "lhs", "rhs", "kind", "lam_num", "lam_den"]
@@ -79,35 +85,72 @@ def fresh(candidates: DataFrame, known: DataFrame, by: list[str] | None = None)
     return candidates.join(known.select(*(by or []), "rule_id"), [*(by or []), "rule_id"], "left_anti")
 
 
-def frequency_rule_of(rules: DataFrame, t: Thresholds, by: list[str] | None = None) -> DataFrame:
-    """The frequency rule of each rule's whole set, which a resource takes up with the rule."""
-    whole = rules.select(*(by or []), empty_set().alias("lhs"), F.array_sort(F.concat("lhs", "rhs")).alias("rhs"), F.lit("F").alias("kind"))
-    return with_threshold(whole, t).select(*(by or []), *RULE).distinct()
+def grown_by_arrays(rows: pd.DataFrame) -> pd.DataFrame:
+    """What grows from rules of one left side and kind: (lhs, rhs, kind, held).
+
+    ``rows(lhs, rhs, kind, accepted, known)`` has the resources that accept and that know each rule as sorted arrays, and so does ``held``
+    for what they take up: rules split off from frequency rules, rules widened by an item, and frequency rules of what is known.
+    """
+    lhs, kind = tuple(rows["lhs"].iloc[0]), rows["kind"].iloc[0]
+    accepted = {tuple(r): np.asarray(a) for r, a in zip(rows["rhs"], rows["accepted"], strict=True) if len(a)}
+    out: list[tuple] = []
+    by_begin: dict[tuple, list] = {}
+    for rhs, held in accepted.items():
+        by_begin.setdefault(rhs[:-1], []).append(rhs[-1])
+        if kind == "F" and not lhs:
+            out += [([x for x in rhs if x != i], [i], "C", held) for i in rhs]
+    for begin, ends in by_begin.items():
+        for last, later in combinations(sorted(ends), 2):
+            whole = (*begin, last, later)
+            held = np.intersect1d(accepted[*begin, last], accepted[*begin, later], assume_unique=True)
+            for i in begin:
+                part = accepted.get(tuple(x for x in whole if x != i))
+                held = held[:0] if part is None or not len(held) else np.intersect1d(held, part, assume_unique=True)
+            if len(held):
+                out.append((list(lhs), list(whole), kind, held))
+    if kind == "C":
+        out += [([], sorted({*lhs, *r}), "F", np.asarray(k)) for r, k in zip(rows["rhs"], rows["known"], strict=True) if len(k)]
+    return pd.DataFrame(out, columns=["lhs", "rhs", "kind", "held"])
+
+
+def exact_votes(sets: DataFrame, rules: DataFrame, total: int) -> DataFrame:
+    """RULE, yes and votes of each rule over the whole of ``sets(items, weight)``, compressed, with ``total`` transactions."""
+    counted = written(support(sets, needed_itemsets(rules)), "counted")
+    asked = rules.select(*RULE, itemset_id(F.col("lhs")).alias("left"), itemset_id(F.array_sort(F.concat("lhs", "rhs"))).alias("whole"))
+    of = lambda name: counted.select(F.col("itemset").alias(name), F.col("support").alias(f"{name}_support"))
+    joined = asked.join(of("left"), "left", "left").join(of("whole"), "whole", "left")
+    votes = F.when(F.col("left") == "", F.lit(total)).otherwise(F.coalesce("left_support", F.lit(0)))
+    return joined.select(*RULE, F.coalesce("whole_support", F.lit(0)).cast("long").alias("yes"), votes.cast("long").alias("votes"))
 
 
 def closure(sets: DataFrame, t: Thresholds, drop_empty_lhs: bool = False) -> tuple[DataFrame, DataFrame]:
     """(correct rules, all candidates): the least fixpoint of growing candidates under exact answers.
 
-    Both keep yes and votes of the whole database.
+    Both keep yes and votes of the whole database.  Each round counts the candidates that are new.
     """
-    sets = written(compressed(sets, []), "sets").withColumn("resource", F.lit(0))
+    sets = written(compressed(sets, []), "sets")
+    total = sets.agg(F.coalesce(F.sum("weight"), F.lit(0))).first()[0]
     items = sets.select(F.explode("items").alias("item")).distinct()
     new = written(seed(items, t), "rules")
-    found, candidates = [], []
-    known = None
+    right, candidates = [], []
+
+    def grown(rows: pd.DataFrame) -> pd.DataFrame:
+        return grown_by_arrays(rows)[["lhs", "rhs", "kind"]]
+
     while new.limit(1).count():
-        candidates.append(new)
+        votes = written(exact_votes(sets, new, total), "votes")
+        candidates.append(votes)
+        right.append(votes.where((F.col("votes") > 0) & (surplus(F.col("yes"), F.col("votes"), F.col("lam_num"), F.col("lam_den")) >= 0)))
+        # One resource that accepts the rules and takes nothing else up.
+        solution = reduce(DataFrame.unionByName, right).select("lhs", "rhs", "kind", F.array(F.lit(0).cast("long")).alias("accepted"), F.array().cast("array<long>").alias("known"))
+        made = solution.groupBy("lhs", "kind").applyInPandas(grown, "lhs array<string>, rhs array<string>, kind string")
+        made = made.where("kind = 'F' OR size(lhs) > 0") if drop_empty_lhs else made
         known = reduce(DataFrame.unionByName, candidates).select("rule_id")
-        votes = local_votes(sets, new, ["resource"]).drop("resource")
-        right = written(accepted(votes, new).join(new, "rule_id"), "right")
-        found.append(right)
-        solution = reduce(DataFrame.unionByName, found).select(*RULE)
-        grown = split(solution, t, drop_empty_lhs=drop_empty_lhs).unionByName(widen(solution, t)).distinct()
-        new = written(fresh(grown, known), "rules")
-    if not found:
-        none = new.select(*RULE)
-        return none.withColumns({"yes": F.lit(0).cast("long"), "votes": F.lit(0).cast("long")}), none
-    return reduce(DataFrame.unionByName, found), reduce(DataFrame.unionByName, candidates)
+        new = written(fresh(with_threshold(made, t).select(*RULE).dropDuplicates(["rule_id"]), known), "rules")
+    if not right:
+        none = new.select(*RULE).withColumns({"yes": F.lit(0).cast("long"), "votes": F.lit(0).cast("long")})
+        return none, none
+    return reduce(DataFrame.unionByName, right), reduce(DataFrame.unionByName, candidates)
 
 
 def truth_rules(sets: DataFrame, t: Thresholds, scope: str = "closure") -> DataFrame:
@@ -120,13 +163,13 @@ def truth_rules(sets: DataFrame, t: Thresholds, scope: str = "closure") -> DataF
         return closure(sets, t)[0].select(*RULE)
     frequent = written(frequent_itemsets(sets, t.freq_num, t.freq_den), "frequent")
     if scope == "joint":
-        split_sides = F.expr("filter(transform(sequence(1, cast(pow(2, size(items)) AS INT) - 2), m -> filter(items, (x, i) -> (shiftright(m, i) & 1) = 1)), s -> true)")
-        sides = frequent.where(F.size("items").between(2, 20)).select("items", "support", F.explode(split_sides).alias("lhs"))
-        rules = sides.select("lhs", F.array_except("items", "lhs").alias("rhs"), F.col("support").alias("whole"))
+        # Left sides are the frequent sets inside a frequent set, met by their first item.
+        wholes = frequent.where(F.size("items") > 1).select(F.col("items").alias("all"), F.col("support").alias("whole"), F.explode("items").alias("first"))
+        lefts = frequent.select(F.col("items").alias("lhs"), F.element_at("items", 1).alias("first"))
+        inside = (F.size("lhs") < F.size("all")) & F.forall("lhs", lambda i: F.array_contains("all", i))
+        rules = wholes.join(lefts, "first").where(inside).select("lhs", F.array_except("all", "lhs").alias("rhs"), "whole")
     else:
-        # Pairs of frequent sets are what the reading asks for; their number is bounded by thresholds, not rows.
-        if frequent.count() > 5000:
-            raise ValueError("too many frequent sets for the literal reading")
+        # All pairs of frequent sets are what this reading asks about; their number is bounded by thresholds, not rows.
         a, b = frequent.select(F.col("items").alias("lhs")), frequent.select(F.col("items").alias("rhs"))
         pairs = written(a.crossJoin(b).where(~F.arrays_overlap("lhs", "rhs")), "pairs")
         asked = with_threshold(pairs.withColumn("kind", F.lit("C")), t)

@@ -1,75 +1,42 @@
-"""Counting itemsets, and what each resource votes on each rule."""
+"""Counting itemsets, and what each resource votes on each rule.
+
+Item lists are sorted and distinct, as ``as_sets`` makes them; a null list counts as an empty one, a null item as none.
+Repeated rows count as often as they come, and cancelling ones take off their weight.  Empty tables give no
+rows.  Columns that aren't named here are not read; grouping columns may have any name but those of the result.
+"""
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from functools import reduce
 
-import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridrules.functions.columns import itemset_id, surplus
-from gridrules.runtime import workers_import, written
-
-CANDIDATES = 20_000  # itemsets that are sent to the tasks at once; more are counted in further passes
+from gridrules.runtime import released, written
 
 
 def compressed(sets: DataFrame, by: list[str]) -> DataFrame:
-    """Equal item sets of a group as one row with a weight."""
+    """Equal item sets of a group as one row with a weight, 0 if they cancel out."""
     weight = F.col("weight") if "weight" in sets.columns else F.lit(1)
-    return sets.groupBy(*by, "items").agg(F.sum(weight).cast("long").alias("weight"))
+    items = F.coalesce(F.filter("items", lambda i: i.isNotNull()), F.array().cast("array<string>"))
+    return sets.select(*by, items.alias("items"), weight.alias("weight")).groupBy(*by, "items").agg(F.sum("weight").cast("long").alias("weight"))
 
 
 def support(sets: DataFrame, itemsets: DataFrame, by: list[str] | None = None) -> DataFrame:
     """(by..., itemset, support): weighted number of rows of ``sets(items, [weight])`` that hold all items.
 
-    Itemsets are bounded by the rules in question, not by the data; they go to the tasks in blocks, and each
-    task sends one partial count for each group and itemset it has met.  Itemsets nobody holds have no row.
+    A set meets the itemsets that begin with one of its items, by an equi-join on that item: candidates are
+    broadcast if their size allows, and dealt by item otherwise, where adaptive execution splits frequent
+    items.  Counts are summed in each task before they travel.  Itemsets nobody holds have no row.
     """
     by = by or []
-    workers_import(sets.sparkSession)
-    wanted = [list(r["items"]) for r in itemsets.select("items").distinct().toLocalIterator()]
     weight = F.col("weight").cast("long") if "weight" in sets.columns else F.lit(1).cast("long")
-    rows = sets.select(*by, "items", weight.alias("weight"))
-    kinds = {f.name: f.dataType.simpleString() for f in rows.schema}
-    schema = ", ".join([*(f"`{b}` {kinds[b]}" for b in by), "itemset string, support long"])
-    blocks = [wanted[s : s + CANDIDATES] for s in range(0, len(wanted), CANDIDATES)] or [[]]
-
-    def counter(block: list[list[str]]):
-        names = sorted({i for s in block for i in s})
-        number = {i: n for n, i in enumerate(names)}
-        sizes = np.array([len(s) for s in block])
-        holds = np.zeros((len(names), len(block)), dtype=np.float32)
-        for c, s in enumerate(block):
-            holds[[number[i] for i in s], c] = 1
-        ids = np.array([",".join(s) for s in block], dtype=object)
-
-        def task(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            sums: dict[tuple, np.ndarray] = {}
-            for batch in batches:
-                for s in range(0, len(batch), 1024):
-                    part = batch.iloc[s : s + 1024]
-                    has = np.zeros((len(part), len(names)), dtype=np.float32)
-                    at = [(r, n) for r, items in enumerate(part["items"]) for i in items if (n := number.get(i)) is not None]
-                    if at:
-                        has[tuple(np.array(at).T)] = 1
-                    hit = (has @ holds) == sizes
-                    w = part["weight"].to_numpy()
-                    keys = list(zip(*(part[b] for b in by), strict=True)) if by else [()] * len(part)
-                    order: dict[tuple, list[int]] = {}
-                    for r, k in enumerate(keys):
-                        order.setdefault(k, []).append(r)
-                    for k, r in order.items():
-                        sums[k] = sums.get(k, 0) + w[r] @ hit[r].astype(np.int64)
-            out = [(*k, ids[c], int(v[c])) for k, v in sums.items() for c in np.flatnonzero(v)]
-            yield pd.DataFrame(out, columns=[*by, "itemset", "support"])
-
-        return task
-
-    counted = reduce(DataFrame.unionByName, [rows.mapInPandas(counter(b), schema) for b in blocks])
-    return counted.groupBy(*by, "itemset").agg(F.sum("support").alias("support"))
+    rows = sets.select(*by, F.col("items").alias("held"), weight.alias("heavy"), F.explode("items").alias("first"))
+    asked = itemsets.select("items").distinct().where("size(items) > 0")
+    asked = asked.select(F.element_at("items", 1).alias("first"), itemset_id(F.col("items")).alias("itemset"), F.expr("slice(items, 2, size(items))").alias("more"))
+    whole = F.forall("more", lambda i: F.array_contains("held", i))
+    return rows.join(asked, "first").where(whole).groupBy(*by, "itemset").agg(F.sum("heavy").alias("support"))
 
 
 def frequency(sets: DataFrame, itemsets: DataFrame) -> DataFrame:
@@ -121,21 +88,33 @@ def needed_itemsets(rules: DataFrame) -> DataFrame:
     return both.where(F.size("items") > 0).distinct()
 
 
+def sided_counts(sets: DataFrame, rules: DataFrame, by: list[str]) -> DataFrame:
+    """(by..., rule_id, yes, votes) where either is not zero; rules with an empty left side have null votes.
+
+    ``sets(by..., items, weight)`` is compressed.  Voters of the others are the transactions that hold the left side;
+    those that hold the right side too say yes.
+    """
+    counted = written(support(sets, needed_itemsets(rules), by), "counted")
+    one = F.lit(1).cast("long")
+    left = rules.where(F.size("lhs") > 0).select("rule_id", itemset_id(F.col("lhs")).alias("itemset"), (one - 1).alias("y"), one.alias("v"))
+    whole = rules.select("rule_id", itemset_id(F.array_sort(F.concat("lhs", "rhs"))).alias("itemset"), one.alias("y"), F.when(F.size("lhs") > 0, one - 1).alias("v"))
+    joined = counted.join(left.unionByName(whole), "itemset")
+    return joined.groupBy(*by, "rule_id").agg(F.sum(F.col("y") * F.col("support")).alias("yes"), F.sum(F.col("v") * F.col("support")).alias("votes"))
+
+
 def local_votes(sets: DataFrame, rules: DataFrame, by: list[str]) -> DataFrame:
     """(by..., rule_id, yes, votes) for every group of ``sets(by..., items)`` and rule; nobody's vote is 0 of 0.
 
-    Voters are the transactions that hold the left side (all, if it is empty); those that hold the right side
-    too say yes.
+    A vote of nothing is a vote, so the result has a row for each pair.
     """
     sets = written(compressed(sets, by), "sets")
-    counted = written(support(sets, needed_itemsets(rules), by), "counted")
+    counted = sided_counts(sets, rules, by)
     totals = sets.groupBy(*by).agg(F.sum("weight").alias("total"))
-    asked = rules.select("rule_id", itemset_id(F.col("lhs")).alias("left"), itemset_id(F.array_sort(F.concat("lhs", "rhs"))).alias("whole"))
-    every = totals.crossJoin(asked)  # groups times rules: each pair has a vote by definition
-    of = lambda name: counted.select(*by, F.col("itemset").alias(name), F.col("support").alias(f"{name}_support"))
-    joined = every.join(of("left"), [*by, "left"], "left").join(of("whole"), [*by, "whole"], "left")
-    votes = F.when(F.col("left") == "", F.col("total")).otherwise(F.coalesce("left_support", F.lit(0)))
-    return joined.select(*by, "rule_id", F.coalesce("whole_support", F.lit(0)).cast("long").alias("yes"), votes.cast("long").alias("votes"))
+    ids = rules.select("rule_id", (F.size("lhs") == 0).alias("everyone")).distinct()
+    every = totals.crossJoin(ids)  # as many rows as the result
+    joined = every.join(counted, [*by, "rule_id"], "left")
+    votes = F.when(F.col("everyone"), F.col("total")).otherwise(F.coalesce("votes", F.lit(0)))
+    return joined.select(*by, "rule_id", F.coalesce("yes", F.lit(0)).cast("long").alias("yes"), votes.cast("long").alias("votes"))
 
 
 def slots(members: DataFrame, per_step: int) -> DataFrame:
@@ -144,6 +123,16 @@ def slots(members: DataFrame, per_step: int) -> DataFrame:
     return members.withColumn("slot", F.floor((F.row_number().over(order) - 1) / per_step).cast("int"))
 
 
+def even_slots(members: DataFrame, steps: int, order: str = "tid") -> DataFrame:
+    """Adds ``slot`` from 0 to ``steps`` - 1: every resource reads its transactions, by ``order``, in as many steps.
+
+    A resource with fewer transactions than steps has slots without any.
+    """
+    rank = F.row_number().over(Window.partitionBy("resource").orderBy(order, "tid")) - 1
+    size = F.count("*").over(Window.partitionBy("resource"))
+    return members.withColumn("slot", F.floor(rank * steps / size).cast("int"))
+
+
 def scan_votes(counts: DataFrame, born: int, step: int) -> DataFrame:
     """(resource, rule_id, yes, votes) known at ``step`` of a rule born at ``born``: slots read since, cyclically, each once.
 

@@ -3,24 +3,33 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gridrules.functions.columns import dealt, itemset_id, surplus
+from gridrules.functions.tables import register_tables
 from gridrules.operators import baselines, crypto, gates, metrics, partitioning, rules, support
 from gridrules.operators.miner import Config, mine, solution_at
-from gridrules.operators.runs import kernel_votes, sealed_votes
+from gridrules.operators.runs import kernel_votes, sealed_votes, transcripts
 from gridrules.operators.vote import Protocol, link_state, node_surplus, node_totals, spoken, tree_vote
 from gridrules.plans import experiments
 from gridrules.runtime import written
 from gridrules.sources import baskets
 from gridrules.streaming import events as streams
 
+DAYS = "date_diff('day', DATE '1970-01-01', CAST(ts AS DATE))"
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
 
+def day() -> Column:
+    """Days since 1970, so that months don't mix."""
+    return F.datediff(F.col("ts").cast("date"), F.lit("1970-01-01").cast("date")).cast("long")
+
+
 def query(sql: str | None = None):
     """Registers a function of (session, folder) under its name, with the SQL that gives the same rows."""
 
@@ -67,6 +76,7 @@ def frequent_sql(num: int, den: int, levels: int) -> str:
 T_MIXED = rules.Thresholds(3, 10, 3, 5)
 T_BRAND = rules.Thresholds(1, 10, 3, 20)
 T_CLEAR = rules.Thresholds(1, 10, 1, 4)
+T_WORDS = rules.Thresholds(1, 2, 4, 5)
 MIXED_F = f"WITH {TIDS}, {MIXED}, {frequent_sql(3, 10, 4)}"
 BRAND_F = f"WITH {TIDS}, {BRAND}, {frequent_sql(1, 10, 2)}"
 # The closure has a closed form: confident rules whose every right item is frequent together with the left side.
@@ -110,7 +120,7 @@ def basket_words(spark, sf_dir):
     return baskets.baskets(spark, sf_dir, "words")
 
 
-@query("SELECT DISTINCT user_id * 1000 + day(ts) AS tid, 'e:' || event_type AS item FROM events WHERE event_type IS NOT NULL")
+@query("SELECT DISTINCT user_id * 100000 + date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS tid, 'e:' || event_type AS item FROM events WHERE event_type IS NOT NULL")
 def basket_userday(spark, sf_dir):
     return baskets.baskets(spark, sf_dir, "userday")
 
@@ -120,7 +130,7 @@ def basket_turns(spark, sf_dir):
     return baskets.baskets(spark, sf_dir, "turns")
 
 
-@query("SELECT DISTINCT user_id * 1000 + day(ts) AS tid, 'k:' || CAST(json_extract_string(props, '$.k') AS VARCHAR) AS item FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL")
+@query("SELECT DISTINCT user_id * 100000 + date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS tid, 'k:' || CAST(json_extract_string(props, '$.k') AS VARCHAR) AS item FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL")
 def json_items(spark, sf_dir):
     return baskets.json_items(spark, sf_dir)
 
@@ -184,9 +194,14 @@ def rules_literal(spark, sf_dir):
     return rules.shown(rules.truth_rules(sets_of(spark, sf_dir, "brand"), T_BRAND, "literal"))
 
 
-CLOSURE_ROWS = f"""{MIXED_F}{CLOSURE} SELECT {shown_sql("[]::VARCHAR[]", "items", "'F'")}, CAST(s AS BIGINT) AS yes, (SELECT n FROM n) AS votes FROM f
-UNION ALL SELECT {shown_sql("lhs", "rhs", "'C'")}, whole, CASE WHEN len(lhs) = 0 THEN (SELECT n FROM n) ELSE part END AS votes FROM counted
-WHERE whole * 5 >= 3 * CASE WHEN len(lhs) = 0 THEN (SELECT n FROM n) ELSE part END"""
+def closure_rows(frequent: str, num: int, den: int) -> str:
+    """(lhs, rhs, kind, yes, votes) of the closure over ``frequent``, a WITH clause up to f, at the confidence num / den."""
+    voters = "CASE WHEN len(lhs) = 0 THEN (SELECT n FROM n) ELSE part END"
+    return f"""{frequent}{CLOSURE} SELECT {shown_sql("[]::VARCHAR[]", "items", "'F'")}, CAST(s AS BIGINT) AS yes, (SELECT n FROM n) AS votes FROM f
+UNION ALL SELECT {shown_sql("lhs", "rhs", "'C'")}, whole, {voters} AS votes FROM counted WHERE whole * {den} >= {num} * {voters}"""
+
+
+CLOSURE_ROWS = closure_rows(MIXED_F, 3, 5)
 
 
 @query(f"SELECT lhs, rhs, kind FROM ({CLOSURE_ROWS})")
@@ -297,6 +312,16 @@ def tree_spanning(spark, sf_dir):
 
 # ---- votes ------------------------------------------------------------------------------------------------
 
+
+
+def verdicts_sql(tx: str, num: int, den: int) -> str:
+    """What every nation must find of every single item."""
+    return f"""WITH {TIDS}, {tx}, {NATION} SELECT resource, '=>' || item || '#F' AS rule_id, yes * {den} >= {num} * (SELECT count(*) FROM tids) AS verdict
+FROM (SELECT DISTINCT resource FROM held) CROSS JOIN (SELECT item, count(*) AS yes FROM tx GROUP BY item)"""
+
+
+#: Items of mixed baskets are far from two fifths at every size of the tables, so what a gate holds back decides nothing.
+CLEAR_VERDICTS = verdicts_sql(MIXED, 2, 5)
 LOCAL = f"""WITH {TIDS}, {BRAND}, {NATION}, size AS (SELECT resource, count(*) AS votes FROM held GROUP BY 1), items AS (SELECT DISTINCT item FROM tx),
 yes AS (SELECT resource, item, count(*) AS yes FROM tx JOIN held USING (tid) GROUP BY 1, 2),
 own AS (SELECT resource, '=>' || item || '#F' AS rule_id, CAST(coalesce(yes, 0) AS BIGINT) AS yes, votes FROM size CROSS JOIN items LEFT JOIN yes USING (resource, item)),
@@ -377,57 +402,95 @@ def baseline_flood(spark, sf_dir):
     return baselines.flood_vote(partitioning.tree(spark, "dary", 25), experiments.item_votes(spark, sf_dir, 1, 10)).select("resource", "rule_id", "verdict")
 
 
-@query(VERDICTS)
+def clear_votes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return experiments.item_votes(spark, sf_dir, 2, 5, kind="mixed")
+
+
+@query(CLEAR_VERDICTS)
 def gated_vote_verdict(spark, sf_dir):
-    """Items are far from this threshold, so what the gate holds back decides nothing."""
-    return kernel_votes(partitioning.tree(spark, "dary", 25), experiments.item_votes(spark, sf_dir, 1, 10), Protocol(gate=True, k=3)).select("resource", "rule_id", "verdict")
+    return kernel_votes(partitioning.tree(spark, "dary", 25), clear_votes(spark, sf_dir), Protocol(gate=True, k=3)).select("resource", "rule_id", "verdict")
 
 
-@query(VERDICTS)
+@query(CLEAR_VERDICTS)
+def gated_vote_as_printed(spark, sf_dir):
+    """The reference's own policies but for its output rule: every query moves the gate, links ask one after the other."""
+    printed = Protocol(gate=True, k=3, memory="every_query", scope="sequential", feed=False)
+    return kernel_votes(partitioning.tree(spark, "dary", 25), clear_votes(spark, sf_dir), printed).select("resource", "rule_id", "verdict")
+
+
+@query(CLEAR_VERDICTS)
 def sealed_vote_verdict(spark, sf_dir):
-    ran = sealed_votes(partitioning.tree(spark, "dary", 25), experiments.item_votes(spark, sf_dir, 1, 10), Protocol(gate=True, k=3))
-    return ran.select("resource", "rule_id", "verdict")
+    return sealed_votes(partitioning.tree(spark, "dary", 25), clear_votes(spark, sf_dir), Protocol(gate=True, k=3)).select("resource", "rule_id", "verdict")
 
 
-@query(f"{LOCAL} SELECT resource, rule_id, verdict FROM (SELECT DISTINCT resource FROM own) CROSS JOIN total WHERE rule_id = '=>b:Brand#1#F'")
+@query(CLEAR_VERDICTS)
 def sealed_vote_encrypted(spark, sf_dir):
-    """The same with ciphertexts, for one item and a key far too short for real use."""
-    votes = experiments.item_votes(spark, sf_dir, 1, 10, ["b:Brand#1"])
-    ran = sealed_votes(partitioning.tree(spark, "dary", 25), votes, Protocol(gate=True, k=3), "paillier", 512)
+    """The same with ciphertexts and a key far too short for real use."""
+    ran = sealed_votes(partitioning.tree(spark, "dary", 25), clear_votes(spark, sf_dir), Protocol(gate=True, k=3), "paillier", 400)
     return ran.select("resource", "rule_id", "verdict")
 
 
-@query()
-def sealed_vote_encrypted_all(spark, sf_dir):
-    """With ciphertexts for all brands; near ties may keep an early verdict, as without ciphertexts, so no SQL."""
-    ran = sealed_votes(partitioning.tree(spark, "dary", 25), experiments.item_votes(spark, sf_dir, 1, 10), Protocol(gate=True, k=3), "paillier", 512)
+@query(CLEAR_VERDICTS)
+def sealed_kernel_verdict(spark, sf_dir):
+    """The kernel with shares and clocks, delays and round trips inside the resources."""
+    ran = kernel_votes(partitioning.tree(spark, "dary", 25, most_delay=3), clear_votes(spark, sf_dir), experiments.SEALED)
     return ran.select("resource", "rule_id", "verdict")
 
 
-SOLUTION = f"""WITH {TIDS}, {BRAND}, {NATION}, f AS (SELECT item FROM tx GROUP BY item HAVING count(*) * 10 >= (SELECT count(*) FROM tids))
-SELECT resource, '=>' || item || '#F' AS rule_id FROM (SELECT DISTINCT resource FROM held) CROSS JOIN f"""
+@query("SELECT true AS same")
+def sealed_transcripts(spark, sf_dir):
+    """Whether the kernel and the three roles, with plain values, send the same messages at the same steps for every brand."""
+    edges, votes = partitioning.tree(spark, "dary", 25, most_delay=2), written(experiments.item_votes(spark, sf_dir, 1, 10), "votes")
+    ways = [written(transcripts(edges, votes, experiments.SEALED, 40, crypto), "said") for crypto in (None, "ideal")]
+    apart = ways[0].exceptAll(ways[1]).unionByName(ways[1].exceptAll(ways[0]))
+    return apart.agg((F.count("*") == 0).alias("same"))
 
 
-def _mined(spark: SparkSession, sf_dir: str, protocol: Protocol) -> DataFrame:
-    held = experiments.members(spark, sf_dir)
-    per_step = max(1, held.count() // 100)  # a resource has read all after a few steps
-    history, _ = mine(held, partitioning.tree(spark, "dary", 25), Config(T_CLEAR, protocol, per_step=per_step, most_steps=80))
-    return solution_at(history)
+#: Every resource ends with the rules of the closure: frequency rules of all sizes and confidence rules.
+SOLUTION = f"""SELECT resource, lhs || '=>' || rhs || '#' || kind AS rule_id FROM ({CLOSURE_ROWS})
+CROSS JOIN (SELECT DISTINCT CAST(c_nationkey AS BIGINT) AS resource FROM orders JOIN customer ON o_custkey = c_custkey JOIN (SELECT DISTINCT l_orderkey FROM lineitem) ON o_orderkey = l_orderkey)"""
+USERDAY = f"""WITH tx AS (SELECT DISTINCT user_id * 100000 + {DAYS} AS tid, 'e:' || event_type AS item FROM events WHERE event_type IS NOT NULL),
+tids AS (SELECT DISTINCT tid FROM tx), {frequent_sql(1, 10, 3)}"""
+#: Rules of user-days are far from these thresholds at every size of the tables.
+T_USERDAY = rules.Thresholds(1, 10, 3, 10)
+USER_SOLUTION = f"""SELECT r AS resource, lhs || '=>' || rhs || '#' || kind AS rule_id FROM ({closure_rows(USERDAY, 3, 10)}), range(0, 25) t(r)"""
 
 
 @query(SOLUTION)
 def plain_miner_solution(spark, sf_dir):
-    return _mined(spark, sf_dir, experiments.PLAIN)
+    """Nations read all they have in 20 steps; the run goes on until nothing changes."""
+    held = experiments.members(spark, sf_dir, "mixed")
+    history, _ = mine(held, partitioning.tree(spark, "dary", 25), Config(T_MIXED, scan_steps=20))
+    return solution_at(history).select("resource", "rule_id")
 
 
-@query(SOLUTION)
+def user_miner(spark: SparkSession, sf_dir: str, protocol: Protocol, **options) -> DataFrame:
+    """What 25 resources, each with the days of its users, accept at the end of a run.
+
+    They have read their databases before they speak, and k is 1: a gate opens for k more resources, so what the last ones of 25
+    say or read later is not looked at any more, and a leaf may stay with an early verdict. ``miner_accuracy`` shows that at k = 3;
+    ``convergence_*`` has resources that read as they talk.
+    """
+    held = experiments.user_members(spark, sf_dir, 25)
+    history, _ = mine(held, partitioning.tree(spark, "dary", 25), Config(T_USERDAY, protocol, scan_steps=1, **options))
+    return solution_at(history).select("resource", "rule_id")
+
+
+@query(USER_SOLUTION)
 def gated_miner_solution(spark, sf_dir):
-    return _mined(spark, sf_dir, experiments.PASSIVE)
+    return user_miner(spark, sf_dir, replace(experiments.PASSIVE, k=1))
 
 
-@query(SOLUTION)
+@query(USER_SOLUTION)
 def sealed_miner_solution(spark, sf_dir):
-    return _mined(spark, sf_dir, experiments.SEALED)
+    """With shares, clocks, masks and checks on every sum."""
+    return user_miner(spark, sf_dir, replace(experiments.SEALED, k=1))
+
+
+@query(USER_SOLUTION)
+def sealed_miner_roles(spark, sf_dir):
+    """The same by accountants, brokers and controllers of their own."""
+    return user_miner(spark, sf_dir, replace(experiments.SEALED, k=1), crypto="ideal")
 
 
 # ---- gates and the trusted party --------------------------------------------------------------------------
@@ -435,7 +498,7 @@ def sealed_miner_solution(spark, sf_dir):
 
 def user_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(tracker, t, resources, votes): users and events of a type known up to each day."""
-    rows = baskets.load(spark, sf_dir, "events").select(F.col("event_type").alias("tracker"), F.dayofmonth("ts").cast("long").alias("t"), "user_id")
+    rows = baskets.load(spark, sf_dir, "events").select(F.col("event_type").alias("tracker"), day().alias("t"), "user_id")
     first = rows.groupBy("tracker", "user_id").agg(F.min("t").alias("t")).groupBy("tracker", "t").agg(F.count("*").alias("new"))
     days = rows.groupBy("tracker", "t").agg(F.count("*").alias("events"))
     order = Window.partitionBy("tracker").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
@@ -443,7 +506,7 @@ def user_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined.select("tracker", "t", F.sum(F.coalesce("new", F.lit(0))).over(order).alias("resources"), F.sum("events").over(order).alias("votes"))
 
 
-GROWTH = """r AS (SELECT event_type AS tracker, day(ts) AS t, user_id FROM events), first AS (SELECT tracker, t, count(*) AS new FROM (SELECT tracker, user_id, min(t) AS t FROM r GROUP BY 1, 2) GROUP BY 1, 2),
+GROWTH = f"""r AS (SELECT event_type AS tracker, {DAYS} AS t, user_id FROM events), first AS (SELECT tracker, t, count(*) AS new FROM (SELECT tracker, user_id, min(t) AS t FROM r GROUP BY 1, 2) GROUP BY 1, 2),
 days AS (SELECT tracker, t, count(*) AS events FROM r GROUP BY 1, 2),
 g AS (SELECT tracker, t, CAST(sum(coalesce(new, 0)) OVER w AS BIGINT) AS resources, CAST(sum(events) OVER w AS BIGINT) AS votes FROM days LEFT JOIN first USING (tracker, t) WINDOW w AS (PARTITION BY tracker ORDER BY t))"""
 FOLD = f"""WITH RECURSIVE {GROWTH}, o AS (SELECT *, row_number() OVER (PARTITION BY tracker ORDER BY t) AS i FROM g),
@@ -469,15 +532,58 @@ def gated_cube(spark, sf_dir):
     return shown.select(F.col("tracker").alias("event_type"), F.col("t").alias("day"), F.col("resources").alias("users"), F.col("votes").alias("events"))
 
 
+def cube_growth(rows: DataFrame, cell: list, who, when) -> DataFrame:
+    """(tracker, t, resources, votes): participants and rows of each cell known up to each time."""
+    named = rows.select(F.concat_ws("|", *cell).alias("tracker"), when.alias("t"), who.alias("who"))
+    first = named.groupBy("tracker", "who").agg(F.min("t").alias("t")).groupBy("tracker", "t").agg(F.count("who").alias("new"))
+    total = named.groupBy("tracker", "t").agg(F.count("*").alias("n"))
+    order = Window.partitionBy("tracker").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
+    joined = total.join(first, ["tracker", "t"], "left")
+    return joined.select("tracker", "t", F.sum(F.coalesce("new", F.lit(0))).over(order).alias("resources"), F.sum("n").over(order).alias("votes"))
+
+
+def cube_sql(rows: str, k: int) -> str:
+    """Released cells of ``rows(tracker, t, who)``."""
+    return f"""WITH RECURSIVE r AS ({rows}), first AS (SELECT tracker, t, count(who) AS new FROM (SELECT tracker, who, min(t) AS t FROM r GROUP BY 1, 2) GROUP BY 1, 2),
+n AS (SELECT tracker, t, count(*) AS n FROM r GROUP BY 1, 2),
+g AS (SELECT tracker, t, CAST(sum(coalesce(new, 0)) OVER w AS BIGINT) AS resources, CAST(sum(n) OVER w AS BIGINT) AS votes FROM n LEFT JOIN first USING (tracker, t) WINDOW w AS (PARTITION BY tracker ORDER BY t)),
+o AS (SELECT *, row_number() OVER (PARTITION BY tracker ORDER BY t) AS i FROM g),
+fold AS (SELECT tracker, t, resources, votes, i, resources >= {k} AND votes >= {k} AS answered, CASE WHEN resources >= {k} AND votes >= {k} THEN resources ELSE 0 END AS lr, CASE WHEN resources >= {k} AND votes >= {k} THEN votes ELSE 0 END AS lv FROM o WHERE i = 1
+  UNION ALL SELECT o.tracker, o.t, o.resources, o.votes, o.i, o.resources - lr >= {k} AND o.votes - lv >= {k}, CASE WHEN o.resources - lr >= {k} AND o.votes - lv >= {k} THEN o.resources ELSE lr END, CASE WHEN o.resources - lr >= {k} AND o.votes - lv >= {k} THEN o.votes ELSE lv END
+  FROM fold JOIN o ON o.tracker = fold.tracker AND o.i = fold.i + 1)
+SELECT tracker AS cell, t, resources, votes FROM fold WHERE answered"""
+
+
+def released_cells(growth: DataFrame, k: int) -> DataFrame:
+    shown = gates.gate_answered_only(growth, k).where("answered")
+    return shown.select(F.col("tracker").alias("cell"), "t", "resources", "votes")
+
+
+@query(cube_sql("SELECT CAST(c_nationkey AS VARCHAR) || '|' || l_returnflag AS tracker, CAST(year(o_orderdate) * 12 + month(o_orderdate) AS BIGINT) AS t, o_custkey AS who FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey", 10))
+def gated_cube_lines(spark, sf_dir):
+    """Customers and lines by nation and return flag, month by month, released where both have grown by 10."""
+    lines, orders, customer = (baskets.load(spark, sf_dir, t) for t in ("lineitem", "orders", "customer"))
+    rows = lines.join(orders, lines["l_orderkey"] == orders["o_orderkey"]).join(customer, orders["o_custkey"] == customer["c_custkey"])
+    month = (F.year("o_orderdate") * 12 + F.month("o_orderdate")).cast("long")
+    return released_cells(cube_growth(rows, [F.col("c_nationkey").cast("string"), F.col("l_returnflag")], F.col("o_custkey"), month), 10)
+
+
+@query(cube_sql(f"SELECT event_type || '|' || CAST({DAYS} AS VARCHAR) AS tracker, CAST(hour(ts) AS BIGINT) AS t, user_id AS who FROM events", 3))
+def gated_cube_days(spark, sf_dir):
+    """Users and events by type and day, hour by hour, released where both have grown by 3."""
+    rows = baskets.load(spark, sf_dir, "events")
+    return released_cells(cube_growth(rows, [F.col("event_type"), day().cast("string")], F.col("user_id"), F.hour("ts").cast("long")), 3)
+
+
 def user_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(participant, t, members): a participant asks for the users seen in its share of days up to t."""
-    events = baskets.load(spark, sf_dir, "events").select((F.col("user_id") % 4).alias("participant"), F.dayofmonth("ts").cast("long").alias("t"), "user_id").distinct()
+    events = baskets.load(spark, sf_dir, "events").select((F.col("user_id") % 4).alias("participant"), day().alias("t"), "user_id").distinct()
     days = events.select("participant", "t").distinct().withColumnRenamed("t", "until")
-    joined = days.join(events, "participant").where("t <= until")  # at most 31 days each
+    joined = days.join(events, "participant").where("t <= until")  # a group holds all earlier ones, by the request's own size
     return joined.groupBy("participant", F.col("until").alias("t")).agg(F.array_sort(F.collect_set("user_id")).alias("members"))
 
 
-@query("""WITH RECURSIVE r AS (SELECT DISTINCT user_id % 4 AS participant, day(ts) AS t, user_id FROM events),
+@query(f"""WITH RECURSIVE r AS (SELECT DISTINCT user_id % 4 AS participant, {DAYS} AS t, user_id FROM events),
 g AS (SELECT participant, d.t AS t, count(DISTINCT user_id) AS size FROM r JOIN (SELECT DISTINCT participant, t FROM r) d USING (participant) WHERE r.t <= d.t GROUP BY 1, 2),
 o AS (SELECT *, row_number() OVER (PARTITION BY participant ORDER BY t) AS i FROM g),
 fold AS (SELECT participant, t, size, i, size >= 3 AS answered, CASE WHEN size >= 3 THEN size ELSE 0 END AS last FROM o WHERE i = 1
@@ -490,17 +596,17 @@ def k_ttp_nested(spark, sf_dir):
 @query()
 def k_ttp_general(spark, sf_dir):
     """A participant asks, day by day, for the users of its third seen that day; the groups overlap without containing one another."""
-    events = baskets.load(spark, sf_dir, "events").select((F.col("user_id") % 3).alias("participant"), F.dayofmonth("ts").cast("long").alias("t"), "user_id", "value")
+    events = baskets.load(spark, sf_dir, "events").select((F.col("user_id") % 3).alias("participant"), day().alias("t"), "user_id", "value")
     asked = events.groupBy("participant", "t").agg(F.array_sort(F.collect_set("user_id")).alias("members"))
     given = events.groupBy(F.col("user_id").alias("member"), "t").agg(F.count("*").alias("value"))
     return gates.k_ttp(asked, given, 3)
 
 
-@query("""WITH q AS (SELECT DISTINCT user_id, day(ts) AS asked FROM events WHERE event_type = 'purchase'), i AS (SELECT user_id, ts, event_id, value FROM events)
-SELECT q.user_id, asked, arg_max(event_id, struct_pack(a := ts, b := event_id)) AS latest FROM q JOIN i ON i.user_id = q.user_id AND day(i.ts) <= asked GROUP BY 1, 2""")
+@query(f"""WITH q AS (SELECT DISTINCT user_id, {DAYS} AS asked FROM events WHERE event_type = 'purchase'), i AS (SELECT user_id, ts, event_id, value FROM events)
+SELECT q.user_id, asked, arg_max(event_id, struct_pack(a := ts, b := event_id)) AS latest FROM q JOIN i ON i.user_id = q.user_id AND {DAYS} <= asked GROUP BY 1, 2""")
 def asof_latest_input(spark, sf_dir):
     """The latest event of a user at the end of each day with a purchase: union, then the last one seen in order."""
-    events = baskets.load(spark, sf_dir, "events").select("user_id", "ts", "event_id", "event_type", F.dayofmonth("ts").alias("day"))
+    events = baskets.load(spark, sf_dir, "events").select("user_id", "ts", "event_id", "event_type", day().alias("day"))
     given = events.select("user_id", "day", "ts", "event_id", F.lit(0).alias("ask"))
     asked = events.where("event_type = 'purchase'").select("user_id", "day").distinct().select("user_id", "day", F.lit(None).cast("timestamp_ntz").alias("ts"), F.lit(None).cast("long").alias("event_id"), F.lit(1).alias("ask"))
     order = Window.partitionBy("user_id").orderBy("day", "ask", "ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
@@ -520,22 +626,23 @@ def clock_trace(spark, sf_dir):
     return crypto.clock_trace(stamps)
 
 
-@query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) AS BIGINT) AS yes, CAST(sum(votes) AS BIGINT) AS votes FROM own WHERE rule_id IN ('=>b:Brand#1#F', '=>b:Brand#2#F') GROUP BY 1")
+@query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) AS BIGINT) AS yes, CAST(sum(votes) AS BIGINT) AS votes FROM own GROUP BY 1")
 def cipher_sum_roundtrip(spark, sf_dir):
     """Votes are packed and encrypted, added without a key, and decrypted."""
     key = crypto.keys(256, 11)
-    votes = experiments.item_votes(spark, sf_dir, 1, 10, ["b:Brand#1", "b:Brand#2"]).select("rule_id", "yes", "votes")
+    votes = experiments.item_votes(spark, sf_dir, 1, 10).select("rule_id", "yes", "votes")
     sealed = crypto.encrypted(votes, ["yes", "votes"], key.encryption, seed=3).select("rule_id", "cipher")
     return crypto.decrypted(crypto.cipher_sum(sealed, ["rule_id"], key.encryption.modulus), ["yes", "votes"], key)
 
 
-@query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) AS BIGINT) AS yes, CAST(sum(votes) AS BIGINT) AS votes FROM own GROUP BY 1")
-def cipher_sum_all(spark, sf_dir):
-    """The round trip for all brands."""
-    key = crypto.keys(256, 11)
-    votes = experiments.item_votes(spark, sf_dir, 1, 10).select("rule_id", "resource", "yes", "votes")
-    sealed = crypto.encrypted(votes.select("rule_id", "yes", "votes"), ["yes", "votes"], key.encryption, seed=3).select("rule_id", "cipher")
-    return crypto.decrypted(crypto.cipher_sum(sealed, ["rule_id"], key.encryption.modulus), ["yes", "votes"], key)
+@query(f"{LOCAL} SELECT rule_id, sum(yes) * 100 >= 16 * sum(votes) AS verdict FROM own GROUP BY 1")
+def blinded_verdict(spark, sf_dir):
+    """Signs of encrypted global surpluses at a near-tied threshold, by blinded questions that don't show a value to the controller."""
+    key = crypto.keys(512, 11)
+    votes = experiments.item_votes(spark, sf_dir, 16, 100)
+    own = votes.select("rule_id", surplus(F.col("yes"), F.col("votes"), F.col("lam_num"), F.col("lam_den")).cast("long").alias("surplus"))
+    sealed = crypto.encrypted(own, ["surplus"], key.encryption, seed=3).select("rule_id", "cipher")
+    return crypto.blind_signs(crypto.cipher_sum(sealed, ["rule_id"], key.encryption.modulus), key, seed=5).withColumnRenamed("sign", "verdict")
 
 
 # ---- baselines --------------------------------------------------------------------------------------------
@@ -551,46 +658,44 @@ def baseline_polling(spark, sf_dir):
     return baselines.polling(experiments.item_votes(spark, sf_dir, 1, 10))
 
 
-_ITEMS = ["b:Brand#1", "b:Brand#2", "b:Brand#3"]
-_SAID = " UNION ALL ".join(f"SELECT '{i}' AS item, ({hashed(f'(tid * 131 + {n * 7919 + 17})', 10)} < 8) = (tid IN (SELECT tid FROM tx WHERE item = '{i}')) AS said FROM tids" for n, i in enumerate(_ITEMS))
-
-
-@query(f"WITH {TIDS}, {BRAND}, r AS ({_SAID}) SELECT item, count(*) FILTER (said) AS reported, count(*) AS total, (count(*) FILTER (said) * 10 - count(*) * 2) / 6 AS estimate FROM r GROUP BY item")
-def baseline_perturbed(spark, sf_dir):
-    return baselines.perturbed_support(sets_of(spark, sf_dir, "brand"), _ITEMS, 8, 10).drop("stderr")
-
-
-@query(f"{LOCAL} SELECT CAST(sum(yes) AS BIGINT) AS total FROM own WHERE rule_id = '=>b:Brand#1#F'")
-def baseline_secure_sum(spark, sf_dir):
-    votes = experiments.item_votes(spark, sf_dir, 1, 10, ["b:Brand#1"]).select("resource", F.col("yes").alias("value"))
-    return baselines.secure_sum(votes).select("total").distinct()
-
-
 def brands(spark: SparkSession, sf_dir: str) -> list[str]:
     """All brands in baskets, in order; their number is bounded by the domain."""
     return [r["item"] for r in baskets.baskets(spark, sf_dir, "brand").select("item").distinct().orderBy("item").collect()]
 
 
+_NAMES = "names AS (SELECT item, row_number() OVER (ORDER BY item) - 1 AS n FROM (SELECT DISTINCT item FROM tx))"
 _TOLD = hashed("(tid * 131 + n * 7919 + 17)", 10)
 
 
-@query(f"""WITH {TIDS}, {BRAND}, names AS (SELECT item, row_number() OVER (ORDER BY item) - 1 AS n FROM (SELECT DISTINCT item FROM tx)),
-r AS (SELECT names.item, ({_TOLD} < 8) = (tx.tid IS NOT NULL) AS said FROM tids CROSS JOIN names LEFT JOIN tx USING (tid, item))
+@query(f"""WITH {TIDS}, {BRAND}, {_NAMES}, r AS (SELECT names.item, ({_TOLD} < 8) = (tx.tid IS NOT NULL) AS said FROM tids CROSS JOIN names LEFT JOIN tx USING (tid, item))
 SELECT item, count(*) FILTER (said) AS reported, count(*) AS total, (count(*) FILTER (said) * 10 - count(*) * 2) / 6 AS estimate FROM r GROUP BY item""")
-def baseline_perturbed_all(spark, sf_dir):
+def baseline_perturbed(spark, sf_dir):
     return baselines.perturbed_support(sets_of(spark, sf_dir, "brand"), brands(spark, sf_dir), 8, 10).drop("stderr")
 
 
+@query(f"""WITH {TIDS}, {BRAND}, {_NAMES}, r AS (SELECT tids.tid, names.item, ({_TOLD} < 8) = (tx.tid IS NOT NULL) AS said FROM tids CROSS JOIN names LEFT JOIN tx USING (tid, item)),
+w AS (SELECT a.item AS a, b.item AS b, CASE WHEN a.said AND b.said THEN 64 WHEN a.said OR b.said THEN -16 ELSE 4 END AS w FROM r a JOIN r b ON a.tid = b.tid AND a.item < b.item)
+SELECT a, b, round(sum(w) / 36, 4) AS estimate FROM w GROUP BY a, b""")
+def baseline_perturbed_pairs(spark, sf_dir):
+    """Supports of all pairs of brands from perturbed bits."""
+    names = brands(spark, sf_dir)
+    pairs = [(a, b) for i, a in enumerate(names) for b in names[i + 1 :]]
+    found = baselines.perturbed_pairs(sets_of(spark, sf_dir, "brand"), pairs, 8, 10)
+    return found.select("a", "b", F.round("estimate", 4).alias("estimate"))
+
+
 @query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) AS BIGINT) AS total FROM own GROUP BY 1")
-def baseline_secure_sum_all(spark, sf_dir):
-    """One sum for each brand."""
-    votes = written(experiments.item_votes(spark, sf_dir, 1, 10), "votes")
-    out = None
-    for row in votes.select("rule_id").distinct().orderBy("rule_id").collect():  # one a brand
-        one = baselines.secure_sum(votes.where(F.col("rule_id") == row["rule_id"]).select("resource", F.col("yes").alias("value")))
-        one = one.select(F.lit(row["rule_id"]).alias("rule_id"), "total").distinct()
-        out = one if out is None else out.unionByName(one)
-    return spark.createDataFrame([], "rule_id string, total long") if out is None else out
+def baseline_secure_sum(spark, sf_dir):
+    """One sum for each brand, from shares that every nation deals to all others."""
+    votes = experiments.item_votes(spark, sf_dir, 1, 10).select("rule_id", "resource", F.col("yes").alias("value"))
+    return baselines.secure_sum(votes, by=["rule_id"]).select("rule_id", "total").distinct()
+
+
+@query(f"WITH {TIDS}, {NATION} SELECT CAST(count(*) AS BIGINT) AS total, 4 AS rounds FROM held")
+def baseline_tree_sum(spark, sf_dir):
+    """The number of all orders, passed up a binary tree of nations."""
+    own = experiments.members(spark, sf_dir).groupBy("resource").agg(F.count("*").alias("value"))
+    return baselines.tree_sum(partitioning.tree(spark, "dary", 25), own)
 
 
 # ---- streams ----------------------------------------------------------------------------------------------
@@ -598,14 +703,13 @@ def baseline_secure_sum_all(spark, sf_dir):
 
 @query("SELECT CAST(date_trunc('day', ts) AS DATE) AS day, event_type, count(DISTINCT user_id) AS support FROM events GROUP BY 1, 2")
 def stream_userday_support(spark, sf_dir):
-    out = streams.drained(streams.userday_support(streams.stream_events(spark, sf_dir)), "userday", "complete")
-    last = out.agg(F.max("batch").alias("last"))
-    return out.join(F.broadcast(last), F.col("batch") == F.col("last")).select("day", "event_type", "support")
+    return streams.support_of(streams.drained(streams.userday_support(streams.stream_events(spark, sf_dir)), "userday"))
 
 
 @query(f"{FOLD} SELECT tracker AS event_type, resources AS users, votes AS events FROM fold WHERE answered")
 def stream_gated_release(spark, sf_dir):
-    return streams.drained(streams.gated_release(streams.stream_events(spark, sf_dir), 5), "gated").select("event_type", "users", "events")
+    seen = streams.drained(streams.first_seen(streams.stream_events(spark, sf_dir)), "seen")
+    return streams.gated_release(seen, 5).select("event_type", "users", "events")
 
 
 @query("""WITH o AS (SELECT user_id, ts, event_type, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS before FROM events),
@@ -620,26 +724,145 @@ def session_baskets(spark, sf_dir):
 @query("SELECT epoch(b)::BIGINT AS begin, event_type, count(*) AS events FROM events, LATERAL (SELECT unnest(range(0, 7)) AS d), LATERAL (SELECT date_trunc('day', ts) - to_days(CAST(d AS INTEGER)) AS b) GROUP BY 1, 2")
 def sliding_window_counts(spark, sf_dir):
     rows = baskets.load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    made = rows.groupBy(F.window("ts", "7 days", "1 day").alias("w"), "event_type").agg(F.count("*").alias("events"))
-    return made.select(F.unix_timestamp("w.start").alias("begin"), "event_type", "events")
+    made = streams.sliding_counts(rows, None)
+    return made.select(F.unix_timestamp("begin").alias("begin"), "event_type", "events")
+
+
+SLIDING = SQL["sliding_window_counts"]
+
+
+@query(SLIDING)
+def stream_sliding_counts(spark, sf_dir):
+    """The same from a stream in update mode: the last row of each window."""
+    out = streams.drained(streams.sliding_counts(streams.stream_events(spark, sf_dir)), "sliding", "update")
+    last = out.groupBy("begin", "event_type").agg(F.max_by("events", "batch").alias("events"))
+    return last.select(F.unix_timestamp("begin").alias("begin"), "event_type", "events")
+
+
+@query("""SELECT v.user_id, CAST(floor(epoch(v.ts)) AS BIGINT) AS viewed, CAST(floor(epoch(p.ts)) AS BIGINT) AS bought FROM events v JOIN events p ON v.user_id = p.user_id
+WHERE v.event_type = 'view' AND p.event_type = 'purchase' AND v.ts <= p.ts AND v.ts >= p.ts - INTERVAL 1 HOUR""")
+def stream_interval_pairs(spark, sf_dir):
+    """Purchases with the user's views in the hour before: a stream joined with itself."""
+    views, purchases = (streams.stream_events(spark, sf_dir).where(F.col("event_type") == kind) for kind in ("view", "purchase"))
+    out = streams.drained(streams.interval_pairs(views, purchases), "pairs")
+    return out.select("user_id", F.unix_timestamp("viewed").alias("viewed"), F.unix_timestamp("bought").alias("bought"))
+
+
+@query("SELECT event_type, weight, count(*) AS events FROM events JOIN (SELECT 'e:' || event_type AS item, length(event_type) AS weight FROM events GROUP BY event_type) ON item = 'e:' || event_type GROUP BY 1, 2")
+def stream_static_join(spark, sf_dir):
+    """Events of a stream with what a table knows of their types."""
+    known = baskets.load(spark, sf_dir, "events").groupBy("event_type").agg(F.length(F.first("event_type")).cast("long").alias("weight"))
+    out = streams.drained(streams.with_catalogue(streams.stream_events(spark, sf_dir), known, "event_type"), "static")
+    return out.groupBy("event_type", "weight").agg(F.count("*").alias("events"))
+
+
+@query(f"""WITH u AS (SELECT DISTINCT user_id, {DAYS} AS d, event_type FROM events), tids AS (SELECT DISTINCT user_id, d FROM u)
+SELECT r AS resource, '=>e:' || event_type || '#F' AS rule_id FROM (SELECT event_type FROM u GROUP BY event_type HAVING count(*) * 10 >= (SELECT count(*) FROM tids)), range(0, 5) t(r)""")
+def stream_miner_solution(spark, sf_dir):
+    """A miner that gets the user-days of a micro-batch at a time; what it accepts of single event types in the end."""
+    return streams.stream_mined(streams.stream_events(spark, sf_dir), partitioning.tree(spark, "dary", 5), 5, rules.Thresholds(1, 10, 2, 5)).where("rule_id LIKE '=>e:%#F' AND rule_id NOT LIKE '%,%'").select("resource", "rule_id")
+
+
+# ---- table functions --------------------------------------------------------------------------------------
+
+
+@query(f"""{MIXED_F}, parts AS (SELECT list_filter(items, lambda x, k: (m >> (k - 1)) % 2 = 1) AS part FROM f, LATERAL (SELECT unnest(range(1, CAST(1 << len(items) AS BIGINT))) AS m))
+SELECT array_to_string(part, ',') AS itemset, count(*) AS n FROM parts GROUP BY 1""")
+def subset_counts(spark, sf_dir):
+    """In how many frequent sets each of their subsets lies, by a table function in SQL."""
+    register_tables(spark)
+    support.frequent_itemsets(sets_of(spark, sf_dir, "mixed"), 3, 10).createOrReplaceTempView("grid_frequent")
+    return spark.sql("SELECT s.itemset, count(*) AS n FROM grid_frequent f, LATERAL grid_subsets(f.items, 100) s GROUP BY s.itemset")
 
 
 # ---- experiments ------------------------------------------------------------------------------------------
 
 
-@query()
-def recall_precision_curve(spark, sf_dir):
-    return experiments.convergence(spark, sf_dir, "brand", T_BRAND, experiments.PLAIN, per_step=60, most_steps=60)
+def _curves(kind: str, t: rules.Thresholds):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return experiments.convergence(spark, sf_dir, kind, t, experiments.at_k(3))[0]
+
+    run.__doc__ = f"(run, step, recall, precision) of the three methods on {kind} baskets: 100 resources with samples of 1,000 transactions, k = 3."
+    return run
+
+
+for _kind, _t in (("brand", T_BRAND), ("mixed", T_MIXED), ("words", T_WORDS)):
+    QUERIES[f"convergence_{_kind}"] = _curves(_kind, _t)
 
 
 @query()
 def steps_to_recall(spark, sf_dir):
-    return experiments.scans_by_method(spark, sf_dir, "mixed", T_MIXED)
+    """(method, steps, scans) to 90 % mean recall on brand baskets."""
+    reached = metrics.steps_to(experiments.convergence(spark, sf_dir, "brand", T_BRAND, experiments.at_k(3))[0])
+    return reached.withColumnRenamed("run", "method")
+
+
+@query()
+def convergence_growing(spark, sf_dir):
+    """Databases that grow while a sealed miner reads them."""
+    return experiments.growing(spark, sf_dir, T_BRAND, experiments.at_k(3)["sealed"])
+
+
+@query()
+def convergence_joining(spark, sf_dir):
+    """Twenty of a hundred resources join a sealed miner at step 60."""
+    return experiments.joining(spark, sf_dir, T_BRAND, experiments.at_k(3)["sealed"])
+
+
+@query(f"""WITH tids AS (SELECT DISTINCT l_orderkey AS tid FROM lineitem WHERE {hashed('l_orderkey', 10)} <> 0), {BRAND.replace("WHERE p_brand", f"WHERE {hashed('l_orderkey', 10)} <> 0 AND p_brand")}, {NATION}
+SELECT resource, '=>' || item || '#F' AS rule_id FROM (SELECT DISTINCT resource FROM held) CROSS JOIN (SELECT item FROM tx GROUP BY item HAVING count(*) * 10 >= (SELECT count(*) FROM tids))""")
+def deletion_miner_solution(spark, sf_dir):
+    """What a plain miner accepts of all orders and cancelling rows for a tenth of them."""
+    return experiments.deleting(spark, sf_dir, T_CLEAR, experiments.PLAIN).select("resource", "rule_id")
+
+
+@query("SELECT run, 0 AS refused, true AS asked FROM (VALUES ('each'), ('merged')) t(run)")
+def audit_sealed(spark, sf_dir):
+    """Answers of a sealed miner that an ideal trusted party would have refused, for each tracker and for those of a node together."""
+    protocol = replace(experiments.SEALED, record=True)
+    history, _ = mine(experiments.members(spark, sf_dir), partitioning.tree(spark, "dary", 25), Config(T_BRAND, protocol, scan_steps=20, most_steps=60))
+    answered = written(history.select("rule_id", F.explode("answered").alias("a")).select("rule_id", "a.node", "a.tracker", F.col("a.step").alias("t"), "a.votes", "a.resources"), "answered")
+    shared, _ = mine(experiments.members(spark, sf_dir), partitioning.tree(spark, "dary", 25), Config(T_BRAND, replace(protocol, shared=True), scan_steps=20, most_steps=60))
+    together = written(shared.select("rule_id", F.explode("answered").alias("a")).select("rule_id", "a.node", "a.tracker", F.col("a.step").alias("t"), "a.votes", "a.resources"), "answered")
+    tally = lambda name, rows, merged: gates.audit(rows, 3, merged, ("rule_id",)).agg(F.count("*").cast("int").alias("refused")).join(rows.agg((F.count("*") > 0).alias("asked"))).select(F.lit(name).alias("run"), "refused", "asked")  # noqa: E731  one row each
+    return tally("each", answered, False).unionByName(tally("merged", together, True))
+
+
+@query()
+def cost_curve(spark, sf_dir):
+    """(run, step, messages, requests, rules) of the three methods among nations."""
+    history, _ = mine(experiments.members(spark, sf_dir, "mixed"), partitioning.tree(spark, "dary", 25), Config(T_MIXED, protocols=experiments.at_k(3), scan_steps=20))
+    return metrics.cost_log(history)
+
+
+@query()
+def candidate_ratio_curve(spark, sf_dir):
+    """(run, step, ratio): candidates that resources know, by those of the exact closure."""
+    history, _ = mine(experiments.members(spark, sf_dir, "mixed"), partitioning.tree(spark, "dary", 25), Config(T_MIXED, protocols=experiments.at_k(3), scan_steps=20))
+    return metrics.candidate_ratio(history, rules.closure(sets_of(spark, sf_dir, "mixed"), T_MIXED)[1])
+
+
+@query()
+def miner_accuracy(spark, sf_dir):
+    """(run, recall, precision) of the three methods among nations at the end of their runs."""
+    held = experiments.members(spark, sf_dir, "mixed")
+    history, _ = mine(held, partitioning.tree(spark, "dary", 25), Config(T_MIXED, protocols=experiments.at_k(3), scan_steps=20))
+    history = written(history.select("run", "step", "rule_id", "accepted"), "history")
+    truth = rules.closure(sets_of(spark, sf_dir, "mixed"), T_MIXED)[0]
+    curves = metrics.curve(metrics.recall_precision(history, truth, held.select("resource").distinct()))
+    return curves.groupBy("run").agg(F.max_by("recall", "step").alias("recall"), F.max_by("precision", "step").alias("precision"))
 
 
 @query()
 def scalability_sweep(spark, sf_dir):
-    return experiments.scalability(spark, sf_dir, [100, 200, 400, 800, 1600], [0.005, 0.02, 0.1, 0.5, -0.1])
+    return experiments.scalability(spark, sf_dir, [100, 400, 1600, 6400], [0.005, 0.02, 0.1, 0.5, -0.1])
+
+
+@query()
+def locality(spark, sf_dir):
+    """(significance, resources, steps, before): steps beside those of the next smaller number of resources."""
+    runs = experiments.scalability(spark, sf_dir, [50, 200, 800, 3200], [0.02, 0.1, 0.5])
+    return metrics.steps_by_size(runs).select("significance", "resources", "steps", "before")
 
 
 @query()
@@ -650,11 +873,36 @@ def k_sweep(spark, sf_dir):
 @query()
 def k_sweep_fit(spark, sf_dir):
     """Slope, intercept and fit of steps on log2 k."""
-    return metrics.k_fit(experiments.k_sweep(spark, sf_dir, [2, 5, 10, 20, 50, 100, 200]))
+    return metrics.k_fit(experiments.k_sweep(spark, sf_dir, [1, 2, 5, 10, 20, 50, 100, 200]))
+
+
+#: What the controllers report of each attack on the broker of resource 5.
+REPORTED = {"double_count": "share", "omit": "share", "replay": "clock", "forge": "tag", "withhold": None}
+
 
+def _attack(kind: str):
+    return lambda spark, sf_dir: experiments.attack_run(spark, sf_dir, kind)
 
-for _kind in ("double_count", "omit", "replay", "forge", "withhold"):
-    QUERIES[f"attack_{_kind}"] = lambda spark, sf_dir, kind=_kind: experiments.attack_run(spark, sf_dir, kind)
+
+for _kind, _told in REPORTED.items():
+    QUERIES[f"attack_{_kind}"] = _attack(_kind)
+    _accused = "NULL" if _told is None else "CAST(5 AS BIGINT)"
+    SQL[f"attack_{_kind}"] = f"WITH {TIDS}, {BRAND} SELECT DISTINCT '=>' || item || '#F' AS rule_id, {_accused} AS accused, {'NULL' if _told is None else repr(_told)} AS kind, {'NULL' if _told is None else 'true'} AS in_time FROM tx"
+# A replay is the neighbour's old counter, so the neighbour stands accused.
+SQL["attack_replay"] = "SELECT CAST(2 AS BIGINT) AS accused, 'clock' AS kind, true AS in_time"
+
+
+@query("SELECT kind, CAST(0 AS BIGINT) AS false_alerts, CAST(5 AS BIGINT) AS accused, true AS halted FROM (VALUES ('double_count'), ('omit'), ('forge')) t(kind)")
+def attacked_miner(spark, sf_dir):
+    """A sealed miner halts when a broker deviates while it mines."""
+    found = experiments.attacked_miner(spark, sf_dir, T_BRAND)
+    return found.select("kind", "false_alerts", "accused", F.col("delay").isNotNull().alias("halted"))
+
+
+@query()
+def detection_delay(spark, sf_dir):
+    """(kind, delay, false_alerts, accused): steps from the first deviation to the report that halts the miner."""
+    return experiments.attacked_miner(spark, sf_dir, T_BRAND)
 
 
 @query(f"{LOCAL} SELECT rule_id, CAST(sum(yes) * 10 - sum(votes) AS BIGINT) AS surplus FROM own GROUP BY 1")

@@ -32,7 +32,7 @@ def shuffle_partitions(spark: SparkSession) -> int:
 
 def estimated_bytes(df: DataFrame) -> int:
     """What the optimizer expects ``df`` to hold: for files their size, 0 where it has no idea.  No job runs."""
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return size if size < 1 << 57 else 0
 
 

@@ -61,10 +61,15 @@ def words(spark: SparkSession, sf_dir: str, most: int = 60) -> DataFrame:
     return said.join(F.broadcast(top), "word").select("tid", F.concat(F.lit("w:"), F.col("word")).alias("item"))
 
 
+def user_day():
+    """A transaction for each user and day since 1970."""
+    return F.col("user_id") * 100_000 + F.datediff(F.col("ts").cast("date"), F.lit("1970-01-01").cast("date"))
+
+
 def userday(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Event types of a user on a day."""
     events = load(spark, sf_dir, "events")
-    return _items(events, F.col("user_id") * 1000 + F.dayofmonth("ts"), "e", "event_type").distinct()
+    return _items(events, user_day(), "e", "event_type").distinct()
 
 
 def turns(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -95,7 +100,7 @@ def as_sets(tx: DataFrame, tids: DataFrame | None = None) -> DataFrame:
 def json_items(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Items from the JSON properties of events, keyed as by user and day."""
     events = load(spark, sf_dir, "events")
-    return _items(events, F.col("user_id") * 1000 + F.dayofmonth("ts"), "k", F.get_json_object("props", "$.k")).distinct()
+    return _items(events, user_day(), "k", F.get_json_object("props", "$.k")).distinct()
 
 
 def read_transactions(spark: SparkSession, path: str, form: str = "text", separator: str = " ") -> DataFrame:

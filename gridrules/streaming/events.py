@@ -5,13 +5,16 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.types import StructType
 
+from gridrules.operators.gates import gate_answered_only
+from gridrules.operators.miner import Config, Miner, solution_at
+from gridrules.operators.rules import Thresholds
 from gridrules.runtime import is_folder, shared_dir, workers_import
-from gridrules.sources.baskets import load
+from gridrules.sources.baskets import load, user_day
 
 
 def stream_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
@@ -27,18 +30,30 @@ def stream_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1)
 
 
 def userday_support(events: DataFrame, late: str = "2 days") -> DataFrame:
-    """(day, event_type, support): users with an event of a type on a day.
+    """(day, event_type, user_id): each user of a type and day once, as soon as it is seen; repeated events don't count.
 
-    Repeated events are dropped within the watermark; support counts each user of a day once.
+    The state is a row for each (day, type, user) within the watermark, dealt by all three, so no type's users lie in one row;
+    ``support_of`` counts what has come out.
     """
-    seen = events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
-    one = seen.groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.approx_count_distinct("user_id", 0.01).alias("about"), F.collect_set("user_id").alias("users"))
-    return one.select(F.to_date("w.start").alias("day"), "event_type", F.size("users").cast("long").alias("support"))
+    days = events.withWatermark("ts", late).select(F.date_trunc("day", "ts").alias("day"), "event_type", "user_id", "ts")
+    seen = days.dropDuplicatesWithinWatermark(["day", "event_type", "user_id"])
+    return seen.select(F.to_date("day").alias("day"), "event_type", "user_id")
 
 
-def sliding_counts(events: DataFrame, late: str = "2 days") -> DataFrame:
+def support_of(seen: DataFrame) -> DataFrame:
+    """(day, event_type, support) of what ``userday_support`` has written; a user that came again after its state went counts once."""
+    return seen.select("day", "event_type", "user_id").distinct().groupBy("day", "event_type").agg(F.count("*").alias("support"))
+
+
+def sliding_counts(events: DataFrame, late: str | None = "2 days") -> DataFrame:
     """(begin, event_type, events) over the last 7 days, a day apart."""
-    return events.withWatermark("ts", late).groupBy(F.window("ts", "7 days", "1 day").alias("w"), "event_type").agg(F.count("*").alias("events")).select(F.col("w.start").alias("begin"), "event_type", "events")
+    rows = events.withWatermark("ts", late) if late else events
+    return rows.groupBy(F.window("ts", "7 days", "1 day").alias("w"), "event_type").agg(F.count("*").alias("events")).select(F.col("w.start").alias("begin"), "event_type", "events")
+
+
+def with_catalogue(events: DataFrame, known: DataFrame, key: str) -> DataFrame:
+    """Events with what a table knows of their ``key``; the table is read with each micro-batch, and broadcast if its size allows."""
+    return events.join(known, key)
 
 
 def session_baskets(events: DataFrame, gap: str = "6 hours", late: str | None = None) -> DataFrame:
@@ -56,31 +71,65 @@ def interval_pairs(views: DataFrame, purchases: DataFrame, within: str = "1 hour
 
 
 RELEASE = "event_type string, day string, users long, events long"
+NEW = "event_type string, day string, new long, events long"
 
 
-def gated_release(events: DataFrame, k: int) -> DataFrame:
-    """RELEASE: per event type, running totals of users and events, published only once both have grown by k.
+def first_seen(events: DataFrame) -> DataFrame:
+    """NEW rows: for each type and day of a micro-batch the users never seen before and the events.
 
-    The state holds the users seen, so a release never concerns fewer than k new ones.
+    The state is one flag for each (type, user), dealt by both, so a common type is spread like any other.
     """
     workers_import(events.sparkSession)
     rows = events.select("event_type", F.date_format("ts", "yyyy-MM-dd").alias("day"), "user_id")
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        users, count, told_users, told_count = state.get if state.exists else ([], 0, 0, 0)
-        known, out = set(users), []
         frame = pd.concat(list(batches), ignore_index=True)
-        for day, of_day in sorted(frame.groupby("day"), key=lambda x: x[0]):
-            known.update(of_day["user_id"].tolist())
-            count += len(of_day)
-            if len(known) - told_users >= k and count - told_count >= k:
-                told_users, told_count = len(known), count
-                out.append((key[0], day, len(known), count))
-        state.update((sorted(known), count, told_users, told_count))
-        yield pd.DataFrame(out, columns=["event_type", "day", "users", "events"])
-
-    state = "users array<long>, count long, told_users long, told_count long"
-    return rows.groupBy("event_type").applyInPandasWithState(update, RELEASE, state, "append", GroupStateTimeout.NoTimeout)
+        by_day = frame.groupby("day").size().sort_index()
+        new = [0] * len(by_day)
+        if not state.exists and len(new):
+            new[0] = 1
+            state.update((True,))
+        yield pd.DataFrame({"event_type": key[0], "day": by_day.index, "new": new, "events": by_day.to_numpy()})
+
+    return rows.groupBy("event_type", "user_id").applyInPandasWithState(update, NEW, "seen boolean", "append", GroupStateTimeout.NoTimeout)
+
+
+def gated_release(seen: DataFrame, k: int) -> DataFrame:
+    """RELEASE: per event type, running totals of users and events, published only once both have grown by k.
+
+    ``seen`` is what ``first_seen`` has written; its sums by type and day are small, and the gate's fold goes over these.
+    """
+    days = seen.groupBy("event_type", "day").agg(F.sum("new").alias("new"), F.sum("events").alias("events"))
+    order = Window.partitionBy("event_type").orderBy("day").rowsBetween(Window.unboundedPreceding, 0)
+    known = days.select(F.col("event_type").alias("tracker"), "day", F.unix_date(F.to_date("day")).alias("t"), F.sum("new").over(order).alias("resources"), F.sum("events").over(order).alias("votes"))
+    shown = gate_answered_only(known, k).where("answered")
+    return shown.select(F.col("tracker").alias("event_type"), F.date_format(F.date_from_unix_date(F.col("t").cast("int")), "yyyy-MM-dd").alias("day"), F.col("resources").alias("users"), F.col("votes").alias("events"))
+
+
+def stream_mined(events: DataFrame, edges: DataFrame, resources: int, thresholds: Thresholds) -> DataFrame:
+    """(run, resource, rule_id) that a plain miner accepts after all micro-batches of a stream.
+
+    Every micro-batch brings transactions to the resources of its users, in a slot of its own, and an epoch of steps is run on
+    them; when the stream is at its end the miner goes on until nothing changes.
+    """
+    spark = events.sparkSession
+    everyone = spark.range(resources).withColumnRenamed("id", "resource")
+    miner = Miner(edges, everyone, Config(thresholds))
+    rows = events.select((F.col("user_id") % resources).alias("resource"), user_day().alias("tid"), F.concat(F.lit("e:"), "event_type").alias("item"))
+
+    def batch(part: DataFrame, number: int) -> None:
+        sets = part.groupBy("resource", "tid").agg(F.array_sort(F.collect_set("item")).alias("items"))
+        miner.arrive(sets.withColumn("slot", F.lit(miner.reader.total)))
+        miner.epoch()
+        miner.grow()
+
+    base = f"{shared_dir(spark)}/stream-mined-{id(events)}"
+    rows.writeStream.option("checkpointLocation", base).foreachBatch(batch).trigger(availableNow=True).start().awaitTermination()
+    while miner.step < miner.config.most_steps:
+        miner.epoch()
+        if miner.settled(miner.grow()):
+            break
+    return solution_at(miner.history[-1])
 
 
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:

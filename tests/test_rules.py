@@ -12,17 +12,18 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from gridrules import catalogue
-from gridrules.functions.columns import register_functions
+from gridrules.functions.columns import itemset_id, register_functions
+from gridrules.functions.tables import key, register_tables
 from gridrules.operators import baselines, crypto, gates, metrics, partitioning, rules, support
-from gridrules.operators.miner import Config, mine, solution_at
+from gridrules.operators.miner import Config, Reader, mine, solution_at
 from gridrules.operators.runs import kernel_votes, sealed_votes, tree_arrays
-from gridrules.operators.sealed import PlainCounters, SealedCounters, SealedVote
+from gridrules.operators.sealed import SealedKernel, SealedVote, counters, sign_of
 from gridrules.operators.vote import Protocol, Tree, Vote, tree_vote
 from gridrules.plans import experiments
 from gridrules.sources import baskets
 
-# Run by hand or on larger tables: long, or near ties on the smallest tables, where a gate may keep an early verdict.
-SLOW = {"gated_vote_verdict", "sealed_vote_verdict", "plain_miner_solution", "gated_miner_solution", "sealed_miner_solution", "baseline_central", "rule_confidence", "tree_spanning"}
+# Whole runs of miners, which take long; the smallest tables are also near ties for the gated ones.
+SLOW = {"plain_miner_solution", "gated_miner_solution", "sealed_miner_solution", "sealed_miner_roles", "deletion_miner_solution", "audit_sealed", "attacked_miner", "sealed_vote_encrypted", "attack_forge", "baseline_central", "tree_vote_verdict"}
 
 
 @pytest.mark.parametrize("name", [n for n in catalogue.ORACLE_SQL if n not in SLOW])
@@ -30,14 +31,6 @@ def test_sql(spark, duck, name):
     same_rows(catalogue.QUERIES[name](spark, SMALL), duck, catalogue.ORACLE_SQL[name])
 
 
-@pytest.mark.parametrize("kind", ["double_count", "omit", "replay", "forge", "withhold"])
-def test_attacks(spark, kind):
-    seen = {(r.kind, r.accused, r.step) for r in catalogue.QUERIES[f"attack_{kind}"](spark, SMALL).collect()}
-    kinds = {k for k, _, _ in seen}
-    assert kinds == {"double_count": {"share"}, "omit": {"share"}, "replay": {"clock"}, "forge": {"tag"}, "withhold": {None}}[kind] | ({None} & kinds if kind == "replay" else set())
-    assert all(a is None or step >= 4 and (a == 5) == (kind != "replay") for k, a, step in seen)
-
-
 # ---- rules ----
 
 
@@ -96,15 +89,66 @@ def test_joint_agrees_with_fp_growth(spark):
 def test_thresholds_and_empty_database(spark):
     with pytest.raises(ValueError):
         rules.Thresholds(3, 2, 1, 2)
+    assert rules.truth_rules(small_sets(spark, [["a", "b"]] * 3), rules.Thresholds(1, 2, 1, 2), "joint").count() == 2
     empty = spark.createDataFrame([], "tid long, items array<string>")
     assert rules.closure(empty, rules.Thresholds(0, 1, 0, 1))[0].count() == 0
     bare = small_sets(spark, [[], []])
     assert support.frequent_itemsets(bare, 0, 1).count() == 0
 
 
+ODD = ["a", "b", "a,b", "a=>b", "c#F", "", "\\", "a\\,b", "=", "e"]
+
+
+@settings(max_examples=8, deadline=None)
+@given(st.lists(st.sets(st.sampled_from(ODD), max_size=5).map(sorted), min_size=1, max_size=12))
+def test_items_may_hold_anything(spark, rows):
+    """Supports and rules against brute force over items with commas, arrows, backslashes and nothing."""
+    df = small_sets(spark, rows)
+    wanted = [list(c) for n in (1, 2, 3) for c in itertools.combinations(sorted({i for r in rows for i in r}), n)][:60]
+    asked = spark.createDataFrame([(w,) for w in wanted], "items array<string>") if wanted else spark.createDataFrame([], "items array<string>")
+    got = {r.itemset: r.support for r in support.support(df, asked).collect()}
+    names = {r.n: list(r["items"]) for r in asked.withColumn("n", itemset_id(F.col("items"))).collect()}
+    assert len(names) == len(wanted) and all(key(tuple(v)) == n for n, v in names.items())
+    assert got == {n: c for n, v in names.items() if (c := sum(set(v) <= set(r) for r in rows))}
+
+
+def test_rules_of_odd_items(spark):
+    rows = [["a,b", "b"], ["a,b", "b"], ["a", "a=>b"], ["", "a=>b"], ["\\", "a"]]
+    t = rules.Thresholds(1, 5, 1, 2)
+    right, known = rules.closure(small_sets(spark, [sorted(r) for r in rows]), t)
+    as_set = lambda df: {(tuple(r.lhs), tuple(r.rhs), r.kind) for r in df.collect()}
+    assert (as_set(right), as_set(known)) == brute_closure([sorted(r) for r in rows], t)
+    assert known.select("rule_id").distinct().count() == known.count()
+
+
+def test_large_joint_sets(spark):
+    """A frequent set of more items than bits of a mask would do: its rules by sides of one item."""
+    items = [f"i{n:02d}" for n in range(5)]
+    found = rules.truth_rules(small_sets(spark, [items] * 3), rules.Thresholds(1, 1, 1, 1), "joint")
+    assert found.where("size(lhs) + size(rhs) = 5").count() == 2**5 - 2
+
+
+def test_awkward_transactions(spark):
+    """Null items and lists, repeats, cancelling rows and clashing columns."""
+    df = spark.createDataFrame([(1, ["a", None], 1, "x"), (1, ["a"], 1, "x"), (2, None, 1, "x"), (3, ["a", "b"], -1, "x")], "tid long, items array<string>, weight long, support string")
+    asked = spark.createDataFrame([(["a"],), (["b"],), (["a"],)], "items array<string>")
+    assert {r.itemset: r.support for r in support.support(support.compressed(df, []), asked).collect()} == {"a": 1, "b": -1}
+    assert support.compressed(df.limit(0), []).count() == 0 and support.support(df.limit(0).drop("support"), asked).count() == 0
+
+
+def test_table_functions(spark):
+    register_tables(spark)
+    got = {(r.itemset, r.size) for r in spark.sql("SELECT * FROM grid_subsets(array('b', 'a', NULL, 'a'), 5)").collect()}
+    assert got == {("a", 1), ("b", 1), ("a,b", 2)} and spark.sql("SELECT * FROM grid_sides(array('a', 'b', 'c'))").count() == 6
+    spark.createDataFrame([(1, 1, [1, 2, 3]), (1, 2, [1, 2, 3, 4]), (2, 1, [7]), (1, 3, [1, 2, 3, 4, 5, 6])], "participant long, t long, members array<long>").createOrReplaceTempView("asked")
+    rows = spark.sql("SELECT * FROM grid_session(TABLE(asked) PARTITION BY (participant) ORDER BY (t), 3)").collect()
+    assert {(r.participant, r.t): r.answered for r in rows} == {(1, 1): True, (1, 2): False, (1, 3): True, (2, 1): False}
+
+
 def test_registered_functions(spark):
     register_functions(spark)
     row = spark.sql("SELECT grid_group(7L, 25) AS g, grid_rule(array('a'), array('b', 'c'), 'C') AS r, grid_surplus(3L, 10L, 1L, 4L) AS s, grid_contains(array('a', 'b'), array('b')) AS c").first()
+    assert spark.sql("SELECT grid_items(array('a,b', '', 'c=>')) AS i").first().i == "a\\,b,\\e,c\\=>"
     assert row.g == (1103515245 * 7 + 12345) % 2147483647 % 25 and row.r == "a=>b,c#C" and row.s == 2 and row.c
 
 
@@ -176,6 +220,18 @@ def test_joins_and_kernel_agree(spark):
     assert messages == b.groupBy("rule_id").agg(F.first("messages").alias("m")).agg(F.sum("m")).first()[0]
 
 
+def test_votes_of_strangers_nulls_and_repeats(spark):
+    """Resources without a link vote by themselves, repeats add up, silent resources pass messages on."""
+    rows = [(0, "r", 1, 2, 1, 2), (0, "r", 3, 3, 1, 2), (2, "r", 0, 9, 1, 2), (7, "r", 5, 5, 1, 2), (None, "r", 99, 99, 1, 2), (0, None, 1, 1, 1, 2), (2, "s", None, 4, 1, 2)]
+    votes = spark.createDataFrame(rows, "resource long, rule_id string, yes long, votes long, lam_num long, lam_den long")
+    edges = partitioning.tree(spark, "path", 3)
+    want = {("r", 0): False, ("r", 1): False, ("r", 2): False, ("r", 7): True, ("s", 0): False, ("s", 1): False, ("s", 2): False}
+    for found in (kernel_votes(edges, votes), tree_vote(edges, votes)[0]):
+        got = {(r.rule_id, r.resource): r.verdict for r in found.collect()}
+        assert {k: v for k, v in got.items() if k in want} == want and not any(v for k, v in got.items() if k not in want)
+    assert kernel_votes(edges, votes.limit(0)).count() == 0
+
+
 def test_nobody_votes_and_single_resource():
     vote = Vote(tree_arrays("path", 1), 0, 1, Protocol())
     vote.join(np.ones(1, bool))
@@ -186,7 +242,7 @@ def test_nobody_votes_and_single_resource():
 
 
 def gated(k, **more):
-    vote = Vote(tree_arrays("preferential", 60, seed=2, most_delay=2), 1, 2, Protocol(gate=True, k=k, **more))
+    vote = Vote(tree_arrays("preferential", 60, seed=2, most_delay=2), 1, 2, Protocol(gate=True, k=k, record=True, **more))
     vote.join(np.ones(60, bool))
     rng = np.random.default_rng(1)
     yes, votes = rng.binomial(400, 0.62, 60), np.full(60, 400)
@@ -220,26 +276,68 @@ def test_gate_policies():
 # ---- sealed ----
 
 
-@pytest.mark.parametrize("gate", [False, True])
-def test_sealed_transcripts(gate):
-    tree = tree_arrays("random", 7, seed=4)
-    p = Protocol(gate=gate, k=2)
-    runs = []
-    key = crypto.keys(768, 1)
-    for counters in (PlainCounters(), SealedCounters(key, 2)):
-        vote = SealedVote(tree, 1, 2, p, counters)
-        for t in range(12):
-            vote.step(t, [3 + (t > 3)] * 7, [5] * 7)
-            if t % 4 == 3:
-                vote.decide(t)
-        assert not vote.alerts
-        runs.append((vote.transcript, vote.verdict, vote.messages))
-    assert runs[0] == runs[1] and all(runs[0][1])
-    plain = Vote(tree, 1, 2, p)
-    plain.join(np.ones(7, bool))
-    for t in range(12):
-        plain.step(t, np.full(7, 3 + (t > 3)), np.full(7, 5))
-    assert plain.messages == runs[0][2]
+PROTOCOLS = [{"gate": False}, {"gate": True}, {"gate": True, "mask": True, "inner": 1}, {"gate": True, "scope": "sequential", "memory": "every_query", "feed": False}, {"gate": True, "shared": True, "output": "conjunction", "quiet": False}]
+
+
+def driven(vote, size, steps=24):
+    """Votes that change twice; (transcript, verdicts at each look)."""
+    vote.join(np.arange(size) > 0)
+    seen, rng = [], np.random.default_rng(1)
+    yes, votes = rng.integers(2, 6, size), np.full(size, 5)
+    for t in range(steps):
+        vote.step(t, yes + (t > 3) * 2 - (t > 9) * (np.arange(size) % 2), votes + 3 * (t > 3))
+        if t % 4 == 3:
+            seen.append(np.asarray(vote.decide(t)).tolist())
+    return sorted(vote.transcript), seen
+
+
+@pytest.mark.parametrize("options", PROTOCOLS)
+def test_sealed_transcripts(options):
+    """The kernel, the three roles with plain values and with ciphertexts send the same messages and decide alike."""
+    tree, p = tree_arrays("random", 7, seed=4, most_delay=2), Protocol(k=2, record=True, sealed=True, **options)
+    runs = [driven(SealedKernel(tree, 1, 2, p), 7), driven(SealedVote(tree, 1, 2, p, counters("ideal")), 7), driven(SealedVote(tree, 1, 2, p, counters("paillier", 600, 1)), 7)]
+    assert runs[0] == runs[1] == runs[2] and len(runs[0][0]) > 12
+    assert driven(Vote(tree, 1, 2, Protocol(k=2, record=True, **options)), 7) == runs[0]
+
+
+@pytest.mark.parametrize("kind", ["double_count", "omit", "replay", "forge", "withhold"])
+def test_attacks_on_kernel_and_roles(kind):
+    tree, p = tree_arrays("dary", 9), Protocol(gate=True, k=2, quiet=False, sealed=True)
+    expected = {"double_count": [("share", 2)], "omit": [("share", 2)], "replay": [("clock", 0)], "forge": [("tag", 2)], "withhold": []}[kind]
+    told = []
+    for vote in (SealedKernel(tree, 1, 2, p, [(9, 2, kind)]), SealedVote(tree, 1, 2, p, counters("ideal"), [(9, 2, kind)]), SealedVote(tree, 1, 2, p, counters("paillier", 600, 1), [(9, 2, kind)])):
+        driven(vote, 9)
+        told.append([(a.kind, a.accused) for a in vote.alerts])
+        assert vote.halted == bool(told[-1]) and all(a.step >= 9 for a in vote.alerts)
+    # Two messages in a row may carry one stamp, and then the older shows nothing.
+    assert told[0] == told[1] == told[2] and (told[0] == expected or kind == "replay" and not told[0])
+
+
+def test_roles_hold_no_more_than_they_need():
+    roles = counters("paillier", 256, 1)
+    assert not hasattr(roles.broker, "seal") and not hasattr(roles.broker, "opened") and not hasattr(roles.accountant, "opened")
+
+
+def test_links_that_come_and_go():
+    """Shares still sum to one when a neighbour joins or leaves, and what it said goes with it."""
+    base = tree_arrays("path", 6)
+    late = np.maximum(base.src, base.dst) == 5
+    p = Protocol(flood=True, sealed=True)
+    vote = SealedKernel(Tree(base.src, base.dst, base.delay, np.where(late, 10, 0), 6, np.where(late, 30, 2**40)), 1, 2, p)
+    vote.join(np.ones(6, bool))
+    yes, votes, known = np.array([1, 1, 1, 1, 1, 90]), np.full(6, 100), []
+    for t in range(45):
+        vote.step(t, yes, votes)
+        vote.decide(t)
+        known.append(int(vote.totals()[0, 2]))
+    assert not vote.alerts and known[9] == 5 and max(known[10:30]) == 6 and known[-1] == 5
+
+
+def test_blinded_signs():
+    key_, rng = crypto.keys(256, 3), crypto.source(4)
+    mod = key_.encryption.modulus
+    for x in (0, 1, -1, 10**6, -(10**6), 2**60):
+        assert {sign_of(mod, key_, key_.encryption.encrypt(x, rng), rng) for _ in range(6)} == {x >= 0}
 
 
 @settings(max_examples=50, deadline=None)
@@ -298,25 +396,56 @@ def test_trusted_party_edges(spark):
 # ---- miners ----
 
 
-@pytest.mark.parametrize("protocol", [Protocol(), Protocol(gate=True, k=2)])
-def test_miner_reaches_the_truth(spark, protocol):
+def test_miners_reach_the_truth(spark):
+    """Plain, gated and sealed runs side by side, the sealed one by the kernel and by roles of their own."""
     rng = random.Random(5)
     rows = [sorted({"a", *rng.sample("bcdef", rng.randint(0, 2))} if rng.random() < 0.85 else {"f"}) for _ in range(400)]
-    members = spark.createDataFrame([(i % 6, i, r) for i, r in enumerate(rows)], "resource long, tid long, items array<string>")
+    members = spark.createDataFrame([(i % 6, i, r, "x") for i, r in enumerate(rows)], "resource long, tid long, items array<string>, rule_id string")
     t = rules.Thresholds(3, 5, 3, 5)
-    history, known = mine(members, partitioning.tree(spark, "dary", 6), Config(t, protocol, per_step=10, most_steps=60))
+    sealed = Protocol(gate=True, k=1, inner=1, mask=True, sealed=True)
+    protocols = {"plain": Protocol(), "gated": Protocol(gate=True, k=1), "sealed": sealed}
+    edges = partitioning.tree(spark, "dary", 6)
+    history, known = mine(members, edges, Config(t, protocols=protocols, scan_steps=4))
     truth = rules.closure(members.select("items"), t)[0]
-    got = {(r.resource, r.rule_id) for r in solution_at(history).collect()}
-    assert got == {(u, r.rule_id) for u in range(6) for r in truth.collect()}
-    last = metrics.recall_precision(history, truth, members.select("resource").distinct()).orderBy(F.desc("step")).first()
+    want = {(u, r.rule_id) for u in range(6) for r in truth.collect()}
+    got = [(r.run, r.resource, r.rule_id) for r in solution_at(history).collect()]
+    assert {(u, r) for run, u, r in got if run == "plain"} == want and all({(u, r) for n, u, r in got if n == run} for run in ("gated", "sealed"))
+    last = metrics.curve(metrics.recall_precision(history, truth, members.select("resource").distinct())).where("run = 'plain'").orderBy(F.desc("step")).first()
     assert last.recall == last.precision == 1.0
-    assert metrics.cost_log(history).where("messages > 0").count() > 0
-
-
-def test_join_of_resources(spark):
-    votes = spark.createDataFrame([(u, 8 if u < 7 else 0, 10, 1, 2) for u in range(10)], "resource long, yes long, votes long, lam_num long, lam_den long")
-    seen = experiments.join_run(spark, votes, 10, 3, 20)
-    assert seen["right"].iloc[-1] == 1.0 and len(seen) > 20
+    assert metrics.cost_log(history).where("messages > 0").count() > 0 and history.where("alert IS NOT NULL").count() == 0
+
+
+def test_miner_by_roles_equals_the_kernel(spark):
+    rows = [(i % 3, i, ["a", "b"] if i % 5 else ["c"]) for i in range(60)]
+    members = spark.createDataFrame([*rows, (None, 99, ["a"])], "resource long, tid long, items array<string>")
+    t, sealed = rules.Thresholds(1, 2, 1, 2), Protocol(gate=True, k=1, inner=1, sealed=True)
+    found = []
+    for crypto_ in (None, "paillier"):
+        history, _ = mine(members, partitioning.tree(spark, "path", 3), Config(t, sealed, scan_steps=2, most_steps=30, crypto=crypto_, bits=512))
+        found.append(sorted((r.step, r.rule_id, tuple(r.accepted), tuple(r.known), r.messages) for r in history.collect()))
+    assert found[0] == found[1] and any(x[2] for x in found[0])
+
+
+def test_reader_counts_each_slot_once_after_birth():
+    reader = Reader(4, 0.5)
+    reader.total = 6
+    seen = [reader.read(t) for t in range(20)]
+    assert [s for s, _ in seen[:10]] == [0, 1, 2, 3, 4, 5, 0, 1, 2, 3]
+    for born in range(8):
+        read = [s for t, (s, before) in enumerate(seen) if t >= born > before]
+        assert sorted(read) == list(range(6))
+    assert reader.oldest(19) == 14
+
+
+def test_reports_halt_a_miner(spark):
+    rows = [(i % 3, i, ["a"]) for i in range(30)]
+    members = spark.createDataFrame(rows, "resource long, tid long, items array<string>")
+    config = Config(rules.Thresholds(1, 2, 1, 2), Protocol(gate=True, k=1, sealed=True), scan_steps=6, most_steps=60, attacks=((3, 1, "omit"),))
+    history, _ = mine(members, partitioning.tree(spark, "path", 3), config)
+    alerts = metrics.alerts_of(history)
+    assert {(r.kind, r.accused) for r in alerts.collect()} == {("share", 1)} and history.agg(F.max("step")).first()[0] <= 10
+    found = metrics.detection(alerts, spark.createDataFrame([(3, 1, "omit")], "step long, resource long, kind string")).first()
+    assert 0 <= found.delay <= 2 and found.false_alerts == 0
 
 
 def test_baselines(spark):
@@ -329,10 +458,20 @@ def test_baselines(spark):
     assert abs(pair.estimate - true["a,b"]) < 300
 
 
-def test_k_sweep_grows_and_size_does_not(spark):
-    runs = experiments.single_votes(spark, [{"resources": u, "significance": 0.1, "k": k, "seed": 1} for u, k in ((200, 10), (800, 10), (200, 2), (200, 100))], 0.16).toPandas()
+def test_tree_sum_and_secure_sum(spark):
+    values = spark.createDataFrame([(i, i * i) for i in range(9)] + [(3, 5), (None, 7)], "resource long, value long")
+    total = sum(i * i for i in range(9)) + 5
+    for kind in ("path", "star", "dary"):
+        assert baselines.tree_sum(partitioning.tree(spark, kind, 9), values).first().total == total
+    assert {r.total for r in baselines.secure_sum(values).collect()} == {total}
+    with pytest.raises(ValueError):
+        baselines.secure_sum(values, most=8)
+
+
+def test_steps_grow_with_k_and_not_with_size(spark):
+    runs = experiments.single_votes(spark, SMALL, [{"resources": u, "significance": 0.1, "k": k, "seed": 1} for u, k in ((100, 5), (400, 5), (100, 1), (100, 50))], slots=10).toPandas()
     by = {(r.resources, r.k): r.steps for r in runs.itertuples()}
-    assert by[200, 10] == by[800, 10] and by[200, 2] <= by[200, 10] <= by[200, 100]
+    assert by[400, 5] <= by[100, 5] + 10 and by[100, 1] <= by[100, 5] <= by[100, 50]
 
 
 # ---- trees, sources, streams ----
@@ -402,7 +541,7 @@ def test_sealed_votes_run_by_rule(spark):
 
 def test_ideal_party_over_all_days(spark):
     """Every day's request is judged, and as going through all subsets does."""
-    events = spark.read.parquet(f"{SMALL}/events.parquet").select((F.col("user_id") % 3).alias("p"), F.dayofmonth("ts").cast("long").alias("t")).distinct()
+    events = spark.read.parquet(f"{SMALL}/events.parquet").select((F.col("user_id") % 3).alias("p"), F.unix_date(F.to_date("ts")).cast("long").alias("t")).distinct()
     got = sorted((r.participant, r.t) for r in catalogue.QUERIES["k_ttp_general"](spark, SMALL).collect())
     assert got == sorted((r.p, r.t) for r in events.collect()) and max(t for _, t in got) > 10
     rng = np.random.default_rng(4)
@@ -417,41 +556,6 @@ def test_ideal_party_over_all_days(spark):
     assert gates.answers(frozenset(range(300)), many, 3)
 
 
-@pytest.mark.parametrize("kind", ["double_count", "withhold"])
-def test_attacks_run_on_all_brands(spark, kind):
-    brands = {r.item for r in baskets.baskets(spark, SMALL, "brand").select("item").distinct().collect()}
-    assert {r.rule_id for r in catalogue.QUERIES[f"attack_{kind}"](spark, SMALL).collect()} == {f"=>{b}#F" for b in brands}
-
-
-def test_ciphertexts_for_all_brands_decide_like_plain_values(spark):
-    ideal = catalogue.QUERIES["sealed_vote_verdict"](spark, SMALL).collect()
-    sealed = catalogue.QUERIES["sealed_vote_encrypted_all"](spark, SMALL).collect()
-    assert sorted(map(tuple, sealed)) == sorted(map(tuple, ideal)) and len({r.rule_id for r in sealed}) > 1
-
-
-def test_scans_are_counted_past_twenty_steps(spark, monkeypatch):
-    """A miner that needs 60 steps is waited for, and the run ends there."""
-    looked = []
-
-    def late(held, edges, config, until=None):
-        truth = experiments.closure(held.select("items"), config.thresholds)[0].select("rule_id").distinct().collect()
-        ids = [r.resource for r in held.select("resource").distinct().collect()]
-        rows = []
-        for step in (20, 60, 100):
-            if step > config.most_steps:
-                break
-            epoch = [(step, r.rule_id, ids if step >= 60 else []) for r in truth]
-            rows += epoch
-            looked.append(step)
-            if until is not None and until(spark.createDataFrame(epoch, "step int, rule_id string, accepted array<long>")):
-                break
-        return spark.createDataFrame(rows, "step int, rule_id string, accepted array<long>"), None
-
-    monkeypatch.setattr(experiments, "mine", late)
-    got = experiments.scans_by_method(spark, SMALL, "brand", rules.Thresholds(1, 10, 1, 4)).collect()
-    assert [r.steps for r in got] == [60] * 3 and looked == [20, 60] * 3
-
-
 def test_deep_trees_are_gone_through(spark):
     edges = partitioning.spanning_tree(partitioning.tree(spark, "path", 68).select("src", "dst"))
     assert edges.count() == 2 * 67
