@@ -43,7 +43,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridrules.runtime import map_frames, shuffle_partitions, workers_import, written
+from gridrules.runtime import map_frames, released, shuffle_partitions, workers_import, written
 
 SPACE = "▁"
 NEVER = -(2**60)
@@ -281,6 +281,11 @@ def pack(ids: list[int]) -> bytes:
     return np.array(ids, dtype="<i4").tobytes()
 
 
+def narrowed(packed: bytes, most: int) -> bytes:
+    """Packed ids in two bytes each where all of a lexicon's ids fit."""
+    return np.frombuffer(packed, dtype="<i4").astype("<u2").tobytes() if most <= 1 << 16 else packed
+
+
 def product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """(max, +) product of two matrices, or of a row and a matrix."""
     found = (a[..., :, None] + b).max(axis=-2)
@@ -423,12 +428,13 @@ def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int, dig
         lex = lexicon(model_path)
         for batch in batches:
             found = [Chunk(lex, b, t, n).traced(np.frombuffer(e, dtype=np.int64)) for b, t, n, e in zip(batch["before"], batch["text"], batch["size"], batch["state"], strict=True)]
-            yield batch[["row", "doc_id", "part"]].assign(same=[f[0] for f in found], last=[f[1] for f in found], value=[entered(f[2]).tobytes() for f in found])
+            yield batch[["row", "doc_id", "part"]].assign(same=[narrowed(f[0], len(lex.names)) for f in found], last=[[narrowed(x, len(lex.names)) for x in f[1]] for f in found], value=[entered(f[2]).tobytes() for f in found])
 
     def picked(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        kind = "<u2" if len(lexicon(model_path).names) <= 1 << 16 else "<i4"
         for batch in batches:
             exits = [int(np.frombuffer(s, dtype=np.int64)[0]) for s in batch["state"]]
-            ids = [np.frombuffer(same + last[e], dtype="<i4") for same, last, e in zip(batch["same"], batch["last"], exits, strict=True)]
+            ids = [np.frombuffer(same + last[e], dtype=kind).astype("<i4") for same, last, e in zip(batch["same"], batch["last"], exits, strict=True)]
             numbers = pd.array([None if d is None else int(d) for d in batch["doc_id"]], dtype="Int64")
             found = pd.DataFrame({"doc_id": numbers, "part": batch["part"].astype("int32"), "ids": ids})
             yield with_digest(found, lexicon(model_path)) if digest else found
@@ -437,6 +443,7 @@ def _long(spark: SparkSession, rows: DataFrame, model_path: str, chunk: int, dig
     before = scan(values, Scores(width))
     traced = map_frames(chunks.join(before, ["row", "part"]), traces, "row long, doc_id string, part int, same binary, last array<binary>, value binary", 16)
     traced = written(traced, "traced")
+    released(chunks, values)
     left = scan(traced.select("row", "part", "value"), Exits(width), backward=True)
     return map_frames(traced.join(left, ["row", "part"]), picked, PIECES + DIGEST * digest, 64)
 
