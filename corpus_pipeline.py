@@ -1,4 +1,8 @@
-"""Five stages from raw documents to packed sequences; each works on all that its predecessor kept."""
+"""Five stages from raw documents to packed sequences; each works on all that its predecessor kept.
+
+Null or empty texts go through every stage; rows without an id stay; repeated rows are one class of near copies, of which one stays;
+ties go to the smaller id; an empty table gives empty tables; further columns go along untouched, whatever their names.
+"""
 
 from __future__ import annotations
 

@@ -76,7 +76,6 @@ def frequent_sql(num: int, den: int, levels: int) -> str:
 T_MIXED = rules.Thresholds(3, 10, 3, 5)
 T_BRAND = rules.Thresholds(1, 10, 3, 20)
 T_CLEAR = rules.Thresholds(1, 10, 1, 4)
-T_WORDS = rules.Thresholds(1, 2, 4, 5)
 MIXED_F = f"WITH {TIDS}, {MIXED}, {frequent_sql(3, 10, 4)}"
 BRAND_F = f"WITH {TIDS}, {BRAND}, {frequent_sql(1, 10, 2)}"
 # The closure has a closed form: confident rules whose every right item is frequent together with the left side.
@@ -786,7 +785,7 @@ def _curves(kind: str, t: rules.Thresholds):
     return run
 
 
-for _kind, _t in (("brand", T_BRAND), ("mixed", T_MIXED), ("words", T_WORDS)):
+for _kind, _t in (("brand", T_BRAND), ("mixed", rules.Thresholds(2, 5, 7, 10)), ("words", rules.Thresholds(3, 5, 4, 5))):
     QUERIES[f"convergence_{_kind}"] = _curves(_kind, _t)
 
 
