@@ -61,7 +61,8 @@ def perturbed_pairs(members: DataFrame, pairs: list[tuple[str, str]], keep_num:
     bits = [F.when(kept(F.col("tid"), i, keep_num, keep_den, seed), F.array_contains("items", item)).otherwise(~F.array_contains("items", item)) for i, item in enumerate(names)]
     asked = members.sparkSession.createDataFrame([(a, b, names.index(a), names.index(b)) for a, b in pairs], "a string, b string, i int, j int")
     # Every transaction answers for every pair; the pairs are given by the caller.
-    told = members.select(F.array(*bits).alias("bits")).join(F.broadcast(asked)).select("a", "b", F.get("bits", F.col("i")).alias("x"), F.get("bits", F.col("j")).alias("y"))
+    # Written, as the optimizer would compute the bits anew for each pair.
+    told = written(members.select(F.array(*bits).alias("bits")), "bits").join(F.broadcast(asked)).select("a", "b", F.get("bits", F.col("i")).alias("x"), F.get("bits", F.col("j")).alias("y"))
     p, q = keep_num / keep_den, 1 - keep_num / keep_den
     # The inverse of a product of two independent channels is the product of their inverses.
     weight = F.when(F.col("x"), p).otherwise(-q) * F.when(F.col("y"), p).otherwise(-q) / (p - q) ** 2
