@@ -197,19 +197,6 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words_in_shingle: int = 3,
     return marked.join(member, "fp").select("doc_id", shown.alias("fingerprint"), "component_id")
 
 
-def representatives(docs: DataFrame, radius: int = 2, words_in_shingle: int = 3, block: int = 256) -> DataFrame:
-    """The rows of ``docs(doc_id, text, ...)`` with the smallest id of each class, with all their columns.
-
-    Of rows that share an id the smallest by the other columns stays; rows without an id all stay.
-    """
-    found = near_duplicates(docs.select("doc_id", "text"), radius, words_in_shingle, block)
-    first = written(found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("first")).distinct(), "first")
-    others = [c for c in docs.columns if c != "doc_id"]
-    kept = docs.join(first, docs["doc_id"] == first["first"], "left_semi").groupBy("doc_id").agg(F.min(F.struct(*others)).alias("rest"))
-    kept = kept.select("doc_id", *[F.col("rest")[c].alias(c) for c in others]).select(*docs.columns)
-    return kept.unionByName(docs.where(F.col("doc_id").isNull()))
-
-
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     """op4: fingerprint and class of every document."""
     return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
