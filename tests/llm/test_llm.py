@@ -67,6 +67,27 @@ def test_topk_negative_and_blocks(spark):
         assert [got[i, n + 1] for n in range(4)] == [(j, -s) for s, j in best]
 
 
+def test_topk_withholds_entries(spark):
+    """The lists send a small part of their entries, and no more than a few totals are looked up."""
+    rng = np.random.default_rng(7)
+    v = rng.standard_normal((3000, 16)) + 3 * rng.standard_normal((30, 16))[np.arange(3000) % 30]
+    df = spark.createDataFrame([(i, v[i].tolist()) for i in range(3000)], "vec_id long, embedding array<double>")
+    log = []
+    got = topk.top_k(topk.quantized(df), F.col("vec_id") % 100 == 0, k=5, log=log).collect()
+    entries = 2 * 3000 * 30
+    assert len(got) == 150 and 0 < log[0]["sufficient"] < 0.25 * entries and log[0]["resolved"] < 0.1 * entries and log[0]["heads"] <= 30 * 2 * 20
+    q = np.floor(v * 1024).astype(int)
+    for r in got:
+        assert r.score == sorted((int(q[r.query_id] @ q[j]) for j in range(3000) if j != r.query_id), reverse=True)[r["rank"] - 1]
+
+
+def test_topk_repeated_ids(spark):
+    rows = [(0, [1.0, 1.0]), (1, [0.5, 0.0]), (1, [0.9, 0.0]), (1, [0.9, 0.0]), (2, [0.0, 0.6]), (0, [1.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = [tuple(r) for r in topk.top_k(topk.quantized(df), F.col("vec_id") % 100 == 0, k=3).orderBy("rank").collect()]
+    assert got == [(0, 1, 1, 921 * 1024), (0, 2, 2, 614 * 1024), (0, 3, 1, 512 * 1024)]
+
+
 # ---- 2 ----
 
 
@@ -178,10 +199,13 @@ def test_bit_sliced_comparison(radius):
 
 
 def test_representatives(spark):
-    kept = simhash.representatives(docs(spark, AWKWARD)).collect()
-    assert sorted(r.doc_id for r in kept if r.doc_id is not None) == [1, 4, 5, 6, 8, 9, 11, 12, 2**60 + 1] or len(kept) >= 9
-    assert len({r.doc_id for r in kept if r.doc_id is not None}) == sum(r.doc_id is not None for r in kept)
+    rows = [*AWKWARD, (20, "first text under one id"), (20, "quite another text under it"), (20, "first text under one id")]
+    kept = similar.representatives(docs(spark, rows)).collect()
+    ids = sorted(r.doc_id for r in kept if r.doc_id is not None)
+    assert ids.count(20) == 2 and ids.count(6) == 1 and 7 not in ids and {1, 4, 5, 8, 9, 12, 2**60 + 1} <= set(ids) and sum(r.doc_id is None for r in kept) == 2
     assert kept[0].asDict().keys() == {c.split()[0] for c in DOCS.split(", ")}
+    mapped = docs(spark, rows).withColumn("node", F.create_map(F.lit("a"), F.col("lang")))
+    assert similar.representatives(mapped).count() == len(kept)
 
 
 def test_components_on_long_paths(spark):
@@ -236,9 +260,37 @@ def test_pii_further_kinds_and_redaction(spark):
     assert pii.redact(docs(spark, PII_ROWS).limit(0)).count() == 0
 
 
+def test_pii_dense(spark):
+    """Thousands of matches in one text, found and replaced."""
+    text = " ".join(f"10.{i % 256}.{i % 99}.7" for i in range(6000)) + " a@b.cd"
+    df = docs(spark, [(1, text)])
+    assert [f"{s.kind}:{s.start}:{s.end}" for s in pii.findings(df.drop("pii")).first().pii if s.kind in ("email", "ip")] == [x for x in brute_pii(text) if x[:2] in ("em", "ip")]
+    assert pii.redact(df).first().text == " ".join(["[IP]"] * 6000) + " [EMAIL]"
+
+
+def test_pii_context_on_both_sides(spark):
+    rows = [(1, "123-45-6789 is my ssn"), (2, "123-45-6789 is my own"), (3, "tel a@b.cd 555 123 4567"), (4, "ssn 123-45-6789, 123-45-6780")]
+    found = {r.doc_id: [s.kind for s in r.pii] for r in pii.findings(docs(spark, rows).drop("pii")).collect()}
+    assert found == {1: ["ssn"], 2: [], 3: ["email", "local_phone"], 4: ["ssn", "ssn"]}
+
+
 # ---- 6 ----
 
 
+@settings(max_examples=80, deadline=None)
+@given(st.lists(st.sampled_from([1, 2, 3, 40, 41, 300]), max_size=200), st.integers(1, 12), st.integers(0, 2))
+def test_suffix_array_recursion(values, depth, most):
+    """Names that repeat are sorted by the function itself, or by pairs where they are many; ``depth`` symbols are told apart."""
+    text, before = np.array([*values, *values, 0]), suffixes.MOST_NAMES
+    suffixes.MOST_NAMES = (0, 4, 1024)[most]
+    try:
+        assert suffixes.suffix_array(text).tolist() == sorted(range(len(text)), key=lambda i: text[i:].tolist())
+        cut = [text[i : i + depth].tolist() for i in suffixes.suffix_array(text, depth)]
+        assert cut == sorted(cut)
+    finally:
+        suffixes.MOST_NAMES = before
+
+
 @settings(max_examples=150, deadline=None)
 @given(st.lists(st.integers(1, 3), max_size=80))
 def test_suffix_array(values):
@@ -336,6 +388,36 @@ def test_pieces_chunked_equals_serial(lexicon, text, size):
     assert np.frombuffer(b"".join(reversed(out)), "<i4").tolist() == want
 
 
+def test_matrix_products_are_associative(lexicon):
+    text, width = pieces.marked("the forest at night and " * 9), lexicon.longest
+    chunks = [pieces.Chunk(lexicon, text[b - 1 : b] if b else "", text[b : b + 20 + width - 1], min(20, len(text) - b)) for b in range(0, len(text), 20)]
+    m = [c.matrix() for c in chunks[:6]]
+    left = pieces.product(pieces.product(pieces.product(m[0], m[1]), m[2]), m[3])
+    right = pieces.product(pieces.product(m[0], m[1]), pieces.product(m[2], m[3]))
+    assert (left == right).all() and (left > pieces.NEVER).any()
+
+
+def test_scan_over_several_levels(spark, lexicon, monkeypatch):
+    monkeypatch.setattr(pieces, "FAN", 3)
+    rows = [(1, PROSE * 30), (2, "x" * 900), (3, "é😀中 " * 200), (None, PROSE * 4)]
+    found = pieces.encode(docs(spark, rows), PIECE, chunk=40).toPandas().sort_values("part")
+    for i, t in rows:
+        mine = found[found["doc_id"].isna() if i is None else found["doc_id"] == i]
+        assert mine["part"].tolist() == list(range(len(mine))) and np.concatenate(mine["ids"].to_list()).tolist() == serial(lexicon, pieces.marked(t))
+
+
+def test_merges_are_the_model_s_own(spark):
+    import sentencepiece
+
+    model = sentencepiece.SentencePieceProcessor(model_file=PIECE)
+    table = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text").toPandas()
+    rows = [(i, t) for i, t in zip(table["doc_id"].tolist(), table["text"], strict=True) if t and "  " not in t and t == t.strip() and "\n" not in t][:25]
+    rows += [(-1, "aaaaaaaaaabbbbbbb abababababab"), (-2, "😀é unknownwordzzzq")]
+    found = {r.doc_id: list(r.ids) for r in pieces.encode(docs(spark, rows), PIECE, rule="merges").collect()}
+    same = [found[i] == model.encode(t) for i, t in rows]
+    assert len(rows) > 10 and all(same)
+
+
 def test_pieces_against_the_library_as_a_unigram_model(lexicon):
     """The file's model type is switched in memory; the best of its n-best list, for texts
     without unknown characters, whose scores single floats hold."""
@@ -422,6 +504,94 @@ def test_packing_limits():
     rows = pd.DataFrame([*packer.drain(), *packer.finish()], columns=[f.split()[0] for f in packing.PIECES.split(",")])
     by = rows.groupby("sequence_id")
     assert rows["length"].sum() == n and by["length"].sum().max() <= 64 and by.size().max() <= 4 and by["loss_tokens"].sum().max() <= 40
+    # Each of the three limits closes some bin.
+    assert (by["length"].sum() == 64).any() and (by.size() == 4).any() and (by["loss_tokens"].sum() == 40).any()
+
+
+def twin(runs, limits):
+    """The heuristic with plain loops, for runs that fit one window: the (run, start, length) of each sequence."""
+    open_, back, out = [(i, 0, len(ids), [bool(x) for x in loss]) for i, (ids, loss) in enumerate(runs)], [], []
+    capacity = [limits.tokens, limits.segments, limits.loss_tokens]
+
+    def fits(run, rest):
+        n = carried = 0
+        while n < run[2] and n < rest[0] and carried + run[3][n] <= rest[2]:
+            carried += run[3][n]
+            n += 1
+        return n
+
+    def cut(run, n):
+        return (run[0], run[1], n, run[3][:n]), (run[0], run[1] + n, run[2] - n, run[3][n:])
+
+    while open_ or back:
+        if not open_:
+            open_, back = back, []
+        pieces_, rest = [], list(capacity)
+        if back:
+            run = back.pop()
+            head, tail = cut(run, max(1, fits(run, rest)))
+            pieces_.append(head)
+            rest = [rest[0] - head[2], rest[1] - 1, rest[2] - sum(head[3])]
+            if tail[2]:
+                back.append(tail)
+        while open_ and min(rest) > 0:
+            demand = lambda r: (r[2], 1, sum(r[3]))
+            whole = [r for r in open_ if all(d <= x for d, x in zip(demand(r), rest, strict=True))]
+            best = max(whole or open_, key=lambda r: (sum(d / c * (x / c) for d, c, x in zip(demand(r), capacity, rest, strict=True)), -open_.index(r)))
+            n = fits(best, rest)
+            if not n:
+                break
+            open_.remove(best)
+            head, tail = cut(best, n)
+            pieces_.append(head)
+            rest = [rest[0] - n, rest[1] - 1, rest[2] - sum(head[3])]
+            if tail[2]:
+                back.append(tail)
+                break
+        total, floor, more = sum(p[2] for p in pieces_), 1, bool(open_ or back)
+        while pieces_:
+            most = total if total >= limits.tokens else 1 << (total.bit_length() - 1)
+            if most < floor and more:
+                back.extend(pieces_)
+                break
+            taken, room = [], most
+            while pieces_ and room:
+                head, tail = cut(pieces_[0], min(room, pieces_[0][2]))
+                taken.append(head[:3])
+                room -= head[2]
+                pieces_ = ([tail] if tail[2] else []) + pieces_[1:]
+            out.append(taken)
+            total, floor = total - most, limits.least
+    return out
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.tuples(st.integers(1, 60), st.integers(0, 10)), max_size=25), st.integers(1, 6), st.sampled_from([8, 20, 64]))
+def test_bins_against_plain_loops(sizes, segments, loss):
+    limits = packing.Limits(tokens=64, segments=segments, loss_tokens=loss, least=8)
+    runs = [(np.arange(n, dtype=np.uint32), np.array([(i * 7 + j) % 11 < share for j in range(n)])) for i, (n, share) in enumerate(sizes)]
+    packer = packing.Packer(limits, 0)
+    for i, (ids, bears) in enumerate(runs):
+        packer.add(packing.Run(i, 0, ids, bears, len(ids)))
+    rows = pd.DataFrame(packer.finish(), columns=[f.split()[0] for f in packing.PIECES.split(",")])
+    got = [list(zip(g["doc_id"], g["start"], g["length"], strict=True)) for _, g in rows.sort_values(["sequence_id", "offset"]).groupby("sequence_id")]
+    assert got == twin(runs, limits)
+
+
+def test_packing_conversations(spark):
+    """Only assistant text bears loss; all three limits hold, and texts come back from the pieces."""
+    conversations = spark.read.parquet(f"{SMALL}/conversations.parquet")
+    limits = packing.Limits(tokens=512, segments=4, loss_tokens=150)
+    found = packing.pack_conversations(conversations, BPE, limits).toPandas()
+    by = found.groupby("sequence_id")
+    assert by["length"].sum().max() <= 512 and by.size().max() <= 4 and by["loss_tokens"].sum().max() <= 150
+    encoder = packing.byte_bpe(BPE)
+    for conv, g in conversations.toPandas().groupby("conv_id"):
+        mine = found[found["doc_id"] == conv]
+        said = sum(len(encoder.encode(t or "", allowed_special="all")) for t in g[g["role"] == "assistant"]["text"])
+        assert mine["loss_tokens"].sum() == said and mine["length"].sum() == mine["doc_tokens"].iloc[0]
+    awkward = spark.createDataFrame([(None, 1, None, None, 3), (1, None, "assistant", "", 3), (1, None, "assistant", "", 3)], "conv_id long, turn long, role string, text string, doc_id long")
+    assert packing.pack_conversations(awkward, BPE).count() >= 2 and packing.pack_conversations(awkward.limit(0), BPE).count() == 0
 
 
 # ---- 9 ----
@@ -451,6 +621,38 @@ def test_toxicity_gradients():
             assert abs((up - down) / 2e-3 - grads[name].ravel()[at]) < 2e-3 * max(1, abs(grads[name].ravel()[at])), name
 
 
+def test_toxicity_windows_and_parts():
+    """Scores against one window at a time, and a long text in parts against the whole."""
+    rng = np.random.default_rng(5)
+    words = [f"w{n}" for n in range(50)] + ["idiot", "moron"]
+    texts = [" ".join(rng.choice(words, n)).encode() for n in (1, 5, 24, 47, 48, 49, 72, 73, 200, 901)]
+    s = toxicity.Settings()
+    net = toxicity.fresh(rng)
+
+    def alone(some):
+        tokens = toxicity.Tokens([" ".join(some).encode()])
+        _, w = tokens.windows(s)
+        assert len(w) == 1
+        return float(toxicity.sigmoid(toxicity.logits(net, tokens.inputs(net), w).astype(np.float64))[0])
+
+    for text, got in zip(texts, toxicity.scores(net, texts, s), strict=True):
+        held = text.decode().split()
+        starts = sorted({*range(0, max(1, len(held) - s.width), s.stride), max(0, len(held) - s.width)})
+        assert abs(got - max(alone(held[b : b + s.width]) for b in starts)) < 1e-5
+        for most in (40, 200, 1000):
+            parts = toxicity.parts_of(text, s, most)
+            assert abs(max(float(toxicity.scores(net, [p], s)[0]) for p in parts) - got) < 1e-5
+    assert len(toxicity.parts_of(texts[-1], s, 200)) > 5
+
+
+def test_toxicity_is_reproducible(spark):
+    """Of several texts under one id the same one trains whatever their order."""
+    rows = [(i, ("you idiot moron scum " if i % 3 == 0 else "a quiet walk home ") * 4 + f"n{i} {side}") for i in range(60) for side in ("a", "b")]
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(60)], "doc_id long, toxic int")
+    samples = [toxicity.labelled(docs(spark, order).repartition(3), labels, toxicity.Settings())["text"].tolist() for order in (rows, rows[::-1])]
+    assert samples[0] == samples[1] and all(t.endswith("a") for t in samples[0])
+
+
 def test_toxicity_held_out(spark):
     sf = "/root/testdata/sf0.1"
     labels = spark.read.parquet(f"{sf}/labels.parquet")
@@ -492,10 +694,31 @@ def test_url_edges(spark):
 def test_reputation_shrinks(spark):
     pages = spark.createDataFrame([(i, "bad.spam.com" if i < 200 else f"h{i % 20}.fine.org") for i in range(1000)], "page_id long, host string")
     labels = spark.createDataFrame([(i, 0 if i < 200 else int(i % 10 > 0)) for i in range(1000)], "doc_id long, quality int")
-    got = {r.host: r for r in url_filter.reputations(pages, labels).collect()}
+    got = {r.name: r for r in url_filter.reputations(pages, labels).collect()}
     assert got["bad.spam.com"].judged == "block" and got["h1.fine.org"].judged == "allow" and 0.9 < got["bad.spam.com"].mean < 1
 
 
+def test_equal_rates_block_nobody(spark):
+    """Hosts whose outcomes differ by chance alone share one rate, and a host's own pages aren't its prior as well."""
+    rng = np.random.default_rng(3)
+    bad = rng.random(1200) < 0.3
+    pages = spark.createDataFrame([(i, f"h{i // 2}.site{i // 2 % 40}.com") for i in range(1200)], "page_id long, host string")
+    labels = spark.createDataFrame([(i, int(not bad[i])) for i in range(1200)], "doc_id long, quality int")
+    got = url_filter.reputations(pages, labels).collect()
+    assert (bad[::2] & bad[1::2]).sum() > 30 and [r.name for r in got if r.judged == "block"] == []
+
+
+def test_names_domains_and_tails(spark):
+    hosts = ["user:pw@a.b.co.uk:8080", "a.b.co.uk.", "10.0.0.1:80", "com", "x.y.z.org", ""]
+    df = spark.createDataFrame([(h,) for h in hosts], "host string").select(url_filter.named(F.col("host")).alias("name"))
+    got = [tuple(r) for r in url_filter.placed(df).collect()]
+    assert got == [("a.b.co.uk", "co.uk", "b.co.uk"), ("a.b.co.uk", "co.uk", "b.co.uk"), ("10.0.0.1", "address", "10.0.0.1"), ("com", "com", "com"), ("x.y.z.org", "org", "z.org"), ("", "", "")]
+    rng = np.random.default_rng(1)
+    for a, b, limit in ((1.5, 4.0, 0.25), (30.0, 20.0, 0.5), (0.4, 3.0, 0.1), (200.0, 300.0, 0.45), (2.0, 0.3, 0.25)):
+        got = spark.range(1).select(url_filter.weight_above(F.lit(a), F.lit(b), F.lit(limit))).first()[0]
+        assert abs(got - (rng.beta(a, b, 400_000) > limit).mean()) < 5e-3
+
+
 # ---- pipeline ----
 
 
@@ -509,7 +732,7 @@ def test_pipeline(spark):
     bad = {r.doc_id for r in toxicity.score(given_docs, labels).collect() if r.predicted}
     assert set(step["doc_id"]) == {r.doc_id for r in given_docs.select("doc_id").collect()} - bad
     df = spark.createDataFrame(step)
-    near = {r.doc_id: r.component_id for r in simhash.near_duplicates(df).collect()}
+    near = {r.doc_id: r.component_id for r in similar.classes(df).collect()}
     second = corpus_pipeline.simhash_stage(spark, df, SMALL)
     assert {r.doc_id for r in second.collect()} == set(near.values()) and second.columns == given_docs.columns
     third = corpus_pipeline.suffix_array_stage(spark, second, SMALL)
@@ -556,7 +779,7 @@ def test_near_copies_leave_the_pipeline(spark):
     least = {}
     for (i, _), r in zip(rows, roots, strict=True):
         least[r] = min(i, least.get(r, i))
-    for block in (4, 128):
+    for block in (4, 1024):
         got = sorted((r.doc_id, r.component_id) for r in similar.classes(docs(spark, rows), block).collect())
         assert got == sorted((i, least[r]) for (i, _), r in zip(rows, roots, strict=True))
     kept = {r.doc_id for r in corpus_pipeline.simhash_stage(spark, docs(spark, rows[:120]), SMALL).collect()}
